@@ -272,35 +272,62 @@ def _run_rows(parts: int, span: int, gram: int):
     return run
 
 
-def repeated_windows(group: list[tuple], span: int, gram: int, reach: list[int]) -> np.ndarray:
-    """flags[i, o]: the window starting o bytes before anchor i occurs at another member of the group.
+FEW = 6  # members of a group up to which pairs are compared one by one
 
-    ``group``: (right context, left context); ``reach``: the most that a member's right context shares with a neighbour,
-    hence with any member.  A window o bytes to the left needs span - o bytes of it.
+
+def pair_windows(group: list[tuple], shares: list[int], span: int, gram: int) -> list[tuple[int, int, int]]:
+    """(member, least o, greatest o): windows starting o bytes before a member's anchor that another member has too.
+
+    A pair's right contexts share the least of the neighbours' prefix lengths between them, its left contexts a suffix; a
+    window needs o bytes of the one and span - o of the other.
     """
+    out = []
+    back = [g[1][::-1] for g in group]
+    for i in range(len(group)):
+        right = span
+        for j in range(i + 1, len(group)):
+            right = min(right, shares[j])
+            lo = span - right
+            if lo > span - gram:
+                break
+            hi = common(back[i], back[j])
+            if lo <= hi:
+                out += [(i, lo, hi), (j, lo, hi)]
+    return out
+
+
+def many_windows(group: list[tuple], reach: list[int], span: int, gram: int) -> list[tuple[int, int, int]]:
+    """The same for a large group: equal window hashes at each offset, a slice of offsets at a time."""
     width, m = span - gram, len(group)
     left = np.array([len(x[1]) for x in group])
-    right = np.array([len(x[0]) for x in group])
+    reach = np.minimum(np.array(reach), [len(x[0]) for x in group])
     raw = np.zeros((m, width + span), np.uint8)
-    for i, (r, x) in enumerate(group):
-        raw[i, width - len(x) : width] = np.frombuffer(x, np.uint8)
-        raw[i, width : width + len(r)] = np.frombuffer(r, np.uint8)
-    flags = np.zeros((m, width + 1), bool)
-    reach = np.minimum(np.array(reach), right)
+    for i, x in enumerate(group):
+        raw[i, width - len(x[1]) : width] = np.frombuffer(x[1], np.uint8)
+        raw[i, width : width + len(x[0])] = np.frombuffer(x[0], np.uint8)
     p, inv = _powers(width + span + 1)
-    sums = np.zeros((m, width + span + 1), np.uint64)
+    flags = np.zeros((m, width + 2), bool)
     with np.errstate(over="ignore"):
+        sums = np.zeros((m, width + span + 1), np.uint64)
         np.cumsum(_table()[:256][raw] * p[:-1], axis=1, out=sums[:, 1:])
-        for o in range(width + 1):
-            at = np.flatnonzero((left >= o) & (reach >= span - o))
-            if len(at) < 2:
-                continue
-            v = (sums[at, width - o + span] - sums[at, width - o]) * inv[width - o]
-            order = np.argsort(v, kind="stable")
-            same = v[order][1:] == v[order][:-1]
-            flags[at[order[1:][same]], o] = True
-            flags[at[order[:-1][same]], o] = True
-    return flags
+        step = max(1, (4 << 20) // m)
+        for at in range(0, width + 1, step):
+            o = np.arange(at, min(width + 1, at + step))
+            v = (sums[:, width - o + span] - sums[:, width - o]) * inv[width - o]
+            bad = (left[:, None] < o) | (reach[:, None] < span - o)
+            v = np.where(bad, np.arange(m, dtype=np.uint64)[:, None], v)  # differs for each member
+            order = np.argsort(v, axis=0, kind="stable")
+            v = np.take_along_axis(v, order, axis=0)
+            same = v[1:] == v[:-1]
+            hit = np.zeros(v.shape, bool)
+            hit[1:] |= same
+            hit[:-1] |= same
+            np.put_along_axis(flags[:, o[0] : o[-1] + 1], order, hit, axis=0)
+    flags[:, :-1] &= (left[:, None] >= np.arange(width + 1)) & (reach[:, None] >= span - np.arange(width + 1))
+    edge = np.diff(np.concatenate([np.zeros((m, 1), np.int8), flags.astype(np.int8)], axis=1), axis=1)
+    who, lo = np.nonzero(edge == 1)
+    _, hi = np.nonzero(edge == -1)
+    return list(zip(who.tolist(), lo.tolist(), (hi - 1).tolist()))
 
 
 def _resolve(span: int, gram: int):
@@ -309,16 +336,13 @@ def _resolve(span: int, gram: int):
     def settle(group, shares, out):
         if len(group) < 2:
             return
-        reach = [max(shares[i] if i else 0, shares[i + 1] if i + 1 < len(group) else 0) for i in range(len(group))]
-        flags = repeated_windows([(g[0], g[1]) for g in group], span, gram, reach)
-        hit = np.flatnonzero(flags.any(axis=1))
-        for i in hit:
-            o = np.flatnonzero(flags[i])
-            cut = np.flatnonzero(np.diff(o) > span)
-            lo = o[np.concatenate([[0], cut + 1])]
-            hi = o[np.concatenate([cut, [len(o) - 1]])]
-            for a, b in zip(lo, hi):
-                out.append((group[i][2], int(group[i][3] - b), int(group[i][3] - a + span)))
+        if len(group) <= FEW:
+            found = pair_windows(group, shares, span, gram)
+        else:
+            reach = [max(shares[i] if i else 0, shares[i + 1] if i + 1 < len(group) else 0) for i in range(len(group))]
+            found = many_windows(group, reach, span, gram)
+        for i, lo, hi in found:
+            out.append((group[i][2], group[i][3] - hi, group[i][3] - lo + span))
 
     def run(batches):
         table = pa.Table.from_batches(list(batches))
