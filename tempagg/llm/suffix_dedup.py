@@ -398,15 +398,15 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, parts: i
     ship(spark)
     docs = docs.select("doc_id", "text")
     found = docs.mapInArrow(_anchor_rows(span, gram), "g long, k long, doc_id long, pos int")
-    twice = found.groupBy("g").agg(F.count("*").alias("n")).where("n > 1").select("g")
+    # Written first, so that both sides of the join are plain exchanges, of which AQE splits the large partitions.
+    twice = materialize(found.groupBy("g").agg(F.count("*").alias("n")).where("n > 1").select("g"), "grams")
     kept = materialize(found.join(twice.hint("merge"), "g", "left_semi"), "anchors")
     contexts = kept.groupBy("g", "k").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "pos")).alias("rep"))
     contexts = materialize(contexts, "contexts")
     full = kept.join(contexts.where("c > 1").select("g", "k").hint("merge"), ["g", "k"], "left_semi")
-    size = docs.select("doc_id", F.octet_length(F.coalesce("text", F.lit(""))).alias("size"))
     lo, hi = F.greatest(F.lit(0), F.col("pos") - (span - gram)), F.col("pos") + span
     full = full.select("doc_id", lo.cast("int").alias("a"), hi.cast("int").alias("b"))  # b is cut at the text's end when applied
-    many = contexts.groupBy("g").agg(F.count("*").alias("m")).where("m > 1").select("g")
+    many = materialize(contexts.groupBy("g").agg(F.count("*").alias("m")).where("m > 1").select("g"), "groups")
     reps = contexts.join(many.hint("merge"), "g", "left_semi").select("g", "rep.*")
     places = reps.groupBy("doc_id").agg(F.collect_list(F.struct("pos", "g")).alias("places"))
     parts = parts or max(8, int(spark.conf.get("spark.sql.shuffle.partitions", "200")) * 4)
