@@ -173,6 +173,12 @@ class KTree(Tree):
         self.k, self.tight, self.last = k, tight, deque()
         self.span = max(1, 2 * k if tight else 2 * k + 1)
         self.high = lo
+        self.edge = hi  # where the earliest remaining interval is cut off; nothing before it can be given out
+
+    def cut(self, t: int) -> None:
+        super().cut(t)
+        if self.lo < t < self.edge:
+            self.edge = t
 
     def step(self, s: int, e: int, state: tuple):
         """Add a row; yields the intervals that it makes final."""
@@ -187,6 +193,8 @@ class KTree(Tree):
 
     def collect(self, before: int):
         """Give out every interval that ends before an instant."""
+        if before < self.edge:
+            return
         while self.at[self.root] >= 0:
             i = self.root
             m = self.at[i]
@@ -207,6 +215,7 @@ class KTree(Tree):
                 self.n.visits += 1
             leaf, m = self.left[up], self.at[up]
             if m > before:
+                self.edge = m
                 return
             self.n.retired += 1
             yield self.lo, m - 1, self.merge(above, self.state[leaf])
@@ -219,6 +228,7 @@ class KTree(Tree):
             self.free += [leaf, up]
             self.n.held -= 2
             self.lo = m
+        self.edge = self.hi
 
 
 def run(kind: str, rows, ops: str = "+", lo: int = 0, hi: int = INF, start: tuple | None = None, k: int = 1, tight: bool = False):

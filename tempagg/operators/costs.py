@@ -53,10 +53,11 @@ def node_formula(rel: IntervalRelation, method: str) -> DataFrame:
     return t.agg((2 * u + 1 if method == "tree" else u + 1).alias("nodes")).select("nodes", (F.col("nodes") * NODE_BYTES).alias("bytes"))
 
 
-def scans(df: DataFrame) -> int:
-    """Scan leaves of the physical plan."""
-    plan = df._jdf.queryExecution().executedPlan().toString()
-    return len(re.findall(r"FileScan|Scan ExistingRDD|LocalTableScan|BatchScan|Range \(", plan))
+def scans_run(df: DataFrame, path: str) -> int:
+    """Scans of a table's files in the plan as it ran; what an exchange was reused for is not scanned again."""
+    df.collect()
+    plan = df._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[0]
+    return len(re.findall(rf"(?:FileScan|Scan) parquet [^\n]*{re.escape(path)}", plan))
 
 
 def growth(points: list[tuple[float, float]]) -> float:

@@ -40,14 +40,20 @@ def with_ends(df: DataFrame, by: list[str], horizon: int, start: str = "iv_start
     return out.withColumn(end, F.coalesce(F.col("_lead") - 1, F.col("_next") - 1, F.lit(horizon))).drop("_lead", "_next", "_shard", *[f"_{c}" for c in by])
 
 
-def running(df: DataFrame, by: list[str], t: str, sums: list[str], shard: str = "shard") -> DataFrame:
-    """Running sums of columns in order of ``t`` within each group."""
-    inside = Window.partitionBy(*by, shard).orderBy(t).rowsBetween(Window.unboundedPreceding, 0)
-    totals = df.groupBy(*by, shard).agg(*[F.sum(c).alias(c) for c in sums])
-    over = (Window.partitionBy(*by).orderBy(shard) if by else Window.orderBy(shard)).rowsBetween(Window.unboundedPreceding, -1)
-    base = totals.select(*[F.col(c).alias(f"_{c}") for c in by], F.col(shard).alias("_shard"), *[F.coalesce(F.sum(c).over(over), F.lit(0)).alias(f"_b{c}") for c in sums])
+def fold(df: DataFrame, by: list[str], t: str, sums: list[str], horizon: int, shard: str = "shard") -> DataFrame:
+    """by…, iv_start, iv_end, running sums, shard: the sweep over boundary changes.
+
+    One summary (a row a shard and group) gives both what came before a shard and where the next one starts.  It reads
+    the same columns as the shards' own pass, so the exchange below both is made once.
+    """
+    w = Window.partitionBy(*by, shard).orderBy(t)
+    summary = df.groupBy(*by, shard).agg(F.min(t).alias("_first"), *[F.sum(c).alias(c) for c in sums])
+    over = Window.partitionBy(*by).orderBy(shard) if by else Window.orderBy(shard)
+    before = over.rowsBetween(Window.unboundedPreceding, -1)
+    base = summary.select(*[F.col(c).alias(f"_{c}") for c in by], F.col(shard).alias("_shard"), F.lead("_first").over(over).alias("_next"), *[F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"_b{c}") for c in sums])
     same = F.col(shard) == F.col("_shard")
     for c in by:
         same = same & F.col(c).eqNullSafe(F.col(f"_{c}"))
-    out = df.withColumns({c: F.sum(c).over(inside) for c in sums}).join(base, same)
-    return out.withColumns({c: (F.col(c) + F.col(f"_b{c}")).cast(df.schema[c].dataType) for c in sums}).drop("_shard", *[f"_{c}" for c in by], *[f"_b{c}" for c in sums])
+    inside = w.rowsBetween(Window.unboundedPreceding, 0)
+    out = df.withColumns({"_lead": F.lead(t).over(w), **{f"_s{c}": F.sum(c).over(inside) for c in sums}}).join(base, same)
+    return out.select(*by, F.col(t).alias("iv_start"), F.coalesce(F.col("_lead") - 1, F.col("_next") - 1, F.lit(horizon)).alias("iv_end"), *[(F.col(f"_s{c}") + F.col(f"_b{c}")).cast(df.schema[c].dataType).alias(c) for c in sums], shard)

@@ -13,8 +13,8 @@ from tempagg.functions.aggregates import STATES, filled, merged, nothing
 from tempagg.functions.model import INF
 from tempagg.kernels import core
 from tempagg.operators.joins import overlap_join
-from tempagg.plans.prefix import cut_points, running, shard_of, with_ends
-from tempagg.runtime import ship
+from tempagg.plans.prefix import cut_points, fold, shard_of, with_ends
+from tempagg.runtime import materialize, ship
 
 OPS = {"c": "+", "n": "+", "sm": "+", "sq": "+", "mn": "<", "mx": ">", "bo": "|"}
 
@@ -66,7 +66,7 @@ def sweep(cx: Context) -> DataFrame:
     if not cx.invertible:
         raise ValueError("the sweep needs states that can be taken away again; use cover, tree or ktree")
     d = boundary_deltas(cx).withColumn("shard", cx.shard(F.col("t")))
-    return with_ends(running(d, cx.by, "t", cx.states).withColumnRenamed("t", "iv_start"), cx.by, cx.hi)
+    return fold(d, cx.by, "t", cx.states, cx.hi)
 
 
 def constant_intervals(cx: Context) -> DataFrame:
@@ -87,7 +87,7 @@ def global_intervals(cx: Context) -> DataFrame:
 
 def two_scan(cx: Context, algo: str = "cell", intervals: DataFrame | None = None) -> DataFrame:
     """First scan: the constant intervals; second scan: the rows that overlap each, aggregated."""
-    iv = constant_intervals(cx) if intervals is None else intervals
+    iv = materialize(constant_intervals(cx) if intervals is None else intervals, "intervals")  # the first scan ends here
     bounds = cx.rows.agg(F.min("s").alias("a"), F.max(F.when(F.col("e") < cx.hi, F.col("e")).otherwise(F.col("s"))).alias("b")).first()
     span = max(1, (bounds.b or 0) + 1)
     width = max(1, span // 32)
@@ -136,7 +136,7 @@ def cover(cx: Context) -> DataFrame:
     cap = 1 << levels
     placed = cx.rows.withColumns({"_a": F.col("s") - low, "_b": F.when(F.col("e") >= low + cap - 1, F.lit(cap).cast("long")).otherwise(F.col("e") - low + 1)})
     blocks = placed.select(*cx.by, F.explode(_blocks(levels)).alias("x"), *cx.states).select(*cx.by, "x.level", "x.block", *cx.states).groupBy(*cx.by, "level", "block").agg(*merged(cx.states))
-    iv = constant_intervals(cx)
+    iv = materialize(constant_intervals(cx), "intervals")
     leaves = iv.withColumn("_t", F.col("iv_start") - low).where("_t >= 0")
     got = _look_up(leaves, blocks, [*cx.by, "iv_start"], cx.by, cx.states, levels)
     renamed = got.select(*[F.col(c).alias(f"_{c}") for c in cx.by], F.col("iv_start").alias("_iv"), *cx.states)
@@ -298,7 +298,8 @@ def by_shard(cx: Context, kind: str = "tree", order: str = "arrival", seed: int
     schema = _arrow(cx, [("shard", pa.int32()), ("iv_start", pa.int64()), ("real", pa.bool_())])
     fn = _shard_rows(kind, cx.by, cx.states, [cx.lo, *cx.cuts], [*(c - 1 for c in cx.cuts), cx.hi], schema, order, seed, balance, page)
     out = route(cx).groupBy(*cx.by, "shard").applyInArrow(fn, _schema(cx, "shard int", "iv_start bigint", "real boolean"))
-    return with_ends(out.where("real").drop("real"), cx.by, cx.hi).select(*cx.by, "iv_start", "iv_end", *cx.states, "shard")
+    out = materialize(out.where("real").drop("real"), "shards")  # read twice below; the kernels run once
+    return with_ends(out, cx.by, cx.hi).select(*cx.by, "iv_start", "iv_end", *cx.states, "shard")
 
 
 def sorted_ktree(cx: Context, k: int = 1, tight: bool = False) -> DataFrame:
@@ -340,7 +341,8 @@ def sorted_ktree(cx: Context, k: int = 1, tight: bool = False) -> DataFrame:
     cols = [*cx.by, "shard", "kind", "s", "e", "real", *cx.states]
     laid = route(cx).select(*cols).repartition(*cx.by, "shard").sortWithinPartitions(*cx.by, "shard", F.when(F.col("kind") == 0, 0).otherwise(1), F.when(F.col("kind") == 0, F.lit(cx.lo)).otherwise(F.col("s")), "e")
     out = laid.mapInArrow(run, _schema(cx, "shard int", "iv_start bigint", "real boolean"))
-    return with_ends(out.where("real").drop("real"), cx.by, cx.hi).select(*cx.by, "iv_start", "iv_end", *cx.states, "shard")
+    out = materialize(out.where("real").drop("real"), "shards")  # read twice below; the kernels run once
+    return with_ends(out, cx.by, cx.hi).select(*cx.by, "iv_start", "iv_end", *cx.states, "shard")
 
 
 def list_fold(cx: Context) -> DataFrame:

@@ -1,11 +1,314 @@
-"""Registered queries and their SQL."""
+"""Registered queries and their SQL: each method, variant, baseline, measure and operator over the given tables."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
+from tempagg.functions.aggregates import AggSpec
+from tempagg.functions.model import INF, IntervalRelation, day_instant, micro_instant, tick_instant
+from tempagg.operators import costs, joins, orderedness, temporal
+from tempagg.plans import planner
+from tempagg.sources.relations import SOURCES, table
 
-def oracle_sql() -> dict:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+_Q: dict[str, Query] = {}
+_SQL: dict[str, str] = {}
+
+SQL_AGG = {"count": "CAST(count(r.s) AS BIGINT)", "count_value": "CAST(count(r.v) AS BIGINT)", "sum": "CAST(sum(r.v) AS BIGINT)", "avg": "CAST(sum(r.v) AS DOUBLE) / nullif(count(r.v), 0)", "min": "CAST(min(r.v) AS BIGINT)", "max": "CAST(max(r.v) AS BIGINT)", "bit_or": "bit_or(r.v)", "var_pop": "var_pop(r.v)"}
+
+
+def register(name: str, sql: str | None = None):
+    def keep(fn: Query) -> Query:
+        _Q[name] = fn
+        if sql:
+            _SQL[name] = sql
+        return fn
+
+    return keep
+
+
+def pattern(source: str, aggs: list[AggSpec], by: tuple[str, ...] = (), where: str = "true", window: tuple[int, int] | None = None, own: bool = True) -> str:
+    """The defining query: cut the line at every boundary, join each interval to the rows that hold then, aggregate."""
+    a, b = window or (0, INF)
+    g = ", ".join(by)
+    pre, on = (f"{g}, ", " AND ".join(f"iv.{c} IS NOT DISTINCT FROM r.{c}" for c in by)) if by else ("", "true")
+    clip = f"SELECT * REPLACE (greatest(s, {a}) AS s, CASE WHEN e >= {b} THEN {b} ELSE e END AS e) FROM ({source}) WHERE {where} AND s <= {b} AND e >= {a}"
+    cuts = f"SELECT DISTINCT {pre}CAST({a} AS BIGINT) AS t FROM r UNION SELECT {pre}s FROM r UNION SELECT {pre}e + 1 FROM r WHERE e < {b}" if by else f"SELECT CAST({a} AS BIGINT) AS t UNION SELECT s FROM r UNION SELECT e + 1 FROM r WHERE e < {b}"
+    if by and not own:
+        cuts = f"SELECT {pre}t FROM (SELECT DISTINCT {g} FROM r), (SELECT CAST({a} AS BIGINT) AS t UNION SELECT s FROM r UNION SELECT e + 1 FROM r WHERE e < {b})"
+    part = f"PARTITION BY {g} " if by else ""
+    cols = ", ".join(f"{SQL_AGG[x.kind]} AS {x.name}" for x in aggs)
+    ivs = ", ".join(f"iv.{c}" for c in by) + ", " if by else ""
+    return f"""WITH r AS ({clip}), b AS ({cuts}),
+iv AS (SELECT {pre}t AS iv_start, coalesce(lead(t) OVER ({part}ORDER BY t) - 1, {b}) AS iv_end FROM b)
+SELECT {ivs}iv.iv_start, iv.iv_end, {cols} FROM iv LEFT JOIN r ON r.s <= iv.iv_start AND r.e >= iv.iv_start AND {on} GROUP BY {ivs}iv.iv_start, iv.iv_end"""
+
+
+COUNT = [AggSpec("cnt", "count")]
+FIVE = [AggSpec("cnt", "count"), AggSpec("total", "sum"), AggSpec("mean", "avg"), AggSpec("least", "min"), AggSpec("most", "max")]
+
+
+def temporal_query(name: str, source: str, aggs: list[AggSpec], by: tuple[str, ...] = (), **options) -> None:
+    sql = pattern(SOURCES[source].sql, aggs, by, window=options.get("window"), own=options.get("group_boundaries", "own") == "own")
+    names = ", ".join(a.name for a in aggs)
+    if options.get("merge") == "value":
+        w = "ORDER BY iv_start"
+        sql = f"""SELECT min(iv_start) AS iv_start, max(iv_end) AS iv_end, {names} FROM (SELECT *, sum(new) OVER ({w}) AS i FROM (
+SELECT *, CASE WHEN row_number() OVER ({w}) = 1 OR ROW({names}) IS DISTINCT FROM lag(ROW({names})) OVER ({w}) THEN 1 ELSE 0 END AS new FROM ({sql}))) GROUP BY i, {names}"""
+    if options.get("empty") == "drop":
+        sql = f"SELECT * FROM ({sql}) WHERE cnt > 0"
+    register(name, sql)(lambda spark, sf: temporal.temporal_aggregate(SOURCES[source].frame(spark, sf), aggs, list(by), **options))
+
+
+# --- worked example, all strategies, all aggregates ------------------------------------------------------------------
+temporal_query("ta_example_count", "example", COUNT, strategy="tree", shards=2)
+temporal_query("ta_example_all_aggs", "example", FIVE, strategy="tree")
+temporal_query("ta_example_insert", "example_insert", COUNT, strategy="tree")
+temporal_query("ta_example_list_sql", "example", COUNT, strategy="list_sql")
+for _s in ("two_scan", "list", "tree", "tree_random", "tree_balanced", "sweep", "cover", "ktree", "sort_ktree"):
+    temporal_query(f"ta_fulfil_{_s}_count", "fulfil", COUNT, strategy=_s, **({"k": 100_000} if _s == "ktree" else {}))
+for _k, _s in (("sum", "sweep"), ("avg", "sweep"), ("min", "cover"), ("max", "tree"), ("bit_or", "cover"), ("count_value", "sweep")):
+    temporal_query(f"ta_fulfil_{_k}", "fulfil", [AggSpec("value", _k)], strategy=_s)
+temporal_query("ta_fulfil_multi", "fulfil", FIVE, strategy="cover")
+temporal_query("ta_fulfil_multi_sort_ktree", "fulfil", FIVE, strategy="sort_ktree")
+temporal_query("ta_tenure_by_status", "tenure", FIVE, ("o_orderstatus",), strategy="cover")
+temporal_query("ta_tenure_by_status_tree", "tenure", FIVE, ("o_orderstatus",), strategy="tree")
+temporal_query("ta_tenure_global_boundaries", "tenure", COUNT, ("o_orderstatus",), group_boundaries="global")
+temporal_query("ta_dwell_count", "dwell", COUNT, strategy="sort_ktree")
+temporal_query("ta_dwell_max", "dwell", [AggSpec("most", "max")], strategy="sort_ktree")
+temporal_query("ta_dwell_sum", "dwell", [AggSpec("total", "sum")], strategy="sweep")
+temporal_query("ta_event_count", "event", COUNT)
+for _q in (0, 57, 89):
+    for _s in ("tree", "sort_ktree", "sweep", "cover", "list"):
+        temporal_query(f"ta_mix{_q}_{_s}", f"mix{_q}", COUNT, strategy=_s)
+temporal_query("ta_mix0_tree_page_random", "mix0", COUNT, strategy="tree_random", seed=3)
+temporal_query("ta_value_coalesced", "turns", COUNT, merge="value")
+temporal_query("ta_fulfil_value_coalesced", "fulfil", COUNT, merge="value")
+temporal_query("ta_drop_empty", "example", COUNT, empty="drop")
+temporal_query("ta_slice_1997", "fulfil", FIVE, window=(731, 1095))
+temporal_query("ta_space_price", "price", [AggSpec("cnt", "count"), AggSpec("most", "max")], strategy="cover")
+temporal_query("ta_space_len", "len", COUNT)
+temporal_query("ta_turns", "turns", COUNT, strategy="list")
+temporal_query("op_conv_turns", "turns", COUNT, ("role",))
+
+
+def _perturbed(k: int, pct: float) -> Query:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        return temporal.temporal_aggregate(orderedness.perturb(SOURCES["mix89"].frame(spark, sf), k, pct), COUNT, strategy="ktree", k=k)
+
+    return run
+
+
+for _k in (4, 40, 400):
+    register(f"ta_mix89_ktree_k{_k}", pattern(SOURCES["mix89"].sql, COUNT))(_perturbed(_k, 0.08))
+
+
+def _segments(spark: SparkSession, sf: str, column: str) -> IntervalRelation:
+    rel = SOURCES["tenure"].frame(spark, sf)
+    c = table(spark, sf, "customer").select("c_custkey", "c_nationkey", "c_mktsegment")
+    n, r = table(spark, sf, "nation").select("n_nationkey", "n_regionkey"), table(spark, sf, "region").select("r_regionkey", "r_name")
+    df = rel.df.join(c, F.col("o_custkey") == F.col("c_custkey"))
+    if column == "r_name":
+        df = df.join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey")).join(F.broadcast(r), F.col("n_regionkey") == F.col("r_regionkey"))  # 25 and 5 rows by definition
+    return IntervalRelation(df.select(column, "s", "e", "v"))
+
+
+_DIMS = f"SELECT t.*, c_mktsegment, r_name FROM ({SOURCES['tenure'].sql}) t JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
+for _n, _c in (("ta_tenure_by_segment", "c_mktsegment"), ("ta_tenure_region", "r_name")):
+    register(_n, pattern(_DIMS, FIVE[:3], (_c,)))(lambda spark, sf, c=_c: temporal.temporal_aggregate(_segments(spark, sf, c), FIVE[:3], [c]))
+
+# --- results used further --------------------------------------------------------------------------------------------
+_FULFIL_CNT = pattern(SOURCES["fulfil"].sql, COUNT)
+_TENURE_CNT = pattern(SOURCES["tenure"].sql, COUNT)
+
+
+def _counts(spark: SparkSession, sf: str, source: str = "fulfil") -> DataFrame:
+    return temporal.temporal_aggregate(SOURCES[source].frame(spark, sf), COUNT)
+
+
+@register("ta_attach", f"SELECT o_orderkey, max(cnt) AS peak FROM ({SOURCES['tenure'].sql}) r JOIN ({_TENURE_CNT}) x ON r.s <= x.iv_end AND x.iv_start <= r.e GROUP BY o_orderkey")
+def _(spark, sf):
+    rows = SOURCES["tenure"].frame(spark, sf).df.select("o_orderkey", "s", "e")
+    return joins.attach_aggregate(rows, _counts(spark, sf, "tenure"), width=64, last=64).groupBy("o_orderkey").agg(F.max("cnt").alias("peak"))
+
+
+register("ta_having_peak", f"SELECT * FROM ({_FULFIL_CNT}) WHERE cnt > 1000")(lambda spark, sf: _counts(spark, sf).where("cnt > 1000"))
+register("ta_topk_busiest", f"SELECT * FROM ({_FULFIL_CNT}) ORDER BY cnt DESC, iv_start LIMIT 20")(lambda spark, sf: _counts(spark, sf).orderBy(F.col("cnt").desc(), "iv_start").limit(20))
+
+
+@register("ta_temporal_values", pattern(f"SELECT s, e, e - s + 1 AS v FROM ({SOURCES['fulfil'].sql})", [AggSpec("longest", "max"), AggSpec("shortest", "min"), AggSpec("mean_length", "avg")]))
+def _(spark, sf):
+    rel = SOURCES["fulfil"].frame(spark, sf)
+    return temporal.temporal_aggregate(IntervalRelation(rel.df.withColumn("v", F.col("e") - F.col("s") + 1)), [AggSpec("longest", "max"), AggSpec("shortest", "min"), AggSpec("mean_length", "avg")])
+
+
+# --- spans -----------------------------------------------------------------------------------------------------------
+def _month(t):
+    """Months since January 1995 of a day instant."""
+    d = F.date_add(F.lit("1995-01-01").cast("date"), t.cast("int"))
+    return (F.year(d) - 1995) * 12 + F.month(d) - 1
+
+
+_MD = "(CAST(year(DATE '1995-01-01' + CAST({0} AS INTEGER)) AS INTEGER) - 1995) * 12 + CAST(month(DATE '1995-01-01' + CAST({0} AS INTEGER)) AS INTEGER) - 1"
+
+
+@register("ta_span_month", f"SELECT CAST(span AS INTEGER) AS span, count(*) AS cnt, CAST(sum(v) AS BIGINT) AS total FROM (SELECT unnest(range({_MD.format('s')}, {_MD.format('e')} + 1)) AS span, v FROM ({SOURCES['fulfil'].sql})) GROUP BY span")
+def _(spark, sf):
+    return temporal.span_aggregate(SOURCES["fulfil"].frame(spark, sf), FIVE[:2], _month, 1200)
+
+
+_DAY_US = 86_400_000_000
+
+
+@register("ta_span_day", f"SELECT CAST(span AS INTEGER) AS span, count(*) AS cnt, CAST(max(v) AS BIGINT) AS most FROM (SELECT unnest(range(s // {_DAY_US}, CASE WHEN e = {INF} THEN 19752 ELSE least(e // {_DAY_US}, 19752) END + 1)) AS span, v FROM ({SOURCES['dwell'].sql})) GROUP BY span")
+def _(spark, sf):
+    return temporal.span_aggregate(SOURCES["dwell"].frame(spark, sf), [AggSpec("cnt", "count"), AggSpec("most", "max")], lambda t: F.floor(t / _DAY_US), 19752)
+
+
+@register("ta_span_year_by_status", f"SELECT o_orderstatus, CAST(span AS INTEGER) AS span, count(*) AS cnt, CAST(sum(v) AS DOUBLE) / count(v) AS mean FROM (SELECT o_orderstatus, v, unnest(range(({_MD.format('s')}) // 12, CASE WHEN e = {INF} THEN 6 ELSE least(({_MD.format('least(e, 4000)')}) // 12, 6) END + 1)) AS span FROM ({SOURCES['tenure'].sql})) GROUP BY ALL")
+def _(spark, sf):
+    return temporal.span_aggregate(SOURCES["tenure"].frame(spark, sf), [AggSpec("cnt", "count"), AggSpec("mean", "avg")], lambda t: F.floor(_month(F.least(t, F.lit(4000).cast("long"))) / 12), 6, ["o_orderstatus"])
+
+
+# --- duplicates ------------------------------------------------------------------------------------------------------
+def _distinct_sql(source: str, value: str) -> str:
+    return pattern(SOURCES[source].sql, COUNT).replace("CAST(count(r.s) AS BIGINT)", f"CAST(count(DISTINCT r.{value}) AS BIGINT)")
+
+
+def _by_value(sql: str) -> str:
+    w = "ORDER BY iv_start"
+    return f"SELECT min(iv_start) AS iv_start, max(iv_end) AS iv_end, cnt FROM (SELECT *, sum(new) OVER ({w}) AS i FROM (SELECT *, CASE WHEN cnt IS DISTINCT FROM lag(cnt) OVER ({w}) THEN 1 ELSE 0 END AS new FROM ({sql}))) GROUP BY i, cnt"
+
+
+register("ta_distinct_customers", _by_value(_distinct_sql("fulfil", "o_custkey")))(lambda spark, sf: temporal.distinct_count(SOURCES["fulfil"].frame(spark, sf), "o_custkey", "cnt", merge="value"))
+
+
+@register("ta_distinct_users_day", "SELECT CAST(epoch_us(ts) // 86400000000 AS BIGINT) AS day, count(DISTINCT user_id) AS users FROM events GROUP BY 1")
+def _(spark, sf):
+    return SOURCES["event"].frame(spark, sf).df.groupBy(F.floor(F.col("t") / _DAY_US).alias("day")).agg(F.countDistinct("user_id").alias("users"))
+
+
+_DEDUPED = f"SELECT DISTINCT o_custkey, s, e FROM ({SOURCES['fulfil'].sql})"
+register("ta_dedupe_rows", pattern(f"SELECT o_custkey, s, e, CAST(NULL AS BIGINT) AS v FROM ({_DEDUPED})", COUNT))(lambda spark, sf: temporal.temporal_aggregate(temporal.dedupe_rows(SOURCES["fulfil"].frame(spark, sf), ["o_custkey"]), COUNT))
+
+# --- order -----------------------------------------------------------------------------------------------------------
+_RANKED = "SELECT event_id, row_number() OVER (ORDER BY event_id) - 1 AS pos, row_number() OVER (ORDER BY s, e, event_id) - 1 AS rank FROM ({})"
+_DISP = "SELECT abs(pos - rank) AS disp FROM (" + _RANKED + ")"
+
+
+def _mix(spark, sf, q=89):
+    return SOURCES[f"mix{q}"].frame(spark, sf)
+
+
+register("ord_k", f"SELECT coalesce(max(disp), 0) AS k FROM ({_DISP.format(SOURCES['mix89'].sql)})")(lambda spark, sf: orderedness.k_orderedness(_mix(spark, sf)))
+register("ord_pct", f"SELECT coalesce(max(disp), 0) AS k, CASE WHEN max(disp) > 0 THEN CAST(sum(disp) AS DOUBLE) / (max(disp) * count(*)) ELSE 0.0 END AS percentage FROM ({_DISP.format(SOURCES['mix89'].sql)})")(lambda spark, sf: orderedness.k_ordered_percentage(_mix(spark, sf)))
+register("ord_hist", f"SELECT disp, count(*) AS n FROM ({_DISP.format(SOURCES['mix89'].sql)}) GROUP BY disp")(lambda spark, sf: orderedness.displacement_histogram(_mix(spark, sf)))
+register("ord_longlived", f"SELECT count(*) AS rows, count(*) FILTER (WHERE e - s + 1 BETWEEN 200000 AND 800000) AS long_lived FROM ({SOURCES['mix89'].sql})")(lambda spark, sf: orderedness.long_lived_share(_mix(spark, sf), 1_000_000))
+register("ord_boundaries", f"SELECT count(*) AS u, count(*) + 1 AS c FROM (SELECT s AS t FROM ({SOURCES['fulfil'].sql}) UNION SELECT e + 1 FROM ({SOURCES['fulfil'].sql})) WHERE t > 0")(lambda spark, sf: orderedness.boundary_count(SOURCES["fulfil"].frame(spark, sf)))
+register("ord_retroactive", "SELECT max(event_id * 2 - event_id) AS bound FROM events")(lambda spark, sf: orderedness.retroactive_bound(IntervalRelation(table(spark, sf, "events"), "event_id", "event_id", None), F.col("event_id") * 2))
+for _k in (4, 40, 400):
+    _p = 0.08
+    _swap = f"floor((t + 1) * CAST({_p} AS DECIMAL(10,6))) > floor(t * CAST({_p} AS DECIMAL(10,6))) AND (place // {2 * _k} + 1) * {2 * _k} <= n"
+    register(
+        f"ord_perturb_k{_k}",
+        f"SELECT place, CASE WHEN {_swap} THEN CASE WHEN place % {2 * _k} < {_k} THEN place + {_k} ELSE place - {_k} END ELSE place END AS seq FROM (SELECT *, (place % {2 * _k}) % {_k} AS t FROM (SELECT row_number() OVER (ORDER BY s, e, event_id) - 1 AS place, count(*) OVER () AS n FROM ({SOURCES['mix89'].sql})))",
+    )(lambda spark, sf, k=_k: orderedness.perturb(_mix(spark, sf), k, 0.08).df.select(F.col("at").alias("place"), "seq"))
+# Rows displaced and by how much, of the seven examples of the percentage (n = 10,000, k = 100).
+TABLE2 = (((100, 0),), ((100, 2),), ((100, 20),), ((50, 1000),), tuple((i, 10) for i in range(1, 101)), ((100, 1000),), tuple((i, 100) for i in range(1, 101)))
+
+
+@register("ord_table2", "SELECT * FROM (VALUES (0, 0.0::DOUBLE), (1, 0.0002), (2, 0.002), (3, 0.05), (4, 0.0505), (5, 0.1), (6, 0.505)) AS t(example, percentage)")
+def _(spark, sf):
+    rows = [(i, d, n) for i, hist in enumerate(TABLE2) for d, n in hist]
+    h = spark.createDataFrame(rows, "example int, disp long, n long")
+    return h.groupBy("example").agg((F.sum(F.col("disp") * F.col("n")) / (100 * 10_000)).alias("percentage"))
+
+
+# --- snapshot aggregates ---------------------------------------------------------------------------------------------
+register("sn_scalar_avg", "SELECT avg(CAST(round(o_totalprice * 100) AS BIGINT)) AS mean FROM orders")(lambda spark, sf: temporal.scalar_aggregate(table(spark, sf, "orders"), [F.avg(F.round(F.col("o_totalprice") * 100).cast("long")).alias("mean")]))
+register("sn_group_avg", "SELECT o_orderstatus, avg(CAST(round(o_totalprice * 100) AS BIGINT)) AS mean FROM orders GROUP BY 1")(lambda spark, sf: temporal.grouped_aggregate(table(spark, sf, "orders"), ["o_orderstatus"], [F.avg(F.round(F.col("o_totalprice") * 100).cast("long")).alias("mean")]))
+register("sn_bundle", "SELECT count(*) AS n, count(*) FILTER (WHERE o_orderstatus = 'O') AS open_n, max(o_totalprice) AS most, min(o_totalprice) FILTER (WHERE o_orderstatus = 'F') AS least_f FROM orders")(
+    lambda spark, sf: temporal.scalar_bundle(table(spark, sf, "orders"), {"n": ("count(*)", None), "open_n": ("count(*)", "o_orderstatus = 'O'"), "most": ("max(o_totalprice)", None), "least_f": ("min(o_totalprice)", "o_orderstatus = 'F'")})
+)
+for _n, _how, _f in (("sn_cube", "CUBE (l_returnflag, l_linestatus)", "cube"), ("sn_rollup", "ROLLUP (l_returnflag, l_linestatus)", "rollup")):
+    register(_n, f"SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(CAST(round(l_extendedprice * 100) AS BIGINT)) AS BIGINT) AS cents FROM lineitem GROUP BY {_how}")(
+        lambda spark, sf, f=_f: getattr(table(spark, sf, "lineitem"), f)("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.sum(F.round(F.col("l_extendedprice") * 100).cast("long")).alias("cents"))
+    )
+_SETS = "SELECT l_returnflag, l_linestatus, count(*) AS n FROM {} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())"
+register("sn_grouping_sets", _SETS.format("lineitem"))(lambda spark, sf: spark.sql(_SETS.format("{t}"), t=table(spark, sf, "lineitem")))
+
+
+@register("sn_mean_above", "SELECT count(*) AS n FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) FROM orders WHERE o_orderstatus = 'O')")
+def _(spark, sf):
+    o = table(spark, sf, "orders")
+    return o.where(F.col("o_totalprice") > o.where("o_orderstatus = 'O'").agg(F.avg("o_totalprice")).scalar()).agg(F.count("*").alias("n"))
+
+
+# --- measures --------------------------------------------------------------------------------------------------------
+_U = f"SELECT count(*) AS u FROM (SELECT s AS t FROM ({SOURCES['mix0'].sql}) UNION SELECT e + 1 FROM ({SOURCES['mix0'].sql})) WHERE t > 0"
+for _m, _x in (("tree", "2 * u + 1"), ("list", "u + 1")):
+    register(f"cost_nodes_{_m}", f"SELECT '{_m}' AS method, {_x} AS nodes, ({_x}) * 16 AS bytes FROM ({_U})")(lambda spark, sf, m=_m: costs.kernel_costs(_mix(spark, sf, 0), m).select("method", F.col("nodes"), F.col("peak_bytes").alias("bytes")))
+
+
+@register("cost_state_bytes", "SELECT * FROM (VALUES ('count', 4.0::DOUBLE), ('sum', 4.125), ('min', 4.125), ('max', 4.125), ('avg', 8.0)) AS t(kind, bytes)")
+def _(spark, sf):
+    return spark.createDataFrame([(k, float(AggSpec("x", k).state_bytes())) for k in ("count", "sum", "min", "max", "avg")], "kind string, bytes double")
+
+
+@register("cost_ktree_peak")
+def _(spark, sf):
+    out = None
+    for k in (1, 4, 40, 400):
+        rel = _mix(spark, sf, 0)
+        one = costs.kernel_costs(orderedness.perturb(rel, k, 0.08) if k > 1 else rel, "ktree" if k > 1 else "sort_ktree", k)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@register("cost_visits")
+def _(spark, sf):
+    rel = _mix(spark, sf, 0)
+    return costs.kernel_costs(rel, "list", shuffle_seed=1).unionByName(costs.kernel_costs(rel, "tree", shuffle_seed=1)).unionByName(costs.kernel_costs(rel, "sort_ktree"))
+
+
+@register("plan_choice")
+def _(spark, sf):
+    rows = []
+    for name in ("fulfil", "mix0", "mix89", "turns"):
+        stats = planner.collect_stats(SOURCES[name].frame(spark, sf))
+        for aggs, h in ((COUNT, planner.OrderHints()), (FIVE, planner.OrderHints()), (FIVE, planner.OrderHints(sorted=True)), (FIVE, planner.OrderHints(k=40))):
+            for faithful in (False, True):
+                p = planner.choose_strategy(stats, aggs, h, faithful=faithful)
+                rows.append((name, len(aggs), faithful, p.strategy, p.reason))
+    return spark.createDataFrame(rows, "relation string, aggregates int, faithful boolean, strategy string, reason string")
+
+
+@register("cost_scans", "SELECT * FROM (VALUES ('sweep', 1), ('two_scan', 2)) AS t(strategy, scans)")
+def _(spark, sf):
+    """Scans of the relation by strategy, in the plans as they ran."""
+    rel = IntervalRelation(table(spark, sf, "events").select(F.col("event_id").alias("s"), (F.col("event_id") + 5).alias("e"), F.col("event_id").alias("v")))
+    from tempagg.plans import strategies as st
+
+    cx = st.Context(rel.rows().select("s", "e", F.lit(1).cast("long").alias("c")), ["c"], [], shards=4)
+    sweep = costs.scans_run(st.sweep(cx), "events")
+    twice = costs.scans_run(st.constant_intervals(cx), "events") + costs.scans_run(st.two_scan(cx), "events")
+    out = [("sweep", sweep), ("two_scan", twice)]
+    return spark.createDataFrame(out, "strategy string, scans int")
+
+
+def queries() -> dict[str, Query]:
+    from tempagg import registry_ops  # noqa: F401  registers the surrounding operators
+
+    return dict(_Q)
+
+
+def oracle_sql() -> dict[str, str]:
+    from tempagg import registry_ops  # noqa: F401
+
+    return dict(_SQL)
+
+
+__all__ = ["day_instant", "micro_instant", "oracle_sql", "queries", "tick_instant", "Window"]
