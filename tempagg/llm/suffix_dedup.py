@@ -32,8 +32,8 @@ from tempagg.runtime import materialize, ship
 
 SPAN, GRAM = 200, 32
 _BASE = np.uint64(0x9E3779B97F4A7C15)  # odd, hence invertible modulo 2^64
-_CHUNK = 4 << 20
-_RUN_BYTES = 24 << 20
+_CHUNK = 1 << 20
+_RUN_BYTES = 8 << 20
 
 
 @lru_cache(maxsize=1)
@@ -114,9 +114,16 @@ def anchors(raw: np.ndarray, ends: np.ndarray, span: int = SPAN, gram: int = GRA
     return at, h[at], k
 
 
+def _slices(batches, rows: int = 256):
+    """Batches of a few rows, so that only their texts are Python objects at once."""
+    for batch in batches:
+        for at in range(0, len(batch), rows):
+            yield batch.slice(at, rows)
+
+
 def _texts(batches, extra: tuple[str, ...] = ()):
     """(ids, texts as bytes, extra columns) of about _CHUNK bytes each; null texts are empty."""
-    for batch in batches:
+    for batch in _slices(batches):
         ids, texts = batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()
         rest = [batch.column(c).to_pylist() for c in extra]
         i = 0
@@ -416,7 +423,7 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, parts: i
 
 
 def _cut(batches):
-    for batch in batches:
+    for batch in _slices(batches):
         n_bytes, n_removed, n_spans, digests, kept = [], [], [], [], []
         for text, spans in zip(batch.column("text").to_pylist(), batch.column("spans").to_pylist()):
             raw = (text or "").encode("utf-8", "surrogatepass")
