@@ -101,7 +101,7 @@ def secret_scan(docs: DataFrame, ranks_path: str, pattern: str, max_ratio: float
 
     def run(batches):
         scan = Scanner(shared.value, pattern, max_ratio)
-        for batch in batches:
+        for batch in (b.slice(at, 512) for b in batches for at in range(0, len(b), 512)):
             rows = []
             for text in batch.column("text").to_pylist():
                 text = text or ""

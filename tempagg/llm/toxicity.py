@@ -220,7 +220,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, model
 
     def run(batches):
         score = shared.value.scorer()
-        for batch in batches:
+        for batch in (b.slice(at, 1024) for b in batches for at in range(0, len(b), 1024)):
             s = [score(t) for t in batch.column("_text").to_pylist()]
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in batch.schema.names if c != "_text"), pa.array(s, pa.float64())], names=[*(c for c in batch.schema.names if c != "_text"), "score"])
 
