@@ -26,7 +26,8 @@ from tempagg.runtime import materialize, ship
 
 WORD = re.compile(r"\w+")
 N, THRESHOLD, RECALL = 5, 0.8, 0.9995
-COORDINATES, SMALL, DENSE, BRANCH, MAX_SPLITS, BLOCK = 64, 256, 0.6, 3, 4, 1024
+COORDINATES, SMALL, BRANCH, MAX_SPLITS, BLOCK = 64, 256, 3, 4, 1024
+DENSE = 1 / BRANCH  # a split keeps about BRANCH * (mean similarity) of a bucket's pairs: from here on it saves nothing
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 
 
