@@ -70,14 +70,14 @@ def boundary_count(rel: IntervalRelation, approx: bool = False) -> DataFrame:
 def perturb(rel: IntervalRelation, k: int, percentage: float) -> IntervalRelation:
     """The rows put in time order, then disturbed: in blocks of 2k, pairs k apart change places.
 
-    Of the k pairs of a block, pair t does so if floor((t+1) p) > floor(t p), so the k-ordered-percentage comes to p and
+    Pairs are numbered through all blocks; pair t does so if floor((t+1) p) > floor(t p), so the k-ordered-percentage comes to p and
     the orderedness to k.  An incomplete last block stays in order.  The new arrival order is ``seq``.
     """
     rows = rel.rows(extra=(rel.seq,)).withColumnRenamed(rel.seq, "old")
     at = dense_rank_of(rows, ["s", "e", "old"], "at")
     n = at.count()
     block, inside = F.floor(F.col("at") / (2 * k)), F.col("at") % (2 * k)
-    t = inside % k
+    t = block * k + inside % k
     p = F.lit(str(percentage)).cast("decimal(10,6)")
     swapped = (F.floor((t + 1).cast("decimal(18,0)") * p) > F.floor(t.cast("decimal(18,0)") * p)) & ((block + 1) * (2 * k) <= n)
     seq = F.when(swapped, F.when(inside < k, F.col("at") + k).otherwise(F.col("at") - k)).otherwise(F.col("at"))

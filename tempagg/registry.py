@@ -79,6 +79,7 @@ temporal_query("ta_tenure_by_status_tree", "tenure", FIVE, ("o_orderstatus",), s
 temporal_query("ta_tenure_global_boundaries", "tenure", COUNT, ("o_orderstatus",), group_boundaries="global")
 temporal_query("ta_dwell_count", "dwell", COUNT, strategy="sort_ktree")
 temporal_query("ta_dwell_max", "dwell", [AggSpec("most", "max")], strategy="sort_ktree")
+temporal_query("ta_dwell_max_cover", "dwell", [AggSpec("most", "max")], strategy="cover")
 temporal_query("ta_dwell_sum", "dwell", [AggSpec("total", "sum")], strategy="sweep")
 temporal_query("ta_event_count", "event", COUNT)
 for _q in (0, 57, 89):
@@ -214,7 +215,7 @@ for _k in (4, 40, 400):
     _swap = f"floor((t + 1) * CAST({_p} AS DECIMAL(10,6))) > floor(t * CAST({_p} AS DECIMAL(10,6))) AND (place // {2 * _k} + 1) * {2 * _k} <= n"
     register(
         f"ord_perturb_k{_k}",
-        f"SELECT place, CASE WHEN {_swap} THEN CASE WHEN place % {2 * _k} < {_k} THEN place + {_k} ELSE place - {_k} END ELSE place END AS seq FROM (SELECT *, (place % {2 * _k}) % {_k} AS t FROM (SELECT row_number() OVER (ORDER BY s, e, event_id) - 1 AS place, count(*) OVER () AS n FROM ({SOURCES['mix89'].sql})))",
+        f"SELECT place, CASE WHEN {_swap} THEN CASE WHEN place % {2 * _k} < {_k} THEN place + {_k} ELSE place - {_k} END ELSE place END AS seq FROM (SELECT *, (place // {2 * _k}) * {_k} + (place % {2 * _k}) % {_k} AS t FROM (SELECT row_number() OVER (ORDER BY s, e, event_id) - 1 AS place, count(*) OVER () AS n FROM ({SOURCES['mix89'].sql})))",
     )(lambda spark, sf, k=_k: orderedness.perturb(_mix(spark, sf), k, 0.08).df.select(F.col("at").alias("place"), "seq"))
 # Rows displaced and by how much, of the seven examples of the percentage (n = 10,000, k = 100).
 TABLE2 = (((100, 0),), ((100, 2),), ((100, 20),), ((50, 1000),), tuple((i, 10) for i in range(1, 101)), ((100, 1000),), tuple((i, 100) for i in range(1, 101)))
