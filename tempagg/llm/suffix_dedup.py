@@ -14,8 +14,11 @@ suffix of 100 TB is out of reach, so the sort is confined to the suffixes that c
    (shared prefix length + rest) of suffixes, exchanged, and merged by a loser tree that carries common-prefix lengths
    and so never compares known prefixes again.  Neighbours' prefix lengths give the groups and bound the windows of
    each that can repeat; equality of the remaining windows is settled inside the group.
+5. *Crowded grams.*  A gram with more than ``crowd`` distinct contexts meets in no task.  Each window of a context holds
+   its half right of the anchor or its half left of it; halves that occur once drop out, and the windows that the other
+   halves leave are counted by hash, so a frequent window is combined before it is exchanged.
 
-Equality is judged on 128 hash bits (two independent 64-bit hashes) in steps 2 and 3.
+Equality is judged on 128 hash bits (two independent 64-bit hashes) in steps 2, 3 and 5.
 """
 
 from __future__ import annotations
@@ -25,7 +28,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tempagg.runtime import materialize, ship
@@ -34,6 +37,7 @@ SPAN, GRAM = 200, 32
 _BASE = np.uint64(0x9E3779B97F4A7C15)  # odd, hence invertible modulo 2^64
 _CHUNK = 1 << 20
 _RUN_BYTES = 8 << 20
+CROWD = 16_384  # distinct contexts of a gram that one task settles; its arrays take some 5 KB each
 
 
 @lru_cache(maxsize=1)
@@ -396,7 +400,71 @@ def _by_part(fn):
     return run
 
 
-def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, parts: int | None = None) -> DataFrame:
+def _halves(span: int, gram: int):
+    """Task side: contexts of crowded grams and digests of the two halves of which each window holds one."""
+    width = span - gram
+    mid = width // 2
+
+    def run(batches):
+        for ids, part, (places,) in _texts(batches, ("places",)):
+            rows = []
+            for d, raw, where in zip(ids, part, places):
+                for w in where or ():
+                    p, g = w["pos"], w["g"]
+                    least, most = max(0, p + span - len(raw)), min(width, p)
+                    a, z = p - most, p + span - least
+                    for side, lo, hi, half in ((0, least, min(most, mid), raw[p : p + span - mid]), (1, max(least, mid + 1), most, raw[p - mid - 1 : p + gram] if p > mid else b"")):
+                        if lo <= hi:
+                            rows.append((d, p, side, hashlib.blake2b(half, digest_size=16, key=bytes([side])).digest(), lo, hi, p - a, raw[a:z]))
+            cols = list(zip(*rows)) or [()] * 8
+            kinds = (pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.int32(), pa.int32(), pa.int32(), pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=["doc_id", "pos", "side", "half", "lo", "hi", "at", "body"])
+
+    return run
+
+
+def _window_hashes(span: int):
+    """Task side: each context's windows that may repeat, o bytes before the anchor, by two hashes."""
+
+    def run(batches):
+        for batch in _slices(batches):
+            bodies = batch.column("body").to_pylist()
+            lo, hi, at = (batch.column(c).to_numpy().astype(np.int64) for c in ("lo", "hi", "at"))
+            many = hi - lo + 1
+            row = np.repeat(np.arange(len(bodies)), many)
+            o = np.arange(len(row)) - np.repeat(np.cumsum(many) - many, many) + lo[row]
+            sizes = np.array([len(x) for x in bodies], np.int64)
+            x = (np.cumsum(sizes) - sizes + at)[row] - o
+            raw = np.frombuffer(b"".join(bodies), np.uint8)
+            _, inv = _powers(len(raw) + 1)
+            found = []
+            with np.errstate(over="ignore"):
+                for half in (0, 1):
+                    s = _prefix(raw, half)
+                    found.append(_mix((s[x + span] - s[x]) * inv[x]).view(np.int64))
+            ids, places = batch.column("doc_id").to_numpy()[row], batch.column("pos").to_numpy()[row]
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(places), pa.array(o.astype(np.int32)), pa.array(found[0]), pa.array(found[1])], names=["doc_id", "pos", "o", "h1", "h2"])
+
+    return run
+
+
+def crowded_spans(docs: DataFrame, reps: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
+    """Repeated ranges (doc_id, a, b) among the contexts ``reps`` (g, doc_id, pos) of crowded grams, by counting windows."""
+    places = reps.groupBy("doc_id").agg(F.collect_list(F.struct("pos", "g")).alias("places"))
+    halves = docs.join(places.hint("merge"), "doc_id").mapInArrow(_halves(span, gram), "doc_id long, pos int, side int, half binary, lo int, hi int, at int, body binary")
+    halves = materialize(halves, "halves")
+    shared = materialize(halves.groupBy("half").agg(F.count("*").alias("n")).where("n > 1").select("half"), "shared")
+    live = materialize(halves.join(shared.hint("merge"), "half", "left_semi"), "live")
+    windows = live.mapInArrow(_window_hashes(span), "doc_id long, pos int, o int, h1 long, h2 long")
+    # The offset belongs to the key: one window with the gram at two places is not a repeat.
+    twice = materialize(windows.groupBy("o", "h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("o", "h1", "h2"), "windows")
+    hit = windows.join(twice.hint("merge"), ["o", "h1", "h2"], "left_semi").select("doc_id", "pos", "o")
+    w = Window.partitionBy("doc_id", "pos").orderBy("o")
+    runs = hit.withColumn("_run", F.col("o") - F.row_number().over(w)).groupBy("doc_id", "pos", "_run").agg(F.min("o").alias("lo"), F.max("o").alias("hi"))
+    return runs.select("doc_id", (F.col("pos") - F.col("hi")).alias("a"), (F.col("pos") - F.col("lo") + span).alias("b"))
+
+
+def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, parts: int | None = None, crowd: int = CROWD) -> DataFrame:
     """Repeated byte ranges (doc_id, a, b), end exclusive, in byte offsets; they may overlap or touch.
 
     ``docs`` needs doc_id (unique, not null) and text.  A text shorter than ``span`` bytes has none.
@@ -413,13 +481,16 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, parts: i
     full = kept.join(contexts.where("c > 1").select("g", "k").hint("merge"), ["g", "k"], "left_semi")
     lo, hi = F.greatest(F.lit(0), F.col("pos") - (span - gram)), F.col("pos") + span
     full = full.select("doc_id", lo.cast("int").alias("a"), hi.cast("int").alias("b"))  # b is cut at the text's end when applied
-    many = materialize(contexts.groupBy("g").agg(F.count("*").alias("m")).where("m > 1").select("g"), "groups")
-    reps = contexts.join(many.hint("merge"), "g", "left_semi").select("g", "rep.*")
+    many = materialize(contexts.groupBy("g").agg(F.count("*").alias("m")).where("m > 1"), "groups")
+    of = lambda grams: contexts.join(grams.select("g").hint("merge"), "g", "left_semi").select("g", "rep.*")
+    reps = of(many.where(F.col("m") <= crowd))
     places = reps.groupBy("doc_id").agg(F.collect_list(F.struct("pos", "g")).alias("places"))
     parts = parts or max(8, int(spark.conf.get("spark.sql.shuffle.partitions", "200")) * 4)
     runs = docs.join(places.hint("merge"), "doc_id").mapInArrow(_run_rows(parts, span, gram), "part int, shared binary, sizes binary, rest binary, lefts binary, left_sizes binary, docs binary, places binary")
     merged = runs.repartition("part").sortWithinPartitions("part").mapInArrow(_by_part(_resolve(span, gram)), "doc_id long, a int, b int")
-    return full.unionByName(merged)
+    found = full.unionByName(merged)
+    crowded = many.where(F.col("m") > crowd)
+    return found if crowded.isEmpty() else found.unionByName(crowded_spans(docs, of(crowded), span, gram))
 
 
 def _cut(batches):
@@ -449,7 +520,7 @@ def _cut(batches):
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n_bytes, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(n_spans, pa.int64()), pa.array(digests, pa.string()), pa.array(kept, pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
 
-def suffix_dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
+def suffix_dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, crowd: int = CROWD) -> DataFrame:
     """Each document with the bytes of repeated ``span``-byte strings taken out.
 
     Returns doc_id, n_bytes, n_removed, n_spans (maximal removed runs), kept_sha256 and kept (the remaining bytes;
@@ -459,6 +530,6 @@ def suffix_dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFra
     a row; rows with a null doc_id are dropped.
     """
     docs = docs.select("doc_id", "text").where("doc_id is not null")
-    spans = repeated_spans(docs, span, gram).groupBy("doc_id").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
+    spans = repeated_spans(docs, span, gram, crowd=crowd).groupBy("doc_id").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
     both = docs.join(spans.hint("merge"), "doc_id", "left")
     return both.mapInArrow(_cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")

@@ -40,11 +40,14 @@ def corpus():
     return out + out[10:14]
 
 
-def test_suffix_dedup(spark):
+@pytest.mark.parametrize("crowd", [suffix_dedup.CROWD, 1, 3])
+def test_suffix_dedup(spark, crowd):
     texts = corpus()
+    passage = words(60)
+    texts += [words(rnd.randint(0, 40)) + passage[rnd.randint(0, 9) : rnd.randint(190, 300)] + words(rnd.randint(0, 40)) for _ in range(12)]
     raws = [(t or "").encode() for t in texts]
     seen = Counter(r[i : i + 200] for r in raws for i in range(len(r) - 199))
-    got = {r.doc_id: r for r in suffix_dedup.suffix_dedup(docs_of(spark, texts)).collect()}
+    got = {r.doc_id: r for r in suffix_dedup.suffix_dedup(docs_of(spark, texts), crowd=crowd).collect()}
     assert len(got) == len(texts)
     for i, r in enumerate(raws):
         gone = bytearray(len(r))
