@@ -251,8 +251,25 @@ def merge_runs(runs: list):
             at //= 2
 
 
+RUN = "part int, shared binary, sizes binary, rest binary, lefts binary, left_sizes binary, docs binary, places binary"
+HALF = "doc_id long, pos int, side int, half binary, lo int, hi int, at int, body binary"
+
+
+def halves(d: int, raw: bytes, p: int, span: int, gram: int):
+    """The context of an anchor of a crowded gram, as rows of HALF: one for each half that some window of it holds."""
+    width = span - gram
+    mid = width // 2
+    least, most = max(0, p + span - len(raw)), min(width, p)
+    for side, lo, hi, half in ((0, least, min(most, mid), raw[p : p + span - mid]), (1, max(least, mid + 1), most, raw[max(0, p - mid - 1) : p + gram])):
+        if lo <= hi:
+            digest = hashlib.blake2b(half, digest_size=16, key=bytes([side])).digest()
+            yield d, p, side, digest, lo, hi, most, raw[p - most : p + span - least]
+
+
 def _run_rows(parts: int, span: int, gram: int):
-    """Task side: contexts of representatives as sorted front-coded runs, one row per run and part."""
+    """Task side: contexts of representatives as sorted front-coded runs, one row per run and part; of crowded grams, halves."""
+    names = [c.split()[0] for c in f"{RUN}, {HALF}".split(", ")]
+    kinds = [{"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}[c.split()[1]] for c in f"{RUN}, {HALF}".split(", ")]
 
     def emit(bins):
         for part, items in bins.items():
@@ -260,25 +277,30 @@ def _run_rows(parts: int, span: int, gram: int):
             shared, rest, sizes = front_code(items)
             yield part, np.array(shared, np.int16).tobytes(), np.array(sizes, np.int16).tobytes(), rest, b"".join(x[1] for x in items), np.array([len(x[1]) for x in items], np.int16).tobytes(), np.array([x[2] for x in items], np.int64).tobytes(), np.array([x[3] for x in items], np.int32).tobytes()
 
-    def batch(rows):
-        cols = list(zip(*rows))
-        return pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int32())] + [pa.array(c, pa.binary()) for c in cols[1:]], names=["part", "shared", "sizes", "rest", "lefts", "left_sizes", "docs", "places"])
+    def batch(bins, crowd):
+        none = (None,) * 8
+        cols = list(zip(*[r + none for r in emit(bins)], *[none + r for r in crowd]))
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=names)
 
     def run(batches):
-        bins, held = {}, 0
+        bins, crowd, held = {}, [], 0
         for ids, part, (places,) in _texts(batches, ("places",)):
             for d, raw, where in zip(ids, part, places):
                 for w in where or ():
                     p, g = w["pos"], w["g"]
+                    if w["crowded"]:
+                        crowd += halves(d, raw, p, span, gram)
+                        held += 2 * (2 * span - gram)
+                        continue
                     a = max(0, p - (span - gram))
                     item = raw[p : p + span], raw[a:p], d, p
                     bins.setdefault(g % parts, []).append(item)
                     held += len(item[0]) + len(item[1])
                 if held > _RUN_BYTES:
-                    yield batch(list(emit(bins)))
-                    bins, held = {}, 0
-        if bins:
-            yield batch(list(emit(bins)))
+                    yield batch(bins, crowd)
+                    bins, crowd, held = {}, [], 0
+        if bins or crowd:
+            yield batch(bins, crowd)
 
     return run
 
@@ -400,29 +422,6 @@ def _by_part(fn):
     return run
 
 
-def _halves(span: int, gram: int):
-    """Task side: contexts of crowded grams and digests of the two halves of which each window holds one."""
-    width = span - gram
-    mid = width // 2
-
-    def run(batches):
-        for ids, part, (places,) in _texts(batches, ("places",)):
-            rows = []
-            for d, raw, where in zip(ids, part, places):
-                for w in where or ():
-                    p, g = w["pos"], w["g"]
-                    least, most = max(0, p + span - len(raw)), min(width, p)
-                    a, z = p - most, p + span - least
-                    for side, lo, hi, half in ((0, least, min(most, mid), raw[p : p + span - mid]), (1, max(least, mid + 1), most, raw[p - mid - 1 : p + gram] if p > mid else b"")):
-                        if lo <= hi:
-                            rows.append((d, p, side, hashlib.blake2b(half, digest_size=16, key=bytes([side])).digest(), lo, hi, p - a, raw[a:z]))
-            cols = list(zip(*rows)) or [()] * 8
-            kinds = (pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.int32(), pa.int32(), pa.int32(), pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=["doc_id", "pos", "side", "half", "lo", "hi", "at", "body"])
-
-    return run
-
-
 def _window_hashes(span: int):
     """Task side: each context's windows that may repeat, o bytes before the anchor, by two hashes."""
 
@@ -448,11 +447,8 @@ def _window_hashes(span: int):
     return run
 
 
-def crowded_spans(docs: DataFrame, reps: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
-    """Repeated ranges (doc_id, a, b) among the contexts ``reps`` (g, doc_id, pos) of crowded grams, by counting windows."""
-    places = reps.groupBy("doc_id").agg(F.collect_list(F.struct("pos", "g")).alias("places"))
-    halves = docs.join(places.hint("merge"), "doc_id").mapInArrow(_halves(span, gram), "doc_id long, pos int, side int, half binary, lo int, hi int, at int, body binary")
-    halves = materialize(halves, "halves")
+def crowded_spans(halves: DataFrame, span: int = SPAN) -> DataFrame:
+    """Repeated ranges (doc_id, a, b) among the contexts of crowded grams, by counting windows."""
     shared = materialize(halves.groupBy("half").agg(F.count("*").alias("n")).where("n > 1").select("half"), "shared")
     live = materialize(halves.join(shared.hint("merge"), "half", "left_semi"), "live")
     windows = live.mapInArrow(_window_hashes(span), "doc_id long, pos int, o int, h1 long, h2 long")
@@ -481,16 +477,17 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, parts: i
     full = kept.join(contexts.where("c > 1").select("g", "k").hint("merge"), ["g", "k"], "left_semi")
     lo, hi = F.greatest(F.lit(0), F.col("pos") - (span - gram)), F.col("pos") + span
     full = full.select("doc_id", lo.cast("int").alias("a"), hi.cast("int").alias("b"))  # b is cut at the text's end when applied
-    many = materialize(contexts.groupBy("g").agg(F.count("*").alias("m")).where("m > 1"), "groups")
-    of = lambda grams: contexts.join(grams.select("g").hint("merge"), "g", "left_semi").select("g", "rep.*")
-    reps = of(many.where(F.col("m") <= crowd))
-    places = reps.groupBy("doc_id").agg(F.collect_list(F.struct("pos", "g")).alias("places"))
+    many = materialize(contexts.groupBy("g").agg(F.count("*").alias("m")).where("m > 1").select("g", (F.col("m") > crowd).alias("crowded")), "groups")
+    reps = contexts.join(many.hint("merge"), "g").select("g", "crowded", "rep.*")
+    places = reps.groupBy("doc_id").agg(F.collect_list(F.struct("pos", "g", "crowded")).alias("places"))
     parts = parts or max(8, int(spark.conf.get("spark.sql.shuffle.partitions", "200")) * 4)
-    runs = docs.join(places.hint("merge"), "doc_id").mapInArrow(_run_rows(parts, span, gram), "part int, shared binary, sizes binary, rest binary, lefts binary, left_sizes binary, docs binary, places binary")
+    runs = docs.join(places.hint("merge"), "doc_id").mapInArrow(_run_rows(parts, span, gram), f"{RUN}, {HALF}")
+    if not many.where("crowded").isEmpty():
+        runs = materialize(runs, "runs")  # one pass over the texts for both kinds of rows
+        full = full.unionByName(crowded_spans(runs.where("part is null").select(*[c.split()[0] for c in HALF.split(", ")]), span))
+    runs = runs.where("part is not null").select(*[c.split()[0] for c in RUN.split(", ")])
     merged = runs.repartition("part").sortWithinPartitions("part").mapInArrow(_by_part(_resolve(span, gram)), "doc_id long, a int, b int")
-    found = full.unionByName(merged)
-    crowded = many.where(F.col("m") > crowd)
-    return found if crowded.isEmpty() else found.unionByName(crowded_spans(docs, of(crowded), span, gram))
+    return full.unionByName(merged)
 
 
 def _cut(batches):
