@@ -14,9 +14,10 @@ suffix of 100 TB is out of reach, so the sort is confined to the suffixes that c
    (shared prefix length + rest) of suffixes, exchanged, and merged by a loser tree that carries common-prefix lengths
    and so never compares known prefixes again.  Neighbours' prefix lengths give the groups and bound the windows of
    each that can repeat; equality of the remaining windows is settled inside the group.
-5. *Crowded grams.*  A gram with more than ``crowd`` distinct contexts meets in no task.  Each window of a context holds
-   its half right of the anchor or its half left of it; halves that occur once drop out, and the windows that the other
-   halves leave are counted by hash, so a frequent window is combined before it is exchanged.
+5. *Crowded grams.*  A gram with more than ``crowd`` distinct contexts meets in no task.  Windows are taken in chunks of
+   neighbouring offsets.  A chunk whose whole extent occurs twice is settled by counting; of the others, with one
+   representative of each settled extent, those whose common core occurs once drop out; the windows of the rest are counted
+   by hash.  Counts are combined before they are exchanged.
 
 Equality is judged on 128 hash bits (two independent 64-bit hashes) in steps 2, 3 and 5.
 """
@@ -252,24 +253,29 @@ def merge_runs(runs: list):
 
 
 RUN = "part int, shared binary, sizes binary, rest binary, lefts binary, left_sizes binary, docs binary, places binary"
-HALF = "doc_id long, pos int, side int, half binary, lo int, hi int, at int, body binary"
+CHUNKS = "doc_id long, pos int, at int, body binary, chunks array<struct<lo:int,hi:int,extent:binary,core:binary>>"
+STEP = 13
 
 
-def halves(d: int, raw: bytes, p: int, span: int, gram: int):
-    """The context of an anchor of a crowded gram, as rows of HALF: one for each half that some window of it holds."""
+def chunked(d: int, raw: bytes, p: int, span: int, gram: int) -> tuple:
+    """The context of an anchor of a crowded gram, as a row of CHUNKS; offsets count the bytes before the anchor."""
     width = span - gram
-    mid = width // 2
     least, most = max(0, p + span - len(raw)), min(width, p)
-    for side, lo, hi, half in ((0, least, min(most, mid), raw[p : p + span - mid]), (1, max(least, mid + 1), most, raw[max(0, p - mid - 1) : p + gram])):
-        if lo <= hi:
-            digest = hashlib.blake2b(half, digest_size=16, key=bytes([side])).digest()
-            yield d, p, side, digest, lo, hi, most, raw[p - most : p + span - least]
+    out = []
+    for first in range(least - least % STEP, most + 1, STEP):
+        last = min(first + STEP - 1, width)
+        lo, hi = max(first, least), min(last, most)
+        extent = hashlib.blake2b(raw[p - hi : p + span - lo], digest_size=16, key=b"%d,%d" % (lo, hi)).digest()
+        core = hashlib.blake2b(raw[p - first : p + span - last], digest_size=16, key=b"%d" % first).digest()
+        out.append((lo, hi, extent, core))
+    return d, p, most, raw[p - most : p + span - least], out
 
 
 def _run_rows(parts: int, span: int, gram: int):
-    """Task side: contexts of representatives as sorted front-coded runs, one row per run and part; of crowded grams, halves."""
-    names = [c.split()[0] for c in f"{RUN}, {HALF}".split(", ")]
-    kinds = [{"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}[c.split()[1]] for c in f"{RUN}, {HALF}".split(", ")]
+    """Task side: contexts of representatives as sorted front-coded runs, one row per run and part; of crowded grams, chunks."""
+    chunk = pa.struct([("lo", pa.int32()), ("hi", pa.int32()), ("extent", pa.binary()), ("core", pa.binary())])
+    names = [c.split()[0] for c in f"{RUN}, {CHUNKS}".split(", ")]
+    kinds = [pa.int32(), *[pa.binary()] * 7, pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.list_(chunk)]
 
     def emit(bins):
         for part, items in bins.items():
@@ -278,8 +284,7 @@ def _run_rows(parts: int, span: int, gram: int):
             yield part, np.array(shared, np.int16).tobytes(), np.array(sizes, np.int16).tobytes(), rest, b"".join(x[1] for x in items), np.array([len(x[1]) for x in items], np.int16).tobytes(), np.array([x[2] for x in items], np.int64).tobytes(), np.array([x[3] for x in items], np.int32).tobytes()
 
     def batch(bins, crowd):
-        none = (None,) * 8
-        cols = list(zip(*[r + none for r in emit(bins)], *[none + r for r in crowd]))
+        cols = list(zip(*[(*r, *[None] * 5) for r in emit(bins)], *[(*[None] * 8, *r) for r in crowd]))
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=names)
 
     def run(batches):
@@ -289,8 +294,8 @@ def _run_rows(parts: int, span: int, gram: int):
                 for w in where or ():
                     p, g = w["pos"], w["g"]
                     if w["crowded"]:
-                        crowd += halves(d, raw, p, span, gram)
-                        held += 2 * (2 * span - gram)
+                        crowd.append(chunked(d, raw, p, span, gram))
+                        held += 3 * span
                         continue
                     a = max(0, p - (span - gram))
                     item = raw[p : p + span], raw[a:p], d, p
@@ -447,17 +452,24 @@ def _window_hashes(span: int):
     return run
 
 
-def crowded_spans(halves: DataFrame, span: int = SPAN) -> DataFrame:
-    """Repeated ranges (doc_id, a, b) among the contexts of crowded grams, by counting windows."""
-    shared = materialize(halves.groupBy("half").agg(F.count("*").alias("n")).where("n > 1").select("half"), "shared")
-    live = materialize(halves.join(shared.hint("merge"), "half", "left_semi"), "live")
+def crowded_spans(contexts: DataFrame, span: int = SPAN) -> DataFrame:
+    """Repeated ranges (doc_id, a, b) among contexts of crowded grams (rows of CHUNKS), by counting."""
+    chunks = contexts.select("doc_id", "pos", F.inline("chunks"))
+    whole = chunks.groupBy("extent").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "pos", "lo", "hi", "core")).alias("rep")).where("n > 1")
+    whole = materialize(whole.select("extent", "rep", F.lit(True).alias("settled")), "extents")
+    marked = materialize(chunks.join(whole.select("extent", "settled").hint("merge"), "extent", "left").drop("extent"), "chunks")
+    open_ = marked.where("settled is null").drop("settled").unionByName(whole.select("rep.*"))
+    cores = materialize(open_.groupBy("core").agg(F.count("*").alias("n")).where("n > 1").select("core"), "cores")
+    live = open_.join(cores.hint("merge"), "core", "left_semi").drop("core")
+    live = materialize(live.join(contexts.select("doc_id", "pos", "at", "body").hint("merge"), ["doc_id", "pos"]), "live")
     windows = live.mapInArrow(_window_hashes(span), "doc_id long, pos int, o int, h1 long, h2 long")
     # The offset belongs to the key: one window with the gram at two places is not a repeat.
     twice = materialize(windows.groupBy("o", "h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("o", "h1", "h2"), "windows")
     hit = windows.join(twice.hint("merge"), ["o", "h1", "h2"], "left_semi").select("doc_id", "pos", "o")
     w = Window.partitionBy("doc_id", "pos").orderBy("o")
     runs = hit.withColumn("_run", F.col("o") - F.row_number().over(w)).groupBy("doc_id", "pos", "_run").agg(F.min("o").alias("lo"), F.max("o").alias("hi"))
-    return runs.select("doc_id", (F.col("pos") - F.col("hi")).alias("a"), (F.col("pos") - F.col("lo") + span).alias("b"))
+    ranges = runs.select("doc_id", "pos", "lo", "hi").unionByName(marked.where("settled").select("doc_id", "pos", "lo", "hi"))
+    return ranges.select("doc_id", (F.col("pos") - F.col("hi")).alias("a"), (F.col("pos") - F.col("lo") + span).alias("b"))
 
 
 def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, parts: int | None = None, crowd: int = CROWD) -> DataFrame:
@@ -481,10 +493,10 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, parts: i
     reps = contexts.join(many.hint("merge"), "g").select("g", "crowded", "rep.*")
     places = reps.groupBy("doc_id").agg(F.collect_list(F.struct("pos", "g", "crowded")).alias("places"))
     parts = parts or max(8, int(spark.conf.get("spark.sql.shuffle.partitions", "200")) * 4)
-    runs = docs.join(places.hint("merge"), "doc_id").mapInArrow(_run_rows(parts, span, gram), f"{RUN}, {HALF}")
+    runs = docs.join(places.hint("merge"), "doc_id").mapInArrow(_run_rows(parts, span, gram), f"{RUN}, {CHUNKS}")
     if not many.where("crowded").isEmpty():
         runs = materialize(runs, "runs")  # one pass over the texts for both kinds of rows
-        full = full.unionByName(crowded_spans(runs.where("part is null").select(*[c.split()[0] for c in HALF.split(", ")]), span))
+        full = full.unionByName(crowded_spans(runs.where("part is null").select("doc_id", "pos", "at", "body", "chunks"), span))
     runs = runs.where("part is not null").select(*[c.split()[0] for c in RUN.split(", ")])
     merged = runs.repartition("part").sortWithinPartitions("part").mapInArrow(_by_part(_resolve(span, gram)), "doc_id long, a int, b int")
     return full.unionByName(merged)
