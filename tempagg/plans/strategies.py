@@ -69,13 +69,18 @@ def sweep(cx: Context) -> DataFrame:
     return fold(d, cx.by, "t", cx.states, cx.hi)
 
 
-def constant_intervals(cx: Context) -> DataFrame:
-    """by…, iv_start, iv_end, shard: the time-line cut at every boundary."""
+def boundaries(cx: Context) -> DataFrame:
+    """by…, iv_start, shard: every instant at which a constant interval starts, once."""
     each = F.when(F.col("e") < cx.hi, F.array(F.lit(cx.lo).cast("long"), F.col("s"), F.col("e") + 1)).otherwise(F.array(F.lit(cx.lo).cast("long"), F.col("s")))
     t = cx.rows.select(*cx.by, F.explode(each).alias("iv_start"))
     if not cx.by:
         t = t.unionByName(cx.origin().select(F.col("t").alias("iv_start")))
-    return with_ends(t.distinct().withColumn("shard", cx.shard(F.col("iv_start"))), cx.by, cx.hi)
+    return t.distinct().withColumn("shard", cx.shard(F.col("iv_start")))
+
+
+def constant_intervals(cx: Context) -> DataFrame:
+    """by…, iv_start, iv_end, shard: the time-line cut at every boundary."""
+    return with_ends(boundaries(cx), cx.by, cx.hi)
 
 
 def global_intervals(cx: Context) -> DataFrame:
@@ -87,9 +92,10 @@ def global_intervals(cx: Context) -> DataFrame:
 
 def two_scan(cx: Context, algo: str = "cell", intervals: DataFrame | None = None) -> DataFrame:
     """First scan: the constant intervals; second scan: the rows that overlap each, aggregated."""
-    iv = materialize(constant_intervals(cx) if intervals is None else intervals, "intervals")  # the first scan ends here
-    bounds = cx.rows.agg(F.min("s").alias("a"), F.max(F.when(F.col("e") < cx.hi, F.col("e")).otherwise(F.col("s"))).alias("b")).first()
-    span = max(1, (bounds.b or 0) + 1)
+    if intervals is None:
+        intervals = with_ends(materialize(boundaries(cx), "boundaries"), cx.by, cx.hi)  # the first scan ends here
+    iv = materialize(intervals, "intervals")
+    span = max(1, iv.agg(F.max("iv_start")).first()[0] or 0)  # the last boundary
     width = max(1, span // 32)
     keys = [F.col(c).alias(f"_{c}") for c in cx.by]
     rows = cx.rows.select(*keys, "s", "e", *cx.states)

@@ -289,13 +289,13 @@ def _(spark, sf):
 
 @register("cost_scans", "SELECT * FROM (VALUES ('sweep', 1), ('two_scan', 2)) AS t(strategy, scans)")
 def _(spark, sf):
-    """Scans of the relation by strategy, in the plans as they ran."""
+    """Scans of the relation by strategy, in the plans as they ran; the quantile pass that places shard cuts is not among them."""
     rel = IntervalRelation(table(spark, sf, "events").select(F.col("event_id").alias("s"), (F.col("event_id") + 5).alias("e"), F.col("event_id").alias("v")))
     from tempagg.plans import strategies as st
 
     cx = st.Context(rel.rows().select("s", "e", F.lit(1).cast("long").alias("c")), ["c"], [], shards=4)
     sweep = costs.scans_run(st.sweep(cx), "events")
-    twice = costs.scans_run(st.constant_intervals(cx), "events") + costs.scans_run(st.two_scan(cx), "events")
+    twice = costs.scans_run(st.boundaries(cx), "events") + costs.scans_run(st.two_scan(cx), "events")
     out = [("sweep", sweep), ("two_scan", twice)]
     return spark.createDataFrame(out, "strategy string, scans int")
 
