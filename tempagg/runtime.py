@@ -6,10 +6,12 @@ import os
 import tempfile
 import uuid
 import zipfile
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def ship(spark: SparkSession) -> None:
@@ -45,14 +47,41 @@ def shared_dir(spark: SparkSession) -> str:
     return sc._jsc.sc().getCheckpointDir().get()
 
 
+@contextmanager
+def _releasing(spark: SparkSession):
+    """Shuffle files of the jobs inside go once a job has ended; a written result never reads them again."""
+    before = spark.conf.get(_CLEANUP, None)
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        yield
+    finally:
+        spark.conf.unset(_CLEANUP) if before is None else spark.conf.set(_CLEANUP, before)
+
+
 def materialize(df: DataFrame, label: str = "stage") -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts lineage and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
+    with _releasing(spark):
+        df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def materialize_bucketed(df: DataFrame, key: str, label: str = "stage") -> DataFrame:
+    """The same, dealt into buckets by ``key``, so that any number of joins on it exchange ``df`` once, here.
+
+    Meant for wide rows with a key of few repeats: a bucket is read by one task.  As many buckets as shuffle partitions.
+    """
+    spark = df.sparkSession
+    n = min(int(spark.conf.get("spark.sql.shuffle.partitions", "200")), int(spark.conf.get("spark.sql.sources.bucketing.maxBuckets", "100000")))
+    name = f"{label}_{uuid.uuid4().hex}"
+    with _releasing(spark):
+        df.repartition(n, key).write.option("compression", "zstd").option("path", f"{shared_dir(spark).rstrip('/')}/{name}").bucketBy(n, key).saveAsTable(name)
+    out = spark.table(name)
+    spark.sql(f"DROP TABLE {name}")  # an external table: its files stay, and the frame holds their list and the buckets
+    return out
+
+
 def drop_materialized(df: DataFrame) -> None:
     """Delete the files behind a frame returned by :func:`materialize` once nothing reads it any more."""
     spark = df.sparkSession
