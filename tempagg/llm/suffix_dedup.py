@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tempagg.runtime import materialize, ship
+from tempagg.runtime import materialize, materialize_bucketed, ship
 
 SPAN, GRAM = 200, 32
 _BASE = np.uint64(0x9E3779B97F4A7C15)  # odd, hence invertible modulo 2^64
@@ -538,7 +538,8 @@ def suffix_dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, crowd: int
     bytes or more remove each other wholly; rows are judged on the input, so no order or tie matters.  doc_id identifies
     a row; rows with a null doc_id are dropped.
     """
-    docs = docs.select("doc_id", "text").where("doc_id is not null")
+    # Bucketed once: the join that cuts runs and the one that cuts texts both find the texts in place.
+    docs = materialize_bucketed(docs.select("doc_id", "text").where("doc_id is not null"), "doc_id", "texts")
     spans = repeated_spans(docs, span, gram, crowd=crowd).groupBy("doc_id").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
     both = docs.join(spans.hint("merge"), "doc_id", "left")
     return both.mapInArrow(_cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
