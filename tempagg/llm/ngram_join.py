@@ -3,8 +3,9 @@
 Each set is embedded as its minwise hashes, one token a coordinate, so that two sets share a coordinate's token with
 probability equal to their Jaccard similarity.  A repetition starts from the tokens of two sampled coordinates: sets
 that share both meet in a bucket.  A bucket that is large and whose members are dissimilar is split again on further
-sampled coordinates, recursively; small or dense buckets are settled by brute force on the whole sets.  Repetitions are
-added until a pair at the threshold is missed with probability 1 - recall at most.
+sampled coordinates, recursively; small or dense buckets are settled by brute force on the whole sets.  A repetition
+draws the coordinates of its splits itself.  Repetitions are added until a pair at the threshold is missed with
+probability 1 - recall at most, were all its buckets split to the end.
 
 Copies (equal n-gram sets) are one node.  Buckets with the same members are settled once.  A large dense bucket is cut into
 blocks, and pairs of blocks are settled in tasks of bounded memory; such a task returns a count for each set and a
@@ -182,17 +183,48 @@ def _settle(threshold: float):
 
 
 def repetitions(threshold: float = THRESHOLD, recall: float = RECALL) -> int:
-    """Starts needed so that a pair at the threshold shares a two-token start with probability ``recall``."""
+    """Starts needed so that a pair at the threshold shares a two-token start with probability ``recall``, if none is split."""
     return max(1, math.ceil(math.log(1 - recall) / math.log(1 - threshold**2)))
 
 
+def _mask(coordinates: list[int]) -> np.uint64:
+    return np.uint64(sum(1 << c for c in coordinates))
+
+
+def plan(threshold: float = THRESHOLD, recall: float = RECALL, trials: int = 400_000) -> list[tuple[list[int], list[list[int]]]]:
+    """Each start's two coordinates and the BRANCH coordinates of each of its MAX_SPLITS splits.
+
+    A start draws its coordinates without repeats and on its own, so that what one loses in its splits another can find.
+    Starts are added until, of simulated pairs at the threshold, ``recall`` come through when every bucket is split to
+    the end; the simulation goes through these very draws, so coordinates that starts share are reckoned with.
+    """
+    rng = np.random.default_rng(3)
+    pairs = np.zeros(trials, np.uint64)  # bit c: the pair agrees on coordinate c
+    for c in range(COORDINATES):
+        pairs |= (rng.random(trials) < threshold).astype(np.uint64) << np.uint64(c)
+    out, fresh = [], []
+    for _ in range(COORDINATES * (COORDINATES - 1) // 2):
+        fresh = fresh if len(fresh) > 1 else rng.permutation(COORDINATES).tolist()  # starts share no coordinate while there are enough
+        start, fresh = fresh[:2], fresh[2:]
+        rest = rng.permutation([c for c in range(COORDINATES) if c not in start]).tolist()
+        splits = [rest[d * BRANCH : (d + 1) * BRANCH] for d in range(MAX_SPLITS)]
+        out.append((start, splits))
+        both = _mask(start)
+        found = (pairs & both) == both
+        for s in splits:
+            found &= (pairs & _mask(s)) != 0
+        pairs = pairs[~found]
+        if len(pairs) <= (1 - recall) * trials:
+            break
+    return out
+
+
 def leaves(nodes: DataFrame, threshold: float, recall: float, small: int = SMALL) -> DataFrame:
     """(leaf, doc_id) of the buckets of two or more members in which the paths of (doc_id, sig) end."""
-    reps = repetitions(threshold, recall)
-    rng = np.random.default_rng(3)
-    starts = [sorted(rng.choice(COORDINATES, 2, replace=False).tolist()) for _ in range(reps)]
-    at = F.array(*[F.xxhash64(F.lit(r), F.col("sig")[i], F.col("sig")[j]) for r, (i, j) in enumerate(starts)])
-    path = nodes.select("doc_id", "sig", F.explode(at).alias("leaf"))
+    drawn = plan(threshold, recall)
+    rng = np.random.default_rng(4)
+    at = F.array(*[F.struct(F.lit(r).alias("start"), F.xxhash64(F.lit(r), F.col("sig")[i], F.col("sig")[j]).alias("leaf")) for r, ((i, j), _) in enumerate(drawn)])
+    path = nodes.select("doc_id", "sig", F.explode(at).alias("at")).select("doc_id", "sig", "at.start", "at.leaf")
     done = None
     for depth in range(MAX_SPLITS + 1):
         size = path.groupBy("leaf").agg(F.count("*").alias("m")).where("m > 1")
@@ -210,9 +242,9 @@ def leaves(nodes: DataFrame, threshold: float, recall: float, small: int = SMALL
         done = part if done is None else done.unionByName(part)
         if mixed.isEmpty():
             return done
-        picks = rng.choice(COORDINATES, BRANCH, replace=False).tolist()
-        deeper = F.array(*[F.xxhash64(F.lit(depth), F.col("leaf"), F.lit(i), F.col("sig")[i]) for i in picks])
-        path = path.join(mixed.hint("merge"), "leaf", "left_semi").select("doc_id", "sig", F.explode(deeper).alias("leaf"))
+        picks = F.array(*[F.array(*[F.lit(i) for i in splits[depth]]) for _, splits in drawn])[F.col("start")]
+        deeper = F.transform(picks, lambda i: F.xxhash64(F.lit(depth), F.col("leaf"), i, F.get(F.col("sig"), i)))
+        path = path.join(mixed.hint("merge"), "leaf", "left_semi").select("doc_id", "sig", "start", F.explode(deeper).alias("leaf"))
     return done
 
 
@@ -231,7 +263,7 @@ def connected(edges: DataFrame) -> DataFrame:
         label = new.select("u", "c")
 
 
-def ngram_join(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, recall: float = RECALL) -> DataFrame:
+def ngram_join(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, recall: float = RECALL, small: int = SMALL, block: int = BLOCK) -> DataFrame:
     """doc_id, class_id, n_links, n_copies of every row: near-duplicate classes of whole texts.
 
     Two documents are linked if the Jaccard similarity of their sets of word n-grams is at least ``threshold``, judged
@@ -246,11 +278,11 @@ def ngram_join(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, recall
     sketch = materialize(docs.mapInArrow(_sketches(n), "doc_id long, key binary, n int, sig array<int>"), "sketches")
     reps = sketch.where("key is not null").groupBy("key").agg(F.min(F.struct("doc_id", "sig")).alias("r"), F.countDistinct("doc_id").alias("n_copies"))
     reps = materialize(reps.select("key", "r.doc_id", "r.sig", "n_copies"), "sets")
-    member = leaves(reps.select("doc_id", "sig"), threshold, recall)
+    member = leaves(reps.select("doc_id", "sig"), threshold, recall, small)
     print_ = member.groupBy("leaf").agg(F.count("*").alias("m"), F.bit_xor(F.xxhash64("doc_id")).alias("p"), F.bit_xor(F.xxhash64(F.lit(1), "doc_id")).alias("q"))
     once = print_.groupBy("m", "p", "q").agg(F.min("leaf").alias("leaf")).select("leaf", "m")
     member = materialize(member.join(once.hint("merge"), "leaf"), "members")
-    blocks = F.ceil(F.col("m") / BLOCK).cast("int")
+    blocks = F.ceil(F.col("m") / block).cast("int")
     sizes = member.select("leaf", "doc_id", blocks.alias("nb"))
     lists = member.groupBy("doc_id").agg(F.sort_array(F.collect_set("leaf")).alias("leaves"))
     grams = docs.join(lists.hint("merge"), "doc_id").mapInArrow(_sets(n), "doc_id long, leaves array<long>, grams binary")

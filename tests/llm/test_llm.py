@@ -212,6 +212,31 @@ def test_ngram_join(spark):
     assert ngram_join.ngram_join(docs_of(spark, EDGE).limit(0)).count() == 0
 
 
+def test_ngram_join_splits_keep_recall(spark):
+    g = np.random.default_rng(11)
+    a = g.integers(0, 4, (1000, ngram_join.COORDINATES))  # unlike sets agree on a quarter of the tokens, so every bucket splits
+    b = np.where(g.random(a.shape) < 0.8, a, (a + 1) % 4)
+    nodes = spark.createDataFrame([(i, s) for i, s in enumerate(np.concatenate([a, b]).tolist())], "doc_id long, sig array<int>")
+    at = ngram_join.leaves(nodes, 0.8, 0.9995, small=1)
+    pairs = at.alias("x").join(at.alias("y"), "leaf").where("x.doc_id + 1000 = y.doc_id").select("x.doc_id").distinct()
+    assert pairs.count() >= 998
+
+
+def test_ngram_join_splits_and_tiles(spark):
+    common, texts = words(22), []  # unlike texts share a quarter of their n-grams
+    for _ in range(25):
+        own = (words(50) + " " + common).split()
+        for _ in range(8):
+            w = list(own)
+            w[rnd.randrange(50)] = words(1) + "x"
+            texts.append(" ".join(w))
+    sets = [frozenset(ngram_join.shingles(t).tolist()) for t in texts]
+    links = {i: len({t for t in sets if t != s and len(s & t) >= 0.8 * len(s | t) - 1e-9}) for i, s in enumerate(sets)}
+    got = {r.doc_id: r for r in ngram_join.ngram_join(docs_of(spark, texts), small=4, block=3).collect()}
+    assert {i: r.n_links for i, r in got.items()} == links and sum(links.values()) > 200
+    assert all(got[i].class_id // 8 == i // 8 for i in got)
+
+
 def test_mixing_meets_targets(spark):
     docs = spark.createDataFrame([(i, ("good " if i % 2 else "bad ") * (5 + i % 7)) for i in range(300)] + [(900, None), (901, "")], "doc_id long, text string")
     labels = spark.createDataFrame([(i, i % 2, 0) for i in range(0, 200)] + [(None, 1, 0), (7, None, None)], "doc_id long, quality int, toxic int")
