@@ -2,7 +2,7 @@
 
 A tokenizer trained on prose and code spends few tokens on words and many on random strings.  A run of key-like
 characters whose characters per token fall below a bound is a likely secret, unless it is of a known harmless form
-(a digest, a UUID, a number, a path, an address) or looks like words.
+(a digest, a UUID, a number) or an identifier of separate words that compress well themselves.
 """
 
 from __future__ import annotations
@@ -28,21 +28,14 @@ DIGEST_SIZES = (32, 40, 56, 64, 96, 128)
 MAX_CHARS_PER_TOKEN = 2.0
 _UUID = re.compile(r"[0-9a-fA-F]{8}-(?:[0-9a-fA-F]{4}-){3}[0-9a-fA-F]{12}\Z")
 _HEXED = re.compile(r"[0-9a-fA-F]+\Z")
-_IDENTIFIER = re.compile(r"(?:[a-z]+|[A-Z]+|[A-Z][a-z]+|[0-9]+)(?:[_/+-]+(?:[a-z]+|[A-Z]+|[A-Z][a-z]+|[0-9]+))*\Z")
+_NUMBER = re.compile(r"[0-9_/+=-]+\Z")
+_IDENTIFIER = re.compile(r"(?:[a-z]+|[A-Z]+|[A-Z][a-z]+|[0-9]+)(?:[_/+-]+(?:[a-z]+|[A-Z]+|[A-Z][a-z]+|[0-9]+))+\Z")
+_WORD = re.compile(r"[A-Za-z]+")
 
 
 def known_form(s: str) -> bool:
-    """A digest, a UUID, a number, or an identifier: separate words, each of one case, and plain numbers."""
-    if _UUID.match(s) or _IDENTIFIER.match(s):
-        return True
-    return bool(_HEXED.match(s)) and len(s) in DIGEST_SIZES
-
-
-def _mixed(s: str) -> bool:
-    """At least two of: digits, capitals after the first letter, small letters; and digits or inner case changes throughout."""
-    digits = sum(c.isdigit() for c in s)
-    turns = sum((a.islower() and b.isupper()) or (a.isdigit() != b.isdigit()) for a, b in zip(s, s[1:]))
-    return digits >= 2 and turns >= 4 or turns >= 6
+    """A digest, a UUID or a number, with signs between its digits or not."""
+    return bool(_UUID.match(s) or _NUMBER.match(s) or _HEXED.match(s) and len(s) in DIGEST_SIZES)
 
 
 class Scanner:
@@ -68,14 +61,19 @@ class Scanner:
         out = []
         for m in self.cand.finditer(text):
             s = m[0]
-            if not _mixed(s) or known_form(s):
+            if known_form(s) or any(a < m.end() and m.start() < b for a, _, b in base):
                 continue
-            if any(a < m.end() and m.start() < b for a, _, b in base):
-                continue
-            if len(s) / len(self.tok.encode_ordinary(s)) < self.max_ratio:
+            if len(s) / len(self.tok.encode_ordinary(s)) < self.max_ratio and not self.identifier(s):
                 out.append((m.start(), 3, m.end()))
         return out
 
+    def identifier(self, s: str) -> bool:
+        """Words apart, each of one case, and plain numbers; without the signs between them the words compress well."""
+        if not _IDENTIFIER.match(s):
+            return False
+        words = _WORD.findall(s)
+        return sum(map(len, words)) / sum(len(self.tok.encode_ordinary(w)) for w in words) >= self.max_ratio
+
 
 def _join(spans) -> str:
     return ",".join(f"{KINDS[k]}:{a}:{b}" for a, k, b in spans)

@@ -125,6 +125,16 @@ def test_secrets(spark):
         assert got[i].spans == want and got[i].base_sha256 == hashlib.sha256(want.encode()).hexdigest()
 
 
+def test_random_strings_of_few_classes():
+    scan = secrets.Scanner(secrets.load_ranks(RANKS), _tokenizer_assets.PATTERN)
+    g = random.Random(7)
+    lower, letters, base32 = "abcdefghijklmnopqrstuvwxyz", "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+    for alphabet, n, least in ((lower, 20, 80), (lower, 32, 90), (lower, 64, 97), (letters, 20, 98), (base32, 20, 95)):
+        assert sum(bool(scan.random(f"x {''.join(g.choices(alphabet, k=n))} y", [])) for _ in range(100)) >= least
+    for known in ("d41d8cd98f00b204e9800998ecf8427E", "123e4567-e89b-12d3-a456-426614174000", "2024-01-02-03-04-05-06", "internationalization", "max_number-of/open_files-2", "--------------------------"):
+        assert scan.random(known, []) == []
+
+
 def test_bpe(spark):
     import tiktoken
 
