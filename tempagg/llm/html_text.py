@@ -18,6 +18,8 @@ from tempagg.runtime import ship
 # Element classes of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 UNSEEN = frozenset("head title script style template noscript iframe object svg math audio video canvas datalist".split())
+# Parts of svg and math that are not drawn as they stand.
+UNDRAWN = frozenset("desc metadata defs symbol clippath mask pattern marker lineargradient radialgradient filter annotation annotation-xml".split())
 RAW = frozenset("script style textarea title noscript iframe xmp noembed noframes".split())
 SPACED = frozenset("p h1 h2 h3 h4 h5 h6 ul ol dl table pre blockquote figure fieldset form article section hr".split())
 BLOCK = SPACED | frozenset("html body div address aside details dialog dd dt figcaption footer header hgroup li main nav summary tr thead tbody tfoot caption center legend option optgroup select menu search".split())
@@ -32,23 +34,55 @@ IMPLIED = {
 MAX_DEPTH = 300
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
-_HIDDEN = re.compile(r"(?:^|\s)hidden(?=[\s=/]|$)|display\s*:\s*none|visibility\s*:\s*(?:hidden|collapse)|type\s*=\s*[\"']?hidden", re.I)
-_START = re.compile(r"\bstart\s*=\s*[\"']?(-?\d{1,9})", re.I)
-_SPAN = re.compile(r"\bcolspan\s*=\s*[\"']?(\d{1,3})", re.I)
+_TELLING = re.compile(r"hidden|type|style|open|start|colspan", re.I)
+_ATTRIBUTE = re.compile(r"([^\s\"'<>/=]+)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'<>]+))?")
+_NUMBER = re.compile(r"\s*(-?\d{1,9})")
 _WHITE = re.compile(r"[ \t\n\r\f]+")
 
 
 class Node:
     __slots__ = ("attrs", "hidden", "kids", "tag")
 
-    def __init__(self, tag: str, attrs: str = "", hidden: bool = False):
-        self.tag, self.attrs, self.hidden, self.kids = tag, attrs, hidden, []
+    def __init__(self, tag: str, attrs: dict | None = None, hidden: bool = False):
+        self.tag, self.attrs, self.hidden, self.kids = tag, attrs or {}, hidden, []
 
+    def number(self, name: str) -> int:
+        m = _NUMBER.match(self.attrs.get(name, ""))
+        return int(m[1]) if m else 1
 
-def _hides(tag: str, attrs: str) -> bool:
-    if tag in UNSEEN or attrs and _HIDDEN.search(attrs):
+
+def attributes(raw: str) -> dict[str, str]:
+    """Attributes by name, in lower case; of a repeated one the first counts.  Empty where no name that matters here occurs."""
+    out: dict[str, str] = {}
+    if _TELLING.search(raw):
+        for name, value in _ATTRIBUTE.findall(raw):
+            out.setdefault(name.lower(), html.unescape(value[1:-1] if value[:1] in ("'", '"') else value))
+    return out
+
+
+def _style(css: str) -> dict[str, str]:
+    """The declarations of a style attribute that count: the last of a name, important ones before others."""
+    out: dict[str, tuple[bool, str]] = {}
+    for d in re.sub(r"/\*.*?\*/", "", css, flags=re.S).lower().split(";"):
+        name, _, value = d.partition(":")
+        value, bang, _ = value.partition("!")
+        if bool(bang) >= out.get(name.strip(), (False, ""))[0]:
+            out[name.strip()] = bool(bang), value.strip()
+    return {k: v for k, (_, v) in out.items()}
+
+
+def _hides(tag: str, attrs: dict[str, str]) -> bool:
+    if tag in UNSEEN or "hidden" in attrs or tag == "dialog" and "open" not in attrs:
+        return True
+    if tag == "input" and attrs.get("type", "").strip().lower() == "hidden":
         return True
-    return tag == "dialog" and not re.search(r"\bopen\b", attrs, re.I)
+    style = _style(attrs["style"]) if "style" in attrs else {}
+    return style.get("display") == "none" or style.get("visibility") in ("hidden", "collapse")
+
+
+def _drawing(stack: list[Node]) -> bool:
+    """Whether tags read here are of svg or math, not of HTML."""
+    return next((x.tag != "foreignobject" for x in reversed(stack) if x.tag in ("svg", "math", "foreignobject")), False)
 
 
 def parse(source: str) -> Node:
@@ -93,9 +127,11 @@ def parse(source: str) -> Node:
                     break
                 if stack[i].tag in ("td", "th", "table", "button", "li"):
                     break
-        node = Node(tag, attrs, _hides(tag, attrs))
+        closed = attrs.endswith("/") and (tag in ("svg", "math") or _drawing(stack))
+        known = attributes(attrs)
+        node = Node(tag, known, _hides(tag, known) or tag in UNDRAWN and _drawing(stack))
         stack[-1].kids.append(node)
-        if tag in VOID or attrs.endswith("/") and tag in ("svg", "math"):
+        if tag in VOID or closed:
             continue
         if tag in RAW:
             end = re.compile(rf"</{re.escape(tag)}(?=[\s/>]|\Z)[^>]*>?", re.I).search(source, at)
@@ -168,7 +204,7 @@ def _cells(node: Node) -> list[list[tuple[str, int]]]:
             if isinstance(k, str) or k.hidden:
                 continue
             if k.tag == "tr":
-                rows.append([(" ".join(render(c).split("\n")).strip() if c.tag != "table" else render(c), int((_SPAN.search(c.attrs) or [0, 1])[1])) for c in k.kids if not isinstance(c, str) and not c.hidden and c.tag in ("td", "th")])
+                rows.append([(" ".join(render(c).split("\n")).strip() if c.tag != "table" else render(c), min(999, max(0, c.number("colspan")))) for c in k.kids if not isinstance(c, str) and not c.hidden and c.tag in ("td", "th")])
             elif k.tag in ("thead", "tbody", "tfoot"):
                 visit(k)
             elif k.tag in ("td", "th"):
@@ -208,8 +244,8 @@ def _table(node: Node, page: Page) -> None:
 
 
 def _walk(node: Node, page: Page, kids: list | None = None, pre: bool = False) -> None:
-    number = int((_START.search(node.attrs) or [0, 1])[1]) if node.tag == "ol" else 1
-    shut = node.tag == "details" and not re.search(r"\bopen\b", node.attrs, re.I)
+    number = node.number("start") if node.tag == "ol" else 1
+    shut = node.tag == "details" and "open" not in node.attrs
     for k in node.kids if kids is None else kids:
         if isinstance(k, str):
             if shut:
@@ -254,7 +290,7 @@ def _walk(node: Node, page: Page, kids: list | None = None, pre: bool = False) -
             page.flush(tag in SPACED and not nested)
             _walk(k, page, pre=pre or tag == "pre")
             page.flush(tag in SPACED and not nested)
-        elif tag in ("td", "th"):
+        elif tag in ("td", "th", "text", "mtd"):  # svg's text and math's mtd stand apart as cells do
             _walk(k, page, pre=pre)
             page.space = True
         else:
