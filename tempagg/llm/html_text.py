@@ -17,7 +17,7 @@ from tempagg.runtime import ship
 
 # Element classes of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-UNSEEN = frozenset("head title script style template noscript iframe object svg math audio video canvas datalist".split())
+UNSEEN = frozenset("head title script style template noscript iframe object audio video canvas datalist".split())
 # Parts of svg and math that are not drawn as they stand.
 UNDRAWN = frozenset("desc metadata defs symbol clippath mask pattern marker lineargradient radialgradient filter annotation annotation-xml".split())
 RAW = frozenset("script style textarea title noscript iframe xmp noembed noframes".split())
@@ -195,23 +195,37 @@ class Page:
         return "\n".join(self.lines).strip("\n")
 
 
-def _cells(node: Node) -> list[list[tuple[str, int]]]:
-    """Rows of a table's own cells: (text, columns spanned)."""
+def _has_cells(node: Node) -> bool:
+    return any(not isinstance(k, str) and k.tag != "table" and (k.tag in ("tr", "td", "th") or _has_cells(k)) for k in node.kids)
+
+
+def _cells(node: Node) -> tuple[list[list[Node]], list]:
+    """Rows of a table's own cells, also those under a form or another wrapper, and what lies in it outside of cells."""
     rows: list = []
+    stray: list = []
 
-    def visit(x: Node) -> None:
+    def visit(x: Node, row: list | None) -> None:
         for k in x.kids:
-            if isinstance(k, str) or k.hidden:
+            if isinstance(k, str):
+                stray.append(k)
+            elif k.hidden or k.tag == "caption" and x is node:
                 continue
-            if k.tag == "tr":
-                rows.append([(" ".join(render(c).split("\n")).strip() if c.tag != "table" else render(c), min(999, max(0, c.number("colspan")))) for c in k.kids if not isinstance(c, str) and not c.hidden and c.tag in ("td", "th")])
-            elif k.tag in ("thead", "tbody", "tfoot"):
-                visit(k)
+            elif k.tag == "tr":
+                rows.append([])
+                visit(k, rows[-1])
+                stray.append(" ")
             elif k.tag in ("td", "th"):
-                rows.append([(" ".join(render(k).split("\n")).strip(), 1)])
+                if row is None:
+                    rows.append([k])
+                else:
+                    row.append(k)
+            elif k.tag in ("thead", "tbody", "tfoot", "colgroup") or k.tag != "table" and _has_cells(k):
+                visit(k, row)
+            else:
+                stray.append(k)
 
-    visit(node)
-    return [r for r in rows if any(t for t, _ in r)]
+    visit(node, None)
+    return rows, stray
 
 
 def _table(node: Node, page: Page) -> None:
@@ -219,7 +233,13 @@ def _table(node: Node, page: Page) -> None:
         if not isinstance(k, str) and k.tag == "caption" and not k.hidden:
             _walk(k, page)
             page.flush()
-    rows = _cells(node)
+    found, stray = _cells(node)
+    _walk(Node("div"), page, stray)  # what lies outside of cells is shown before the table
+    page.flush()
+    rows = []
+    for r in found:
+        rows.append([(" ".join(render(c).split("\n")).strip(), min(999, max(0, c.number("colspan")))) for c in r])
+    rows = [r for r in rows if any(t for t, _ in r)]
     wide: dict[int, int] = {}
     for r in rows:
         at = 0
@@ -234,13 +254,6 @@ def _table(node: Node, page: Page) -> None:
             out.append(t + " " * max(0, room - width(t)))
             at += max(1, span)
         page.put("  ".join(out).rstrip())
-    for k in node.kids:  # stray content of a table is shown too
-        if isinstance(k, str):
-            if k.strip():
-                page.text(k)
-                page.flush()
-        elif not k.hidden and k.tag not in ("caption", "tr", "thead", "tbody", "tfoot", "td", "th", "colgroup", "col"):
-            _walk(Node("div"), page, [k])
 
 
 def _walk(node: Node, page: Page, kids: list | None = None, pre: bool = False) -> None:
