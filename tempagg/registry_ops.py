@@ -287,7 +287,7 @@ def _(s, d):
     from tempagg.streaming import instants
 
     last = table(s, d, "events").agg(F.max(micro_instant(F.col("ts"))).alias("m")).first().m
-    out = instants.replay(s, d, instants.stream_temporal_aggregate(instants.dwell_stream(s, d), k=0))
+    out = instants.replay(s, d, instants.stream_temporal_aggregate(instants.dwell_stream(s, d), bound="2 days"))
     return out.where(F.col("kind") == "interval").where(F.col("iv_end") < last - 172_800_000_000).select("key", "iv_start", "iv_end", "c")
 
 

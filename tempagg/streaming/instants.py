@@ -83,7 +83,7 @@ class InstantAggregator(StatefulProcessor):
         if late:
             yield pd.DataFrame(late, columns=["key", "kind", "iv_start", "iv_end", "c", "sm"])
 
-    def handleExpiredTimer(self, key, timerValues, expired):
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
         mark = timerValues.getCurrentWatermarkInMs()
         yield self._emit(key[0], mark * 1000)
         if next(iter(self.deltas.keys()), None) is not None:

@@ -34,3 +34,20 @@ def test_query(spark, duck, name):
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_stream_of_many_splits(spark, duck, tmp_path):
+    import pyarrow.parquet as pq
+
+    pq.write_table(duck.sql("SELECT * FROM events ORDER BY ts").arrow().read_all(), tmp_path / "events.parquet", row_group_size=40)
+    before = {c: spark.conf.get(c) for c in ("spark.sql.files.maxPartitionBytes", "spark.sql.files.openCostInBytes")}
+    try:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", "3000")
+        spark.conf.set("spark.sql.files.openCostInBytes", "0")
+        got = registry.queries()["st_dwell_batch_equiv"](spark, str(tmp_path))
+        rows = got.collect()
+    finally:
+        for c, v in before.items():
+            spark.conf.set(c, v)
+    want = duck.sql(registry.oracle_sql()["st_dwell_batch_equiv"])
+    assert plain(rows, got.columns) == plain(want.fetchall(), want.columns)
