@@ -15,10 +15,14 @@ from tempagg.runtime import materialize
 MIN_SITES, LG_K = 8, 12
 
 
-def _hash(line: Column) -> Column:
-    """128 bits of a line, its outer white space removed."""
-    t = F.trim(F.regexp_replace(line, r"^\s+|\s+$", ""))
-    return F.struct(F.xxhash64(t).alias("a"), F.xxhash64(F.lit("line"), t).alias("b"))
+def _bare(line: Column) -> Column:
+    """A line, its outer white space removed."""
+    return F.regexp_replace(line, r"^\s+|\s+$", "")
+
+
+def _hash(bare: Column) -> Column:
+    """128 bits of a bare line."""
+    return F.struct(F.xxhash64(bare).alias("a"), F.xxhash64(F.lit("line"), bare).alias("b"))
 
 
 def _lines(text: Column) -> Column:
@@ -27,7 +31,7 @@ def _lines(text: Column) -> Column:
 
 def line_hashes(docs: DataFrame, min_chars: int = 1) -> DataFrame:
     """(doc_id, site, at, h) of every line of at least ``min_chars`` characters besides white space."""
-    hashed = F.transform(_lines(F.col("text")), lambda x: F.when(F.length(F.trim(x)) >= min_chars, _hash(x)))
+    hashed = F.transform(F.transform(_lines(F.col("text")), _bare), lambda t: F.when(F.length(t) >= min_chars, _hash(t)))
     return (
         docs.select("doc_id", F.coalesce("source", F.lit("")).alias("site"), F.posexplode(hashed).alias("at", "h"))
         .where("h is not null")

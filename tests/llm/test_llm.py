@@ -89,6 +89,14 @@ def test_line_dedup(spark):
     assert line_dedup.line_dedup(df.limit(0)).count() == 0
 
 
+def test_line_dedup_keeps_blank_crlf_lines(spark):
+    rows = [(i, f"own {i}\r\n\r\n\t\nbuy now\r\nend {i}", f"s{i}") for i in range(10)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = {r.doc_id: r for r in line_dedup.line_dedup(df, min_sites=8).collect()}
+    assert got[0].text == rows[0][1]
+    assert all(got[i].n_removed == 1 and got[i].text == f"own {i}\r\n\r\n\t\nend {i}" for i in range(1, 10))
+
+
 def test_toxicity_held_out(spark):
     read = lambda t: spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet")
     docs, labels = read("documents"), read("labels")
