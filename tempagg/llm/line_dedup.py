@@ -1,8 +1,9 @@
 """Removal of boilerplate lines that many sites share.
 
-The *spread* of a line is the number of distinct sites it occurs on.  It is estimated by a HyperLogLog sketch for each
-line hash; sketches merge by aggregation, so a line that a third of all documents share costs one sketch a task.
-Lines whose estimate lies within the sketch's error of the threshold get an exact distinct count.
+The *spread* of a line is the number of distinct sites it occurs on.  Sketches of sites (HyperLogLog) are made for each line
+hash straight from the lines, within the tasks that read them, and merge by aggregation: a line that a third of all
+documents share costs one sketch a task.  The estimate alone decides on a line that is clearly above or below the
+threshold; only lines whose estimate lies within the sketch's error of it get an exact distinct count.
 """
 
 from __future__ import annotations
@@ -13,6 +14,8 @@ from pyspark.sql import functions as F
 from tempagg.runtime import materialize
 
 MIN_SITES, LG_K = 8, 12
+#: Line hashes (16 bytes each) up to which a set of them is broadcast; beyond it joins exchange both sides.
+BROADCAST = 200_000
 
 
 def _bare(line: Column) -> Column:
@@ -39,19 +42,22 @@ def line_hashes(docs: DataFrame, min_chars: int = 1) -> DataFrame:
     )
 
 
+def _beside(keys: DataFrame) -> DataFrame:
+    """Keys for the far side of a join: broadcast if they are few (counted), else merged in."""
+    return F.broadcast(keys) if keys.limit(BROADCAST + 1).count() <= BROADCAST else keys.hint("merge")
+
+
 def shared_lines(lines: DataFrame, min_sites: int = MIN_SITES, lg_k: int = LG_K) -> DataFrame:
     """(ha, hb, first) of lines on at least ``min_sites`` sites; ``first`` is the least (doc_id, at) that has it."""
-    often = lines.groupBy("ha", "hb").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "at")).alias("first")).where(F.col("n") >= min_sites)
-    often = materialize(often, "lines")
-    again = lines.join(often.select("ha", "hb").hint("merge"), ["ha", "hb"], "left_semi")
-    sites = materialize(again.groupBy("ha", "hb", "site").agg(F.count("*").alias("n")), "sites")
-    sketch = sites.groupBy("ha", "hb").agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", F.lit(lg_k))).alias("spread"))
     margin = 4 * 1.04 / (2 ** (lg_k / 2))
     low, high = min_sites * (1 - margin) - 1, min_sites * (1 + margin) + 1
-    near = sketch.where((F.col("spread") >= low) & (F.col("spread") <= high)).select("ha", "hb")
-    sure = sketch.where(F.col("spread") > high).select("ha", "hb")
-    exact = sites.join(near.hint("merge"), ["ha", "hb"], "left_semi").groupBy("ha", "hb").agg(F.count("*").alias("k")).where(F.col("k") >= min_sites).select("ha", "hb")
-    return often.join(sure.unionByName(exact), ["ha", "hb"], "left_semi").select("ha", "hb", "first")
+    spread = F.hll_sketch_estimate(F.hll_sketch_agg("site", F.lit(lg_k)))
+    sketched = lines.groupBy("ha", "hb").agg(spread.alias("spread"), F.min(F.struct("doc_id", "at")).alias("first"))
+    wide = materialize(sketched.where(F.col("spread") >= low), "lines")
+    sure, near = wide.where(F.col("spread") > high), wide.where(F.col("spread") <= high)
+    again = lines.join(_beside(near.select("ha", "hb")), ["ha", "hb"], "left_semi")
+    exact = again.groupBy("ha", "hb").agg(F.countDistinct("site").alias("k")).where(F.col("k") >= min_sites).select("ha", "hb")
+    return sure.select("ha", "hb", "first").unionByName(near.join(exact, ["ha", "hb"], "left_semi").select("ha", "hb", "first"))
 
 
 def line_dedup(docs: DataFrame, min_sites: int = MIN_SITES, lg_k: int = LG_K, min_chars: int = 1) -> DataFrame:
@@ -67,14 +73,16 @@ def line_dedup(docs: DataFrame, min_sites: int = MIN_SITES, lg_k: int = LG_K, mi
     lines = line_hashes(docs.where("doc_id is not null"), min_chars)
     boiler = materialize(shared_lines(lines, min_sites, lg_k), "boilerplate")
     gone = (
-        lines.join(boiler.hint("merge"), ["ha", "hb"])
+        lines.join(_beside(boiler), ["ha", "hb"])
         .where(~((F.col("doc_id") == F.col("first.doc_id")) & (F.col("at") == F.col("first.at"))))
         .groupBy("doc_id")
-        .agg(F.sort_array(F.collect_set("at")).alias("_gone"))
+        .agg(F.collect_set("at").alias("_gone"))
     )
     cols = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
     out = docs.select(*cols).join(gone.withColumnRenamed("doc_id", "_doc"), F.col("doc_id") == F.col("_doc"), "left")
-    left = F.array_join(F.filter(F.transform(_lines(F.col("text")), lambda x, i: F.when(~F.array_contains(F.col("_gone"), i), x)), lambda x: x.isNotNull()), "\n")
+    every = F.sequence(F.lit(0), F.size(_lines(F.col("text"))) - 1)
+    left = F.array_join(F.transform(F.array_except(every, F.col("_gone")), lambda i: F.get(F.col("_split"), i)), "\n")
+    out = out.withColumn("_split", F.when(F.col("_gone").isNotNull(), _lines(F.col("text"))))
     return out.select(
         *[F.when(F.col("_gone").isNull(), F.col("text")).otherwise(left).alias("text") if c == "text" else F.col(c) for c in cols],
         F.when(F.col("text").isNull(), 0).otherwise(F.size(_lines(F.col("text")))).cast("long").alias("n_lines"),
