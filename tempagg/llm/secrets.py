@@ -2,7 +2,8 @@
 
 A tokenizer trained on prose and code spends few tokens on words and many on random strings.  A run of key-like
 characters whose characters per token fall below a bound is a likely secret, unless it is of a known harmless form
-(a digest, a UUID, a number) or an identifier of separate words that compress well themselves.
+(a digest in hex, base 64 or base 32, a UUID, a number) or an identifier of separate words that compress well themselves.
+The bound is stricter for shorter runs, whose ratio says less.
 """
 
 from __future__ import annotations
@@ -22,20 +23,32 @@ ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]+"
 KINDS = ("assign", "access", "hex", "random")
 
-CANDIDATE = r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_-]{20,}={0,2}(?![A-Za-z0-9+/_=-])"
+CANDIDATE = r"(?<![\w+/=-])[A-Za-z0-9+/_-]{16,}={0,6}(?![\w+/=-])"
 # Lengths in hex digits of MD5, SHA-1, SHA-224, SHA-256, SHA-384 and SHA-512.
 DIGEST_SIZES = (32, 40, 56, 64, 96, 128)
-MAX_CHARS_PER_TOKEN = 2.0
+MAX_CHARS_PER_TOKEN, SHORT, SHORT_MAX = 2.0, 20, 1.6
+#: The same digests written in base 64 and base 32: (letters and digits, padding).  Those without padding need their name.
+_PADDED_64 = frozenset((-(-n * 4 // 6), -(n // 2) % 3) for n in DIGEST_SIZES if (n // 2) % 3)
+_PADDED_32 = frozenset((-(-n * 4 // 5), -(-(-n * 4 // 5)) % 8) for n in DIGEST_SIZES if (n // 2) % 5)
+_NAMED = re.compile(r"(?i)(?:sha-?(?:1|224|256|384|512)|md5)[-:=]$")
+_NAMED_WITHIN = re.compile(r"(?:md5|sha(?:1|224|256|384|512))-[A-Za-z0-9+/]+={0,2}\Z")
 _UUID = re.compile(r"[0-9a-fA-F]{8}-(?:[0-9a-fA-F]{4}-){3}[0-9a-fA-F]{12}\Z")
 _HEXED = re.compile(r"[0-9a-fA-F]+\Z")
-_NUMBER = re.compile(r"[0-9_/+=-]+\Z")
+_NUMBER = re.compile(r"(?:[0-9_/+=-]+|0[xX][0-9a-fA-F]+)\Z")
 _IDENTIFIER = re.compile(r"(?:[a-z]+|[A-Z]+|[A-Z][a-z]+|[0-9]+)(?:[_/+-]+(?:[a-z]+|[A-Z]+|[A-Z][a-z]+|[0-9]+))+\Z")
 _WORD = re.compile(r"[A-Za-z]+")
 
 
-def known_form(s: str) -> bool:
-    """A digest, a UUID or a number, with signs between its digits or not."""
-    return bool(_UUID.match(s) or _NUMBER.match(s) or _HEXED.match(s) and len(s) in DIGEST_SIZES)
+def known_form(s: str, before: str = "") -> bool:
+    """A digest, a UUID or a number, with signs between its digits or not; ``before``: the text just before it.
+
+    A digest is told by its length in hex, by length and padding in base 64 and base 32, or by its name before it.
+    """
+    if _UUID.match(s) or _NUMBER.match(s) or _HEXED.match(s) and len(s) in DIGEST_SIZES or _NAMED_WITHIN.match(s) or _NAMED.search(before):
+        return True
+    bare = s.rstrip("=")
+    size = len(bare), len(s) - len(bare)
+    return size in _PADDED_64 and not set("-_") & set(bare) or size in _PADDED_32 and not re.search(r"[^A-Z2-7]", bare)
 
 
 class Scanner:
@@ -61,9 +74,10 @@ class Scanner:
         out = []
         for m in self.cand.finditer(text):
             s = m[0]
-            if known_form(s) or any(a < m.end() and m.start() < b for a, _, b in base):
+            if known_form(s, text[max(0, m.start() - 8) : m.start()]) or any(a < m.end() and m.start() < b for a, _, b in base):
                 continue
-            if len(s) / len(self.tok.encode_ordinary(s)) < self.max_ratio and not self.identifier(s):
+            bound = self.max_ratio if len(s) >= SHORT else min(self.max_ratio, SHORT_MAX)
+            if len(s) / len(self.tok.encode_ordinary(s)) < bound and not self.identifier(s):
                 out.append((m.start(), 3, m.end()))
         return out
 
@@ -90,6 +104,8 @@ def secret_scan(docs: DataFrame, ranks_path: str, pattern: str, max_ratio: float
 
     ``spans`` has kind:start:end by start, in code points, end exclusive, comma-joined; the base kinds are matched
     leftmost and without overlap each, the token-efficiency test adds spans of kind ``random`` that touch none of them.
+    It takes runs of 16 key-like characters or more that stand apart: of under ``max_ratio`` characters a token from 20
+    characters on, of under 1.6 below that.
     ``redacted`` is the text with every span replaced by its kind in brackets.  Null text counts as empty (and has empty
     spans); one row for each input row, repeated ones included; an empty table gives an empty result; other columns
     are ignored.  The vocabulary (of fixed size) is read on the driver and broadcast.
