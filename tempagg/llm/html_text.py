@@ -34,17 +34,19 @@ IMPLIED = {
 MAX_DEPTH = 300
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
-_TELLING = re.compile(r"hidden|type|style|open|start|colspan", re.I)
+_TELLING = re.compile(r"hidden|type|style|open|start|span", re.I)
 _ATTRIBUTE = re.compile(r"([^\s\"'<>/=]+)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'<>]+))?")
 _NUMBER = re.compile(r"\s*(-?\d{1,9})")
 _WHITE = re.compile(r"[ \t\n\r\f]+")
 
 
 class Node:
-    __slots__ = ("attrs", "hidden", "kids", "tag")
+    """An element.  ``hidden``: it takes no room, nor does what it holds; ``blank``: its own text is not shown, though it takes room."""
 
-    def __init__(self, tag: str, attrs: dict | None = None, hidden: bool = False):
-        self.tag, self.attrs, self.hidden, self.kids = tag, attrs or {}, hidden, []
+    __slots__ = ("attrs", "blank", "hidden", "kids", "tag")
+
+    def __init__(self, tag: str, attrs: dict | None = None, hidden: bool = False, blank: bool = False):
+        self.tag, self.attrs, self.hidden, self.blank, self.kids = tag, attrs or {}, hidden, blank, []
 
     def number(self, name: str) -> int:
         m = _NUMBER.match(self.attrs.get(name, ""))
@@ -76,8 +78,13 @@ def _hides(tag: str, attrs: dict[str, str]) -> bool:
         return True
     if tag == "input" and attrs.get("type", "").strip().lower() == "hidden":
         return True
-    style = _style(attrs["style"]) if "style" in attrs else {}
-    return style.get("display") == "none" or style.get("visibility") in ("hidden", "collapse")
+    return "style" in attrs and _style(attrs["style"]).get("display") == "none"
+
+
+def _blanks(attrs: dict[str, str], parent: bool) -> bool:
+    """Visibility is inherited, and a part of an invisible element may be made visible again."""
+    said = _style(attrs["style"]).get("visibility") if "style" in attrs else None
+    return parent if said in (None, "inherit", "unset", "revert") else said in ("hidden", "collapse")
 
 
 def _drawing(stack: list[Node]) -> bool:
@@ -102,7 +109,7 @@ def parse(source: str) -> Node:
         tag, attrs = m[2].lower(), m[3]
         if m[1]:
             if tag == "br" or tag == "p" and not any(x.tag == "p" for x in stack):
-                stack[-1].kids.append(Node(tag))
+                stack[-1].kids.append(Node(tag, blank=stack[-1].blank))
                 continue
             for i in range(len(stack) - 1, 0, -1):
                 if stack[i].tag == tag:
@@ -129,7 +136,7 @@ def parse(source: str) -> Node:
                     break
         closed = attrs.endswith("/") and (tag in ("svg", "math") or _drawing(stack))
         known = attributes(attrs)
-        node = Node(tag, known, _hides(tag, known) or tag in UNDRAWN and _drawing(stack))
+        node = Node(tag, known, _hides(tag, known) or tag in UNDRAWN and _drawing(stack), _blanks(known, stack[-1].blank))
         stack[-1].kids.append(node)
         if tag in VOID or closed:
             continue
@@ -207,7 +214,8 @@ def _cells(node: Node) -> tuple[list[list[Node]], list]:
     def visit(x: Node, row: list | None) -> None:
         for k in x.kids:
             if isinstance(k, str):
-                stray.append(k)
+                if not x.blank:
+                    stray.append(k)
             elif k.hidden or k.tag == "caption" and x is node:
                 continue
             elif k.tag == "tr":
@@ -228,7 +236,28 @@ def _cells(node: Node) -> tuple[list[list[Node]], list]:
     return rows, stray
 
 
+def _placed(found: list[list[Node]]) -> list[list[tuple[int, int, list[str]]]]:
+    """Each row's cells as (column, columns spanned, lines); places that a cell from above reaches down to are left free."""
+    taken: dict[int, int] = {}  # column -> rows below that it is still taken for
+    out = []
+    for r in found:
+        row, at, down = [], 0, {}
+        for c in r:
+            while taken.get(at, 0) > 0:
+                at += 1
+            wide, tall = min(999, max(1, c.number("colspan"))), min(65534, max(0, c.number("rowspan"))) or len(found)
+            row.append((at, wide, render(c).split("\n")))
+            for i in range(at, at + wide):
+                if tall > 1:
+                    down[i] = tall
+            at += wide
+        taken = {i: n - 1 for i, n in {**taken, **down}.items() if n > 1}
+        out.append(row)
+    return out
+
+
 def _table(node: Node, page: Page) -> None:
+    """Caption, what lies outside of cells, then the rows: columns aligned, a cell of several lines on as many lines."""
     for k in node.kids:
         if not isinstance(k, str) and k.tag == "caption" and not k.hidden:
             _walk(k, page)
@@ -236,24 +265,25 @@ def _table(node: Node, page: Page) -> None:
     found, stray = _cells(node)
     _walk(Node("div"), page, stray)  # what lies outside of cells is shown before the table
     page.flush()
-    rows = []
-    for r in found:
-        rows.append([(" ".join(render(c).split("\n")).strip(), min(999, max(0, c.number("colspan")))) for c in r])
-    rows = [r for r in rows if any(t for t, _ in r)]
-    wide: dict[int, int] = {}
+    rows = [r for r in _placed(found) if any(any(lines) for _, _, lines in r)]
+    room: dict[int, int] = {}
     for r in rows:
-        at = 0
-        for t, span in r:
-            if span == 1:
-                wide[at] = max(wide.get(at, 0), width(t))
-            at += max(1, span)
+        for at, wide, lines in r:
+            if wide == 1:
+                room[at] = max(room.get(at, 0), *map(width, lines))
+    left, total = {}, 0
+    for i in range(max((at + wide for r in rows for at, wide, _ in r), default=0)):
+        left[i] = total
+        total += room[i] + 2 if i in room else 0
     for r in rows:
-        out, at = [], 0
-        for t, span in r:
-            room = sum(wide.get(i, 0) for i in range(at, at + max(1, span))) + 2 * (max(1, span) - 1)
-            out.append(t + " " * max(0, room - width(t)))
-            at += max(1, span)
-        page.put("  ".join(out).rstrip())
+        for n in range(max(len(lines) for _, _, lines in r)):
+            out, used = "", 0
+            for at, _, lines in r:
+                if n < len(lines) and lines[n]:
+                    gap = max(left[at] - used, 2 if used else 0)
+                    out += " " * gap + lines[n]
+                    used += gap + width(lines[n])
+            page.put(out)
 
 
 def _walk(node: Node, page: Page, kids: list | None = None, pre: bool = False) -> None:
@@ -261,7 +291,7 @@ def _walk(node: Node, page: Page, kids: list | None = None, pre: bool = False) -
     shut = node.tag == "details" and "open" not in node.attrs
     for k in node.kids if kids is None else kids:
         if isinstance(k, str):
-            if shut:
+            if shut or node.blank:
                 continue
             if pre:
                 parts = html.unescape(k).split("\n")
