@@ -184,7 +184,7 @@ def vectors(spark, n=600):
 
 def test_exact_topk(spark):
     df, v = vectors(spark)
-    got = sorted(map(tuple, topk.exact_topk(df, F.col("vec_id") % 50 == 0, 10, query_block=5, shard=100).collect()))
+    got = sorted(map(tuple, topk.exact_topk(df, F.col("vec_id") % 50 == 0, 10, tile_bytes=1000).collect()))
     w, want = np.floor(v * 1024).astype(np.int64), []
     zero = np.zeros(16, np.int64)
     ids = [*range(len(v)), 9002]
