@@ -8,8 +8,9 @@ draws the coordinates of its splits itself.  Repetitions are added until a pair
 probability 1 - recall at most, were all its buckets split to the end.
 
 Copies (equal n-gram sets) are one node.  Buckets with the same members are settled once.  A large dense bucket is cut into
-blocks, and pairs of blocks are settled in tasks of bounded memory; such a task returns a count for each set and a
-forest of its links, never pairs.  A pair that meets in several buckets counts in the least of them.
+blocks of so many sets and so many bytes at most, and pairs of blocks are settled in tasks of bounded memory, a slice of
+either block at a time; such a task returns a count for each set and a forest of its links, never pairs.  A set is copied
+once for each block of its bucket.  A pair that meets in several buckets counts in the least of them.
 """
 
 from __future__ import annotations
@@ -27,7 +28,9 @@ from tempagg.runtime import materialize, ship
 
 WORD = re.compile(r"\w+")
 N, THRESHOLD, RECALL = 5, 0.8, 0.9995
-COORDINATES, SMALL, BRANCH, MAX_SPLITS, BLOCK = 64, 256, 3, 4, 1024
+COORDINATES, SMALL, BRANCH, MAX_SPLITS = 64, 256, 3, 4
+#: Sets and bytes of grams of a block at most, and sets of a slice that one product compares.
+BLOCK, BLOCK_BYTES, SLICE = 4096, 48 << 20, 512
 DENSE = 1 / BRANCH  # a split keeps about BRANCH * (mean similarity) of a bucket's pairs: from here on it saves nothing
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 
@@ -140,44 +143,64 @@ def similar(a: list[np.ndarray], b: list[np.ndarray], threshold: float) -> np.nd
     return x >= threshold * (sizes - x) - 1e-9
 
 
-def components(hit: np.ndarray, ids: np.ndarray) -> np.ndarray:
-    """Least id of each row's component in the symmetric relation ``hit``."""
-    low = ids.copy()
-    while True:
-        new = np.array([min(low[i], low[hit[i]].min(initial=low[i])) for i in range(len(ids))])
-        if (new == low).all():
-            return low
-        low = new
+class Forest:
+    """Least id of each node's component, links added a rectangle at a time."""
+
+    def __init__(self, n: int):
+        self.up = list(range(n))
+
+    def top(self, i: int) -> int:
+        up = self.up
+        while up[i] != i:
+            up[i] = up[up[i]]
+            i = up[i]
+        return i
+
+    def join(self, a: np.ndarray, b: np.ndarray, hit: np.ndarray) -> None:
+        """Nodes a[i] and b[j] are linked where hit[i, j]; nodes are in the order of their ids."""
+        for i in np.flatnonzero(hit.any(axis=1)):
+            x = self.top(int(a[i]))
+            for y in {self.top(j) for j in b[hit[i]].tolist()}:
+                if x != y:
+                    x, y = min(x, y), max(x, y)
+                    self.up[y] = x
 
 
-def _settle(threshold: float):
+def _settle(threshold: float, width: int = SLICE):
     def run(key, table):
         leaf, x, y = key[0].as_py(), key[1].as_py(), key[2].as_py()
         ids, first = np.unique(table.column("doc_id").to_numpy(), return_index=True)
         table = table.take(pa.array(first))
         block = table.column("block").to_numpy()
         sets = [np.frombuffer(s, np.uint64) for s in table.column("grams").to_pylist()]
-        leaves = table.column("leaves").to_pylist()
+        leaves = [[v for v in r if v < leaf] for r in table.column("leaves").to_pylist()]
         a, b = np.flatnonzero(block == x), np.flatnonzero(block == y)
-        out = ids[:0], ids[:0], ids[:0]
-        if len(a) and len(b):
-            hit = np.zeros((len(ids), len(ids)), bool)
-            got = similar([sets[i] for i in a], [sets[i] for i in b], threshold)
-            hit[np.ix_(a, b)] |= got
-            hit[np.ix_(b, a)] |= got.T
-            np.fill_diagonal(hit, False)
-            earlier = sorted({v for r in leaves for v in r if v < leaf})
-            fresh = hit
-            if earlier:
-                at = {v: i for i, v in enumerate(earlier)}
-                member = np.zeros((len(ids), len(earlier)), np.float32)
-                for i, r in enumerate(leaves):
-                    member[i, [at[v] for v in r if v < leaf]] = 1
-                fresh = hit & ~((member @ member.T) > 0)
-            some = np.flatnonzero(hit.any(axis=1))
-            low = components(hit[np.ix_(some, some)], ids[some])
-            out = ids[some], low, fresh[some].sum(axis=1)
-        return pa.table({"doc_id": pa.array(out[0], pa.int64()), "to": pa.array(out[1], pa.int64()), "links": pa.array(out[2], pa.int64())})
+        forest, links, linked = Forest(len(ids)), np.zeros(len(ids), np.int64), np.zeros(len(ids), bool)
+        for i in range(0, len(a), width):
+            for j in range(i if x == y else 0, len(b), width):
+                p, q = a[i : i + width], b[j : j + width]
+                hit = similar([sets[k] for k in p], [sets[k] for k in q], threshold)
+                if x == y and i == j:
+                    np.fill_diagonal(hit, False)
+                if not hit.any():
+                    continue
+                forest.join(p, q, hit)
+                linked[p] |= hit.any(axis=1)
+                linked[q] |= hit.any(axis=0)
+                earlier = sorted({v for k in p for v in leaves[k]} & {v for k in q for v in leaves[k]})
+                if earlier:  # a pair that shares an earlier bucket is counted there
+                    at = {v: n for n, v in enumerate(earlier)}
+                    mp, mq = np.zeros((len(p), len(earlier)), np.float32), np.zeros((len(q), len(earlier)), np.float32)
+                    for m, part in ((mp, p), (mq, q)):
+                        for n, k in enumerate(part):
+                            m[n, [at[v] for v in leaves[k] if v in at]] = 1
+                    hit = hit & ~((mp @ mq.T) > 0)
+                links[p] += hit.sum(axis=1)
+                if not (x == y and i == j):
+                    links[q] += hit.sum(axis=0)
+        some = np.flatnonzero(linked)
+        low = ids[[forest.top(int(k)) for k in some]] if len(some) else ids[:0]
+        return pa.table({"doc_id": pa.array(ids[some], pa.int64()), "to": pa.array(low, pa.int64()), "links": pa.array(links[some], pa.int64())})
 
     return run
 
@@ -263,7 +286,7 @@ def connected(edges: DataFrame) -> DataFrame:
         label = new.select("u", "c")
 
 
-def ngram_join(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, recall: float = RECALL, small: int = SMALL, block: int = BLOCK) -> DataFrame:
+def ngram_join(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, recall: float = RECALL, small: int = SMALL, block: int = BLOCK, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """doc_id, class_id, n_links, n_copies of every row: near-duplicate classes of whole texts.
 
     Two documents are linked if the Jaccard similarity of their sets of word n-grams is at least ``threshold``, judged
@@ -276,13 +299,15 @@ def ngram_join(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, recall
     ship(docs.sparkSession)
     docs = docs.select("doc_id", "text").where("doc_id is not null")
     sketch = materialize(docs.mapInArrow(_sketches(n), "doc_id long, key binary, n int, sig array<int>"), "sketches")
-    reps = sketch.where("key is not null").groupBy("key").agg(F.min(F.struct("doc_id", "sig")).alias("r"), F.countDistinct("doc_id").alias("n_copies"))
-    reps = materialize(reps.select("key", "r.doc_id", "r.sig", "n_copies"), "sets")
+    reps = sketch.where("key is not null").groupBy("key").agg(F.min(F.struct("doc_id", "sig", "n")).alias("r"), F.countDistinct("doc_id").alias("n_copies"))
+    reps = materialize(reps.select("key", "r.doc_id", "r.sig", "r.n", "n_copies"), "sets")
     member = leaves(reps.select("doc_id", "sig"), threshold, recall, small)
     print_ = member.groupBy("leaf").agg(F.count("*").alias("m"), F.bit_xor(F.xxhash64("doc_id")).alias("p"), F.bit_xor(F.xxhash64(F.lit(1), "doc_id")).alias("q"))
     once = print_.groupBy("m", "p", "q").agg(F.min("leaf").alias("leaf")).select("leaf", "m")
     member = materialize(member.join(once.hint("merge"), "leaf"), "members")
-    blocks = F.ceil(F.col("m") / block).cast("int")
+    heavy = member.join(reps.select("doc_id", "n").hint("merge"), "doc_id").groupBy("leaf").agg(F.sum(F.col("n").cast("long") * 8).alias("bytes")).where(F.col("bytes") > block_bytes)
+    member = member.join(heavy, "leaf", "left")
+    blocks = F.greatest(F.ceil(F.col("m") / block), F.ceil(F.coalesce("bytes", F.lit(0)) / block_bytes)).cast("int")
     sizes = member.select("leaf", "doc_id", blocks.alias("nb"))
     lists = member.groupBy("doc_id").agg(F.sort_array(F.collect_set("leaf")).alias("leaves"))
     grams = docs.join(lists.hint("merge"), "doc_id").mapInArrow(_sets(n), "doc_id long, leaves array<long>, grams binary")
