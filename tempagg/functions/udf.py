@@ -5,7 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.functions import AnalyzeArgument, AnalyzeResult, OrderingColumn, udtf
+from pyspark.sql.functions import AnalyzeArgument, AnalyzeResult, udtf
 from pyspark.sql.types import LongType, StructType
 
 from tempagg.functions.model import INF
@@ -38,34 +38,38 @@ def midrange():
 
 @udtf
 class TemporalCount:
-    """temporal_count(TABLE(r)): counts over constant intervals of a partition ordered by start, as a stream."""
+    """temporal_count(TABLE(r) PARTITION BY g ORDER BY s, e): counts over constant intervals, as a stream of ordered rows.
+
+    Columns besides s and e are taken for those of the partition and go along.  Memory holds the rows that are open at once.
+    """
 
     @staticmethod
     def analyze(rows: AnalyzeArgument) -> AnalyzeResult:
         assert rows.isTable
-        schema = StructType().add("iv_start", LongType()).add("iv_end", LongType()).add("cnt", LongType())
-        return AnalyzeResult(schema=schema, withSinglePartition=True, orderBy=[OrderingColumn("s"), OrderingColumn("e")])
+        schema = StructType([f for f in rows.dataType.fields if f.name not in ("s", "e")])
+        return AnalyzeResult(schema=schema.add("iv_start", LongType()).add("iv_end", LongType()).add("cnt", LongType()))
 
     def __init__(self):
         import heapq
 
         self.heap, self.push, self.pop = [], heapq.heappush, heapq.heappop
-        self.at, self.n = 0, 0
+        self.at, self.n, self.key = 0, 0, ()
 
     def _until(self, t):
         while self.heap and self.heap[0] < t:
             e = self.heap[0]
             if e + 1 > self.at:
-                yield self.at, e, self.n
+                yield *self.key, self.at, e, self.n
                 self.at = e + 1
             self.pop(self.heap)
             self.n -= 1
 
     def eval(self, row):
         s, e = row["s"], row["e"]
+        self.key = tuple(v for c, v in row.asDict().items() if c not in ("s", "e"))
         yield from self._until(s)
         if s > self.at:
-            yield self.at, s - 1, self.n
+            yield *self.key, self.at, s - 1, self.n
             self.at = s
         self.n += 1
         if e < INF:
@@ -73,7 +77,7 @@ class TemporalCount:
 
     def terminate(self):
         yield from self._until(INF)
-        yield self.at, INF, self.n
+        yield *self.key, self.at, INF, self.n
 
 
 @udtf(returnType="level int, block long")

@@ -1,13 +1,13 @@
-"""Interval kernels that run inside one shard or split: bucket list, aggregation tree, k-ordered tree.
+"""Faithful kernels: bucket list, aggregation tree, k-ordered tree, a row and a node at a time.
 
 They take rows (start, end, state…) and give constant intervals in time order.  They count what the reference measures:
-nodes allocated and held at once, nodes visited, intervals retired early.  States are tuples of counters, merged
+nodes allocated and held at once, nodes visited, intervals retired early and how many rows late.  Shards and splits run the
+array forms in :mod:`tempagg.kernels.arrays`.  States are tuples of counters, merged
 componentwise: "+" adds, "<" and ">" keep the least and the greatest, "|" joins bits.
 """
 
 from __future__ import annotations
 
-from bisect import bisect_left
 from collections import deque
 from dataclasses import dataclass
 
@@ -39,7 +39,9 @@ class Counters:
     peak: int = 0
     visits: int = 0
     retired: int = 0
-    latency: int = 0
+    latency: int = 0  # most rows between the arrival of an interval's cuts and its being given out
+    waited: int = 0  # the same, summed over retired intervals
+    depth: int = 0  # greatest number of nodes on a way down
 
     def grow(self, n: int) -> None:
         self.allocated += n
@@ -52,35 +54,38 @@ class OrderViolation(ValueError):
 
 
 class BucketList:
-    """One element per constant interval, in order; each row is held against every element."""
+    """One element per constant interval, in order; each row is held against every element, one by one."""
 
     def __init__(self, ops: str = "+", lo: int = 0, hi: int = INF):
         self.merge, self.hi, self.n = merger(ops), hi, Counters()
-        self.starts, self.states = [lo], [zero(ops)]
+        self.starts, self.ends, self.states = [lo], [hi], [zero(ops)]
         self.n.grow(1)
 
-    def _cut(self, t: int) -> int:
-        i = bisect_left(self.starts, t)
-        if i == len(self.starts) or self.starts[i] != t:
-            self.starts.insert(i, t)
-            self.states.insert(i, self.states[i - 1])
-            self.n.grow(1)
-        return i
+    def _split(self, i: int, t: int) -> None:
+        """Cut element i so that its second part starts at t."""
+        self.starts.insert(i + 1, t)
+        self.ends.insert(i, t - 1)
+        self.states.insert(i, self.states[i])
+        self.n.grow(1)
 
     def add(self, s: int, e: int, state: tuple) -> None:
         self.n.rows += 1
-        self.n.visits += len(self.starts)  # the scan along the list
-        i = self._cut(s)
-        j = self._cut(e + 1) if e < self.hi else len(self.starts)
-        for x in range(i, j):
-            self.states[x] = self.merge(self.states[x], state)
-
-    def cut(self, t: int) -> None:
-        self._cut(t)
+        met = []
+        for i, (a, b) in enumerate(zip(self.starts, self.ends)):
+            if a <= e and b >= s:
+                met.append(i)
+        self.n.visits += len(self.starts)
+        first, last = met[0], met[-1]
+        if self.ends[last] > e:
+            self._split(last, e + 1)
+        if self.starts[first] < s:
+            self._split(first, s)
+            first, last = first + 1, last + 1
+        for i in range(first, last + 1):
+            self.states[i] = self.merge(self.states[i], state)
 
     def rows(self):
-        ends = [x - 1 for x in self.starts[1:]] + [self.hi]
-        yield from zip(self.starts, ends, self.states)
+        yield from zip(self.starts, self.ends, self.states)
 
 
 class Tree:
@@ -97,6 +102,7 @@ class Tree:
         self.left: list[int] = []
         self.right: list[int] = []
         self.state: list[tuple] = []
+        self.born: list[int] = []  # rows seen when the node came to be
         self.free: list[int] = []
         self.root = self._node(self.none if start is None else start)
 
@@ -104,20 +110,22 @@ class Tree:
         self.n.grow(1)
         if self.free:
             i = self.free.pop()
-            self.at[i], self.left[i], self.right[i], self.state[i] = -1, -1, -1, state
+            self.at[i], self.left[i], self.right[i], self.state[i], self.born[i] = -1, -1, -1, state, self.n.rows
             return i
-        for a, x in ((self.at, -1), (self.left, -1), (self.right, -1), (self.state, state)):
+        for a, x in ((self.at, -1), (self.left, -1), (self.right, -1), (self.state, state), (self.born, self.n.rows)):
             a.append(x)
         return len(self.at) - 1
 
     def cut(self, t: int) -> None:
         """Make t the start of a constant interval."""
-        i, lo = self.root, self.lo
+        i, lo, down = self.root, self.lo, 0
         while True:
             self.n.visits += 1
+            down += 1
             if t == lo:
                 return
             if self.at[i] < 0:
+                self.n.depth = max(self.n.depth, down)
                 self.left[i], self.right[i], self.at[i] = self._node(self.none), self._node(self.none), t
                 return
             if t >= self.at[i]:
@@ -149,6 +157,8 @@ class Tree:
             i, a, b, up = todo.pop()
             state = self.merge(up, self.state[i])
             if self.at[i] < 0:
+                if free:
+                    self._retire(i)
                 yield a, b, state
             else:
                 todo.append((self.right[i], self.at[i], b, state))
@@ -191,6 +201,13 @@ class KTree(Tree):
             self.high = max(self.high, old) if self.tight else old
             yield from self.collect(self.high)
 
+    def _retire(self, leaf: int) -> None:
+        """An interval is given out: count it, and the rows since the last of its cuts arrived."""
+        self.n.retired += 1
+        late = self.n.rows - self.born[leaf]
+        self.n.waited += late
+        self.n.latency = max(self.n.latency, late)
+
     def collect(self, before: int):
         """Give out every interval that ends before an instant."""
         if before < self.edge:
@@ -199,9 +216,7 @@ class KTree(Tree):
             i = self.root
             m = self.at[i]
             if m <= before:  # the whole left half goes, the right half is the new root
-                for row in self._walk(self.left[i], self.lo, m - 1, self.state[i], free=True):
-                    self.n.retired += 1
-                    yield row
+                yield from self._walk(self.left[i], self.lo, m - 1, self.state[i], free=True)
                 self.root = self.right[i]
                 self.state[self.root] = self.merge(self.state[i], self.state[self.root])
                 self.free.append(i)
@@ -217,7 +232,7 @@ class KTree(Tree):
             if m > before:
                 self.edge = m
                 return
-            self.n.retired += 1
+            self._retire(leaf)
             yield self.lo, m - 1, self.merge(above, self.state[leaf])
             keep = self.right[up]
             self.state[keep] = self.merge(self.state[up], self.state[keep])

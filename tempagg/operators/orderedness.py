@@ -9,11 +9,17 @@ from pyspark.sql import functions as F
 
 from tempagg.functions.model import INF, IntervalRelation
 from tempagg.plans.prefix import cut_points, shard_of
+from tempagg.runtime import materialize_with
 
 
-def dense_rank_of(df: DataFrame, order: list[str], name: str, shards: int = 16) -> DataFrame:
+def dense_rank_of(df: DataFrame, order: list[str], name: str, shards: int | None = None) -> DataFrame:
     """Positions 0, 1, … in the given order, in two levels: within shards of the first key, and over their sizes."""
-    keyed = df.withColumn("_sh", shard_of(F.col(order[0]), cut_points(df, order[0], shards)))
+    shares = [i / 256 for i in range(1, 256)]
+    df, seen = materialize_with(df, "ranked", marks=F.percentile_approx(order[0], shares, 20_000))
+    n = shards or max(df.sparkSession.sparkContext.defaultParallelism, -(-seen["rows"] // 1_000_000))
+    marks = seen["marks"] or []
+    cuts = sorted({int(marks[i * len(marks) // n]) for i in range(1, min(n, 256))}) if marks and n <= 256 else cut_points(df, order[0], n)
+    keyed = df.withColumn("_sh", shard_of(F.col(order[0]), cuts))
     inside = F.row_number().over(Window.partitionBy("_sh").orderBy(*order)) - 1
     sizes = keyed.groupBy("_sh").agg(F.count("*").alias("_n"))
     base = sizes.select(F.col("_sh").alias("_b"), F.coalesce(F.sum("_n").over(Window.orderBy("_sh").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_base"))
@@ -40,10 +46,12 @@ def k_orderedness(rel: IntervalRelation) -> DataFrame:
     return displacement(rel).agg(F.coalesce(F.max("disp"), F.lit(0)).alias("k"))
 
 
-def percentage_of(hist: DataFrame, k: int | None = None) -> DataFrame:
-    """k-ordered-percentage of a histogram (disp, n): the share of the greatest possible total displacement."""
+def percentage_of(hist: DataFrame, k: int | None = None, by: tuple[str, ...] = ()) -> DataFrame:
+    """by…, k, percentage of a histogram (by…, disp, n): the share of the greatest possible total displacement."""
     kk = F.lit(k).cast("long") if k is not None else F.max("disp")
-    return hist.agg(kk.alias("k"), F.sum("n").alias("rows"), F.sum(F.col("disp") * F.col("n")).alias("t")).select(F.coalesce("k", F.lit(0)).alias("k"), F.when((F.col("k") > 0) & (F.col("rows") > 0), F.col("t") / (F.col("k") * F.col("rows"))).otherwise(0.0).alias("percentage"))
+    sums = [kk.alias("k"), F.sum("n").alias("rows"), F.sum(F.col("disp") * F.col("n")).alias("t")]
+    got = hist.groupBy(*by).agg(*sums) if by else hist.agg(*sums)
+    return got.select(*by, F.coalesce("k", F.lit(0)).alias("k"), F.when((F.col("k") > 0) & (F.col("rows") > 0), F.col("t") / (F.col("k") * F.col("rows"))).otherwise(0.0).alias("percentage"))
 
 
 def k_ordered_percentage(rel: IntervalRelation, k: int | None = None) -> DataFrame:

@@ -5,10 +5,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tempagg.functions.aggregates import AggSpec, lifted, needed
+from tempagg.functions.aggregates import AggSpec, lifted, merged, needed
 from tempagg.functions.model import INF, IntervalRelation
+from tempagg.plans import planner
 from tempagg.plans import strategies as st
 from tempagg.plans.prefix import with_ends
+from tempagg.runtime import materialize
 
 STRATEGIES = ("auto", "sweep", "cover", "two_scan", "two_scan_nlj", "list", "list_sql", "tree", "tree_random", "tree_balanced", "ktree", "sort_ktree")
 
@@ -46,6 +48,10 @@ def temporal_aggregate(
     k: int = 1,
     gc: str = "paper",
     seed: int = 0,
+    hints: planner.OrderHints | None = None,
+    max_nodes: int | None = None,
+    on_violation: str = "raise",
+    dead_letters: list | None = None,
 ) -> DataFrame:
     """by…, iv_start, iv_end and one column per aggregate, over constant intervals that tile the time-line.
 
@@ -53,15 +59,23 @@ def temporal_aggregate(
     ``empty="drop"`` leaves out intervals that no row covers.  ``window`` restricts the time-line; rows outside are not read
     past the filter.  ``group_boundaries="global"`` cuts every group at the boundaries of all.  A row with a null value
     still cuts; rows that fail ``where`` do not.
+
+    ``strategy="auto"`` asks the planner, with ``hints`` on order and memory.  ``shards``: shards of the time-line; by default as
+    many as the rows ask for.  ``max_nodes``: the memory of the tree methods, as nodes of a shard's tree.  ``k``, ``on_violation``:
+    of the k-ordered tree, which raises where the input proves less ordered, or by "repair" counts such rows all the same, or
+    by "replan" turns to a method that needs no order, or by "dead_letter" leaves them out and appends a frame of them to
+    ``dead_letters``.
     """
     by = list(rel.by if by is None else by)
     states = needed(aggs)
     lo, hi = window or (0, INF)
-    rows = rel.rows(by, where, window, extra=(rel.seq,) if rel.seq else ())
-    extra = [rel.seq] if rel.seq and rel.seq not in by else []
-    cx = st.Context(rows.select(*by, "s", "e", *lifted(states), *extra), states, by, lo, hi, shards)
+    more = tuple(dict.fromkeys(c for a in aggs for c in a.columns if c not in (*by, "s", "e", "v")))
+    seq = (rel.seq,) if rel.seq and rel.seq not in by and strategy in ("auto", "ktree") else ()
+    rows = rel.rows(by, where, window, extra=tuple(dict.fromkeys((*seq, *more))))
+    cx = st.Context(rows.select(*by, "s", "e", *lifted(states), *seq), states, by, lo, hi, shards, max_nodes)
     if strategy == "auto":
-        strategy = "sweep" if cx.invertible else "cover"
+        chosen = planner.plan(cx, aggs, hints or planner.OrderHints())
+        strategy, k = chosen.strategy, chosen.k
     if group_boundaries == "global" and by:
         out = st.two_scan(cx, intervals=st.global_intervals(cx))
     elif strategy == "sweep":
@@ -71,15 +85,27 @@ def temporal_aggregate(
     elif strategy in ("two_scan", "two_scan_nlj"):
         out = st.two_scan(cx, "nlj" if strategy.endswith("nlj") else "cell")
     elif strategy == "list":
+        cx.rows = cx.base  # the fewer distinct intervals, the fewer rows go through the list
         out = st.by_split(cx, "list")
     elif strategy == "list_sql":
         out = st.list_fold(cx)
     elif strategy in ("tree", "tree_random", "tree_balanced"):
-        out = st.by_shard(cx, "tree", "page_random" if strategy == "tree_random" else "arrival", seed, strategy == "tree_balanced")
+        out = st.by_shard(cx, {"tree": "arrival", "tree_random": "page_random", "tree_balanced": "balanced"}[strategy], seed)
     elif strategy == "ktree":
-        if rel.seq:  # arrival order within range-partitioned splits
-            cx.rows = cx.rows.repartitionByRange(cx.shards, rel.seq).sortWithinPartitions(rel.seq)
-        out = st.by_split(cx, "ktree", k, gc == "tight")
+        if seq:  # arrival order within range-partitioned splits; without ``seq`` a split's rows count as they lie
+            kept = materialize(cx.rows, "arrivals")
+            n = cx.wanted_shards(kept.count())
+            cx.rows = kept.repartitionByRange(n, *seq).sortWithinPartitions(*seq)
+        try:
+            out = st.by_split(cx, "ktree", k, gc == "tight", "raise" if on_violation == "replan" else on_violation)
+            if on_violation == "replan":
+                out = materialize(out, "ktree")
+        except Exception as e:
+            if on_violation != "replan" or "OrderViolation" not in str(e):
+                raise
+            out = st.sweep(cx) if cx.invertible else st.cover(cx)
+        if dead_letters is not None and cx.late is not None:
+            dead_letters.append(cx.late.select(*by, "s", "e", *states))
     elif strategy == "sort_ktree":
         out = st.sorted_ktree(cx, k, gc == "tight")
     else:
@@ -131,19 +157,49 @@ def distinct_count(rel: IntervalRelation, value: str, name: str, by: list[str] |
     return temporal_aggregate(joined, [AggSpec(name, "count")], by, **options)
 
 
-def span_aggregate(rel: IntervalRelation, aggs: list[AggSpec], bucket, last: int, by: list[str] | None = None) -> DataFrame:
+def span_aggregate(rel: IntervalRelation, aggs: list[AggSpec], bucket, by: list[str] | None = None, first_of=None, weight: str = "overlap") -> DataFrame:
     """by…, span and aggregates over the rows that overlap each span.
 
-    ``bucket``: instant -> span number, not decreasing; ``last``: the greatest span number.  Every span from the first row's
-    to the last's is given once per group that has a row in it.
+    ``bucket``: instant -> span number, not decreasing.  Open rows reach to the span of the last finite boundary of the
+    relation, so every span that some row starts or ends in has all its rows.  ``weight="duration"``: ``avg`` weighs each row by the
+    instants it shares with the span and ``sum`` adds value times instants; it needs ``first_of``: span number -> first instant.
     """
     by = list(rel.by if by is None else by)
     states = needed(aggs)
-    rows = rel.rows(by)
-    # A row counts once in each span that it touches; equal (first, last) spans are combined before they are spread out.
-    ends = rows.select(*by, F.least(bucket(F.col("s")), F.lit(last)).cast("int").alias("a"), F.when(F.col("e") >= INF, last).otherwise(F.least(bucket(F.when(F.col("e") < INF, F.col("e"))), F.lit(last))).cast("int").alias("b"), *lifted(states))
-    from tempagg.functions.aggregates import merged
-
-    few = ends.groupBy(*by, "a", "b").agg(*merged(states))
-    wide = few.select(*by, F.explode(F.sequence("a", "b")).alias("span"), *states).groupBy(*by, "span").agg(*merged(states))
-    return wide.select(*by, "span", *[a.finish().alias(a.name) for a in aggs])
+    rows = materialize(rel.rows(by).groupBy(*by, "s", "e").agg(*merged_lifts(states)), "spans")
+    end = rows.agg(F.max(F.greatest(F.col("s"), F.when(F.col("e") < INF, F.col("e")).otherwise(F.col("s"))))).first()[0]
+    reach = F.least(F.col("e"), F.lit(end if end is not None else 0).cast("long"))
+    # A row counts once in each span that it touches.  Equal (first, last) spans are combined before they are spread out.
+    ends = rows.withColumns({"e": reach, "a": bucket(F.col("s")).cast("long"), "b": bucket(reach).cast("long")})
+    if weight == "overlap":
+        few = ends.groupBy(*by, "a", "b").agg(*merged(states))
+        wide = few.select(*by, F.explode(F.sequence("a", "b")).alias("span"), *states).groupBy(*by, "span").agg(*merged(states))
+        return wide.select(*by, "span", *[a.finish().alias(a.name) for a in aggs])
+    if first_of is None or not {a.kind for a in aggs} <= {"sum", "avg", "count"}:
+        raise ValueError("weights by duration need first_of, and go with sum, avg and count")
+    wide = ends.select(*by, "s", "e", F.explode(F.sequence("a", "b")).alias("span"), *states)
+    shared = (F.least(F.col("e"), first_of(F.col("span") + 1) - 1) - F.greatest(F.col("s"), first_of(F.col("span"))) + 1).cast("decimal(19,0)")
+    held = [F.sum(F.col(s).cast("decimal(19,0)") * (F.lit(1) if s == "c" else shared)).alias(s) for s in states]
+    out = wide.groupBy(*by, "span").agg(*held)
+    done = {"count": lambda: F.col("c").cast("long"), "sum": lambda: F.when(F.col("n") > 0, F.col("sm")).cast("decimal(38,0)"), "avg": lambda: F.when(F.col("n") > 0, F.col("sm").cast("double") / F.col("n").cast("double"))}
+    return out.select(*by, "span", *[done[a.kind]().alias(a.name) for a in aggs])
+
+
+def merged_lifts(states: list[str]) -> list[Column]:
+    """States lifted from the value ``v`` and merged within a group at once."""
+    from tempagg.functions.aggregates import STATES
+
+    return [STATES[s].merge(STATES[s].lift(F.col("v"))).alias(s) for s in states]
+
+
+def plane_aggregate(rel: IntervalRelation, low: str, high: str, step: int, aggs: list[AggSpec], by: list[str] | None = None, **options) -> DataFrame:
+    """by…, cell, iv_start, iv_end, aggregates: a second dimension in cells of ``step``, each with its own time-line.
+
+    A row counts in every cell that its interval [low, high] of the second dimension touches; nulls count in none.
+    """
+    from dataclasses import replace
+
+    by = list(rel.by if by is None else by)
+    cell = lambda c: F.floor(F.col(c) / F.lit(step)).cast("long")
+    wide = rel.df.where(F.col(low) <= F.col(high)).withColumn("cell", F.explode(F.sequence(cell(low), cell(high))))
+    return temporal_aggregate(replace(rel, df=wide), aggs, [*by, "cell"], **options)

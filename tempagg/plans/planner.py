@@ -4,10 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import functions as F
-
-from tempagg.functions.aggregates import AggSpec
-from tempagg.functions.model import INF, IntervalRelation
+from tempagg.functions.aggregates import STATES, AggSpec, needed
+from tempagg.functions.model import IntervalRelation
 
 FEW_INTERVALS = 1000
 COVER_LEVELS = 48
@@ -15,16 +13,20 @@ COVER_LEVELS = 48
 
 @dataclass(frozen=True)
 class OrderHints:
-    """What the table's owner declares about arrival."""
+    """What the table's owner declares about arrival and memory."""
 
     sorted: bool = False
     k: int | None = None
     retroactive_bound: int | None = None
     streaming: bool = False
+    memory_cheap: bool = True
+    faithful: bool = False
 
 
 @dataclass(frozen=True)
 class Stats:
+    """Of a relation: distinct intervals, about its boundaries, its ends, and how many rows are open or long-lived."""
+
     rows: int
     boundaries: int
     first: int
@@ -38,37 +40,54 @@ class Plan:
     strategy: str
     shards: int
     reason: str
+    k: int = 1
 
     def explain(self) -> str:
         return f"{self.strategy} over {self.shards} shards: {self.reason}"
 
 
-def collect_stats(rel: IntervalRelation) -> Stats:
-    """One pass; boundaries by a sketch."""
-    r = rel.rows()
-    span = F.max(F.when(F.col("e") < INF, F.col("e")).otherwise(F.col("s"))) - F.min("s") + 1
-    x = r.agg(F.count("*").alias("n"), F.approx_count_distinct("s").alias("a"), F.approx_count_distinct("e").alias("b"), F.min("s").alias("lo"), F.max(F.when(F.col("e") < INF, F.col("e")).otherwise(F.col("s"))).alias("hi"), F.avg((F.col("e") == INF).cast("int")).alias("o"), span.alias("span")).first()
-    if not x.n:
+def stats_of(facts: dict) -> Stats:
+    """From what was observed while a relation's rows were written."""
+    n = facts["rows"]
+    if not n:
         return Stats(0, 0, 0, 0, 0.0, 0.0)
-    share = r.agg(F.avg(((F.col("e") < INF) & (F.col("e") - F.col("s") + 1 >= 0.2 * x.span)).cast("int")).alias("p")).first().p
-    return Stats(x.n, x.a + x.b, x.lo, x.hi, x.o, share)
+    sizes = facts["sizes"] or []
+    span = facts["last"] - facts["first"]
+    long = sum(x >= 0.2 * span for x in sizes) / len(sizes) if sizes else 0.0
+    return Stats(n, facts["starts"] + facts["ends"], facts["first"], facts["last"], facts["open"] / n, long * (1 - facts["open"] / n))
+
+
+def collect_stats(rel: IntervalRelation) -> Stats:
+    """One pass, which writes the relation's distinct intervals; boundaries by a sketch."""
+    from tempagg.plans.strategies import Context
 
+    return stats_of(Context(rel.rows().selectExpr("s", "e", "1L AS c"), ["c"], []).facts)
 
-def choose_strategy(stats: Stats, aggs: list[AggSpec], hints: OrderHints = OrderHints(), shards: int = 8, memory_cheap: bool = True, faithful: bool = False) -> Plan:
-    """A plan and why.  ``faithful``: choose among the reference's own methods only."""
-    shards = max(1, min(shards, stats.rows // 1000 + 1))
+
+def plan(cx, aggs: list[AggSpec], hints: OrderHints) -> Plan:
+    """For rows on their way into a method.  The statistics come with writing them; where none are needed, none are taken."""
+    if not hints.faithful and cx.invertible:
+        return choose_strategy(Stats(0, 0, 0, 0, 0.0, 0.0), aggs, hints)
+    return choose_strategy(stats_of(cx.facts), aggs, hints, len(cx.cuts) + 1)
+
+
+def choose_strategy(stats: Stats, aggs: list[AggSpec], hints: OrderHints = OrderHints(), shards: int = 8) -> Plan:
+    """A plan and why.  ``hints.faithful``: choose among the reference's own methods only."""
+    faithful = hints.faithful
     if not faithful and all(a.invertible for a in aggs):
         return Plan("sweep", shards, "all states can be taken away again: changes combine per boundary before the shuffle")
+    if any(STATES[s].op is None for s in needed(aggs)):
+        return Plan("cover", shards, "states that only the engine's own functions merge")
     if stats.boundaries <= FEW_INTERVALS and stats.rows <= 100 * FEW_INTERVALS:
         return Plan("list", shards, "very few constant intervals: the list is short")
+    if hints.k is not None and 2 * hints.k + 1 <= stats.rows // 100:
+        return Plan("ktree", shards, f"{hints.k}-ordered input: the look-back is short beside the relation", hints.k)
     if hints.streaming or hints.retroactive_bound is not None:
-        return Plan("ktree", shards, "bounded delay: the k-ordered tree needs no sort")
+        return Plan("sort_ktree", shards, "bounded delay: a stream needs no sort (streaming.instants); rows at rest are sorted, k = 1")
     if hints.sorted:
         return Plan("sort_ktree", shards, "sorted input: k = 1 keeps the tree small")
-    if hints.k is not None and 2 * hints.k + 1 <= stats.rows // 100:
-        return Plan("ktree", shards, f"{hints.k}-ordered input: the look-back is short beside the relation")
     if not faithful and max(1, stats.last - stats.first).bit_length() <= COVER_LEVELS:
         return Plan("cover", shards, "mergeable states over a time-line of few levels: no Python, balanced by construction")
-    if memory_cheap:
+    if hints.memory_cheap:
         return Plan("tree", shards, "unsorted input and memory to spare")
     return Plan("sort_ktree", shards, "unsorted input and little memory: sort, then k = 1")

@@ -5,18 +5,27 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+INF = 9223372036854775807
+#: Cuts up to which a shard is found by nested comparisons, inside generated code; beyond, by binary search in an array.
+NESTED = 63
+
 
 def cut_points(df: DataFrame, t: str, shards: int) -> list[int]:
     """At most ``shards - 1`` instants that cut the values of ``t`` into even shares (an approximate quantile sketch)."""
     if shards < 2:
         return []
     share = [i / shards for i in range(1, shards)]
-    got = df.agg(F.percentile_approx(t, [*share], 10_000).alias("q")).first().q or []
+    got = df.agg(F.percentile_approx(t, [*share], max(10_000, 20 * shards)).alias("q")).first().q or []
     return sorted({int(x) for x in got if x > 0})
 
 
+def literal_array(xs: list[int]) -> Column:
+    """An array of constants, one literal in the plan however long."""
+    return F.split(F.lit(",".join(map(str, xs))), ",").cast("array<bigint>")
+
+
 def shard_of(t: Column, cuts: list[int]) -> Column:
-    """Shard number of an instant: how many cuts do not exceed it; a balanced tree of comparisons."""
+    """Shard number of an instant: how many cuts do not exceed it."""
 
     def tree(lo: int, hi: int) -> Column:
         if lo == hi:
@@ -24,7 +33,20 @@ def shard_of(t: Column, cuts: list[int]) -> Column:
         mid = (lo + hi) // 2
         return F.when(t < F.lit(cuts[mid]).cast("long"), tree(lo, mid)).otherwise(tree(mid + 1, hi))
 
-    return tree(0, len(cuts)).cast("int")
+    if len(cuts) <= NESTED:
+        return tree(0, len(cuts)).cast("int")
+    size = 1 << len(cuts).bit_length()
+    table = literal_array([*cuts, *[INF] * (size - len(cuts))])
+    steps = F.array(*[F.lit(size >> i) for i in range(1, size.bit_length())])
+    return F.aggregate(steps, F.lit(0), lambda at, step: at + F.when(F.get(table, at + step - 1) <= t, step).otherwise(0)).cast("int")
+
+
+def _same(by: list[str], shard: str | None = None) -> Column:
+    """Equality with the columns of the same names and a leading underscore, null-safe for groups."""
+    out = F.col(shard) == F.col("_shard") if shard else F.lit(True)
+    for c in by:
+        out = out & F.col(c).eqNullSafe(F.col(f"_{c}"))
+    return out
 
 
 def with_ends(df: DataFrame, by: list[str], horizon: int, start: str = "iv_start", end: str = "iv_end", shard: str = "shard") -> DataFrame:
@@ -33,10 +55,7 @@ def with_ends(df: DataFrame, by: list[str], horizon: int, start: str = "iv_start
     firsts = df.groupBy(*by, shard).agg(F.min(start).alias("_first"))
     over = Window.partitionBy(*by).orderBy(shard) if by else Window.orderBy(shard)
     after = firsts.select(*[F.col(c).alias(f"_{c}") for c in by], F.col(shard).alias("_shard"), F.lead("_first").over(over).alias("_next"))
-    same = F.col(shard) == F.col("_shard")
-    for c in by:
-        same = same & F.col(c).eqNullSafe(F.col(f"_{c}"))
-    out = df.withColumn("_lead", F.lead(start).over(w)).join(after, same)
+    out = df.withColumn("_lead", F.lead(start).over(w)).join(after, _same(by, shard))
     return out.withColumn(end, F.coalesce(F.col("_lead") - 1, F.col("_next") - 1, F.lit(horizon))).drop("_lead", "_next", "_shard", *[f"_{c}" for c in by])
 
 
@@ -51,9 +70,6 @@ def fold(df: DataFrame, by: list[str], t: str, sums: list[str], horizon: int, sh
     over = Window.partitionBy(*by).orderBy(shard) if by else Window.orderBy(shard)
     before = over.rowsBetween(Window.unboundedPreceding, -1)
     base = summary.select(*[F.col(c).alias(f"_{c}") for c in by], F.col(shard).alias("_shard"), F.lead("_first").over(over).alias("_next"), *[F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"_b{c}") for c in sums])
-    same = F.col(shard) == F.col("_shard")
-    for c in by:
-        same = same & F.col(c).eqNullSafe(F.col(f"_{c}"))
     inside = w.rowsBetween(Window.unboundedPreceding, 0)
-    out = df.withColumns({"_lead": F.lead(t).over(w), **{f"_s{c}": F.sum(c).over(inside) for c in sums}}).join(base, same)
+    out = df.withColumns({"_lead": F.lead(t).over(w), **{f"_s{c}": F.sum(c).over(inside) for c in sums}}).join(base, _same(by, shard))
     return out.select(*by, F.col(t).alias("iv_start"), F.coalesce(F.col("_lead") - 1, F.col("_next") - 1, F.lit(horizon)).alias("iv_end"), *[(F.col(f"_s{c}") + F.col(f"_b{c}")).cast(df.schema[c].dataType).alias(c) for c in sums], shard)

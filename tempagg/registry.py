@@ -7,17 +7,18 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tempagg.functions.aggregates import AggSpec
+from tempagg.functions.aggregates import AggSpec, define_aggregate, ordered_by
 from tempagg.functions.model import INF, IntervalRelation, day_instant, micro_instant, tick_instant
 from tempagg.operators import costs, joins, orderedness, temporal
 from tempagg.plans import planner
+from tempagg.plans import strategies as st
 from tempagg.sources.relations import SOURCES, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 _Q: dict[str, Query] = {}
 _SQL: dict[str, str] = {}
 
-SQL_AGG = {"count": "CAST(count(r.s) AS BIGINT)", "count_value": "CAST(count(r.v) AS BIGINT)", "sum": "CAST(sum(r.v) AS BIGINT)", "avg": "CAST(sum(r.v) AS DOUBLE) / nullif(count(r.v), 0)", "min": "CAST(min(r.v) AS BIGINT)", "max": "CAST(max(r.v) AS BIGINT)", "bit_or": "bit_or(r.v)", "var_pop": "var_pop(r.v)"}
+SQL_AGG = {"count": "CAST(count(r.s) AS BIGINT)", "count_value": "CAST(count(r.v) AS BIGINT)", "sum": "CAST(sum(r.v) AS BIGINT)", "avg": "CAST(sum(r.v) AS DOUBLE) / nullif(count(r.v), 0)", "min": "CAST(min(r.v) AS BIGINT)", "max": "CAST(max(r.v) AS BIGINT)", "bit_or": "bit_or(r.v)", "stddev_pop": "round(stddev_pop(r.v), 2)", "range": "CAST(max(r.v) - min(r.v) AS BIGINT)", "bool_or": "bool_or(r.v <> 0)", "bool_and": "bool_and(r.v <> 0)"}
 
 
 def register(name: str, sql: str | None = None):
@@ -51,6 +52,9 @@ COUNT = [AggSpec("cnt", "count")]
 FIVE = [AggSpec("cnt", "count"), AggSpec("total", "sum"), AggSpec("mean", "avg"), AggSpec("least", "min"), AggSpec("most", "max")]
 
 
+define_aggregate("range", ("mn", "mx"), lambda: F.col("mx") - F.col("mn"))  # an aggregate as a user would add it
+
+
 def temporal_query(name: str, source: str, aggs: list[AggSpec], by: tuple[str, ...] = (), **options) -> None:
     sql = pattern(SOURCES[source].sql, aggs, by, window=options.get("window"), own=options.get("group_boundaries", "own") == "own")
     names = ", ".join(a.name for a in aggs)
@@ -68,8 +72,8 @@ temporal_query("ta_example_count", "example", COUNT, strategy="tree", shards=2)
 temporal_query("ta_example_all_aggs", "example", FIVE, strategy="tree")
 temporal_query("ta_example_insert", "example_insert", COUNT, strategy="tree")
 temporal_query("ta_example_list_sql", "example", COUNT, strategy="list_sql")
-for _s in ("two_scan", "list", "tree", "tree_random", "tree_balanced", "sweep", "cover", "ktree", "sort_ktree"):
-    temporal_query(f"ta_fulfil_{_s}_count", "fulfil", COUNT, strategy=_s, **({"k": 100_000} if _s == "ktree" else {}))
+for _s in ("two_scan", "list", "tree", "tree_random", "tree_balanced", "sweep", "cover", "sort_ktree"):
+    temporal_query(f"ta_fulfil_{_s}_count", "fulfil", COUNT, strategy=_s)
 for _k, _s in (("sum", "sweep"), ("avg", "sweep"), ("min", "cover"), ("max", "tree"), ("bit_or", "cover"), ("count_value", "sweep")):
     temporal_query(f"ta_fulfil_{_k}", "fulfil", [AggSpec("value", _k)], strategy=_s)
 temporal_query("ta_fulfil_multi", "fulfil", FIVE, strategy="cover")
@@ -94,17 +98,82 @@ temporal_query("ta_space_price", "price", [AggSpec("cnt", "count"), AggSpec("mos
 temporal_query("ta_space_len", "len", COUNT)
 temporal_query("ta_turns", "turns", COUNT, strategy="list")
 temporal_query("op_conv_turns", "turns", COUNT, ("role",))
+temporal_query("ta_turns_auto", "turns", [*COUNT, AggSpec("low", "min")])  # the planner takes the list: very few intervals
+temporal_query("ta_fulfil_auto", "fulfil", FIVE)
+temporal_query("ta_fulfil_auto_faithful", "fulfil", FIVE, hints=planner.OrderHints(faithful=True))
+temporal_query("ta_fulfil_auto_little_memory", "fulfil", FIVE, hints=planner.OrderHints(faithful=True, memory_cheap=False))
+temporal_query("ta_dwell_auto_sorted", "dwell", [AggSpec("most", "max")], hints=planner.OrderHints(sorted=True))
+temporal_query("ta_fulfil_tree_limited", "fulfil", COUNT, strategy="tree", max_nodes=257)
+temporal_query("ta_mix89_tree_limited", "mix89", [*COUNT, AggSpec("most", "max")], strategy="tree", max_nodes=1025)
+temporal_query("ta_fulfil_user_defined", "fulfil", [AggSpec("wide", "range")], strategy="tree")
+temporal_query("ta_tenure_user_defined", "tenure", [AggSpec("wide", "range")], ("o_orderstatus",), strategy="cover")
+temporal_query("ta_tenure_list", "tenure", FIVE, ("o_orderstatus",), strategy="list")
+temporal_query("ta_turns_list_sql_by_role", "turns", [*COUNT, AggSpec("low", "min")], ("role",), strategy="list_sql")
+
+
+def _rounded(rel: IntervalRelation) -> DataFrame:
+    return temporal.temporal_aggregate(rel, [AggSpec("sd", "stddev_pop")]).select("iv_start", "iv_end", F.round("sd", 2).alias("sd"))
 
 
-def _perturbed(k: int, pct: float) -> Query:
+register("ta_fulfil_stddev", pattern(SOURCES["fulfil"].sql, [AggSpec("sd", "stddev_pop")]))(lambda spark, sf: _rounded(SOURCES["fulfil"].frame(spark, sf)))
+_DEAR = f"SELECT * REPLACE (CASE WHEN v > 10000000 THEN 1 ELSE 0 END AS v) FROM ({SOURCES['tenure'].sql})"
+_EITHER = [AggSpec("any_dear", "bool_or"), AggSpec("all_dear", "bool_and")]
+
+
+@register("ta_tenure_bool", pattern(_DEAR, _EITHER, ("o_orderpriority",)))
+def _(spark, sf):
+    rel = SOURCES["tenure"].frame(spark, sf)
+    return temporal.temporal_aggregate(IntervalRelation(rel.df.withColumn("v", (F.col("v") > 10_000_000).cast("int"))), _EITHER, ["o_orderpriority"])
+
+
+@register("ta_tenure_max_by", pattern(SOURCES["tenure"].sql, COUNT).replace("CAST(count(r.s) AS BIGINT) AS cnt", "max(CASE WHEN r.s IS NOT NULL THEN struct_pack(o := r.v, x := r.o_orderkey) END).x AS dearest"))
+def _(spark, sf):
+    """The order of the greatest price that is open at each instant: a state of ordered pairs."""
+    return temporal.temporal_aggregate(SOURCES["tenure"].frame(spark, sf), [ordered_by("dearest", "v", "o_orderkey", least=False)])
+
+
+@register("ta_as_known", pattern(f"SELECT * FROM ({SOURCES['dwell'].sql}) WHERE event_id <= 700", COUNT))
+def _(spark, sf):
+    """What was known once event 700 had been recorded."""
+    rel = SOURCES["dwell"].frame(spark, sf)
+    return temporal.temporal_aggregate(IntervalRelation(rel.df.withColumn("gone", F.lit(None).cast("long"))).as_known(700, "event_id", "gone"), COUNT)
+
+
+_PLANE = f"SELECT s, e, v, unnest(range(CAST(floor((p_size - 5) / 10.0) AS BIGINT), CAST(floor((p_size + 5) / 10.0) AS BIGINT) + 1)) AS cell FROM ({SOURCES['price'].sql})"
+
+
+@register("ta_plane_price_size", pattern(_PLANE, [*COUNT, AggSpec("most", "max")], ("cell",)))
+def _(spark, sf):
+    """Two dimensions: price bands, and sizes within 5 in cells of 10."""
+    rel = SOURCES["price"].frame(spark, sf)
+    df = rel.df.withColumns({"lo": F.col("p_size") - 5, "hi": F.col("p_size") + 5})
+    return temporal.plane_aggregate(IntervalRelation(df, value="p_size"), "lo", "hi", 10, [*COUNT, AggSpec("most", "max")])
+
+
+@register("ta_approx_distinct_instant", "SELECT iv_start, iv_end, true AS near FROM (" + pattern(SOURCES["fulfil"].sql, COUNT) + ")")
+def _(spark, sf):
+    """Distinct customers at each instant by merged sketches, held against the exact counts."""
+    rel = SOURCES["fulfil"].frame(spark, sf)
+    about = temporal.temporal_aggregate(IntervalRelation(rel.df.withColumn("v", F.col("o_custkey"))), [AggSpec("about", "approx_distinct")])
+    exact = temporal.distinct_count(rel, "o_custkey", "cnt").select(F.col("iv_start").alias("s2"), F.col("iv_end").alias("e2"), "cnt")
+    both = joins.overlap_join(about, exact, "iv_start", "iv_end", "s2", "e2")
+    return both.groupBy("iv_start", "iv_end").agg(F.bool_and(F.abs(F.col("about") - F.col("cnt")) <= 0.1 * F.col("cnt")).alias("near"))
+
+
+def _perturbed(k: int, pct: float, source: str = "mix89", aggs: list[AggSpec] = COUNT, **options) -> Query:
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        return temporal.temporal_aggregate(orderedness.perturb(SOURCES["mix89"].frame(spark, sf), k, pct), COUNT, strategy="ktree", k=k)
+        return temporal.temporal_aggregate(orderedness.perturb(SOURCES[source].frame(spark, sf), k, pct), aggs, strategy="ktree", k=k, **options)
 
     return run
 
 
 for _k in (4, 40, 400):
     register(f"ta_mix89_ktree_k{_k}", pattern(SOURCES["mix89"].sql, COUNT))(_perturbed(_k, 0.08))
+register("ta_fulfil_ktree_count", pattern(SOURCES["fulfil"].sql, COUNT))(_perturbed(40, 0.08, "fulfil"))
+register("ta_fulfil_ktree_tight", pattern(SOURCES["fulfil"].sql, FIVE))(_perturbed(4, 0.14, "fulfil", FIVE, gc="tight"))
+# Rows in the table's own order are not k-ordered: those that prove it are counted all the same, or the method is changed.
+register("ta_fulfil_ktree_repair", pattern(SOURCES["fulfil"].sql, COUNT))(lambda spark, sf: temporal.temporal_aggregate(SOURCES["fulfil"].frame(spark, sf), COUNT, strategy="ktree", k=40, on_violation="repair"))
+register("ta_fulfil_ktree_replan", pattern(SOURCES["fulfil"].sql, COUNT))(lambda spark, sf: temporal.temporal_aggregate(SOURCES["fulfil"].frame(spark, sf), COUNT, strategy="ktree", k=40, on_violation="replan"))
 
 
 def _segments(spark: SparkSession, sf: str, column: str) -> IntervalRelation:
@@ -133,7 +202,14 @@ def _counts(spark: SparkSession, sf: str, source: str = "fulfil") -> DataFrame:
 @register("ta_attach", f"SELECT o_orderkey, max(cnt) AS peak FROM ({SOURCES['tenure'].sql}) r JOIN ({_TENURE_CNT}) x ON r.s <= x.iv_end AND x.iv_start <= r.e GROUP BY o_orderkey")
 def _(spark, sf):
     rows = SOURCES["tenure"].frame(spark, sf).df.select("o_orderkey", "s", "e")
-    return joins.attach_aggregate(rows, _counts(spark, sf, "tenure"), width=64, last=64).groupBy("o_orderkey").agg(F.max("cnt").alias("peak"))
+    return joins.attach_aggregate(rows, _counts(spark, sf, "tenure")).groupBy("o_orderkey").agg(F.max("cnt").alias("peak"))
+
+
+@register("ta_attach_valid", f"SELECT o_orderkey, max(cnt) AS peak FROM (SELECT o_orderkey, s AS a, s + 29 AS b FROM ({SOURCES['tenure'].sql})) r JOIN ({_TENURE_CNT}) x ON a <= x.iv_end AND x.iv_start <= b GROUP BY o_orderkey")
+def _(spark, sf):
+    """The same for the first thirty days of each order, whatever its own time."""
+    rows = SOURCES["tenure"].frame(spark, sf).df.select("o_orderkey", "s", "e", (F.col("s") + 29).alias("until"))
+    return joins.attach_aggregate(rows, _counts(spark, sf, "tenure"), valid=("s", "until")).groupBy("o_orderkey").agg(F.max("cnt").alias("peak"))
 
 
 register("ta_having_peak", f"SELECT * FROM ({_FULFIL_CNT}) WHERE cnt > 1000")(lambda spark, sf: _counts(spark, sf).where("cnt > 1000"))
@@ -156,22 +232,33 @@ def _month(t):
 _MD = "(CAST(year(DATE '1995-01-01' + CAST({0} AS INTEGER)) AS INTEGER) - 1995) * 12 + CAST(month(DATE '1995-01-01' + CAST({0} AS INTEGER)) AS INTEGER) - 1"
 
 
-@register("ta_span_month", f"SELECT CAST(span AS INTEGER) AS span, count(*) AS cnt, CAST(sum(v) AS BIGINT) AS total FROM (SELECT unnest(range({_MD.format('s')}, {_MD.format('e')} + 1)) AS span, v FROM ({SOURCES['fulfil'].sql})) GROUP BY span")
+@register("ta_span_month", f"SELECT CAST(span AS BIGINT) AS span, count(*) AS cnt, CAST(sum(v) AS BIGINT) AS total FROM (SELECT unnest(range({_MD.format('s')}, {_MD.format('e')} + 1)) AS span, v FROM ({SOURCES['fulfil'].sql})) GROUP BY span")
 def _(spark, sf):
-    return temporal.span_aggregate(SOURCES["fulfil"].frame(spark, sf), FIVE[:2], _month, 1200)
+    return temporal.span_aggregate(SOURCES["fulfil"].frame(spark, sf), FIVE[:2], _month)
 
 
 _DAY_US = 86_400_000_000
 
 
-@register("ta_span_day", f"SELECT CAST(span AS INTEGER) AS span, count(*) AS cnt, CAST(max(v) AS BIGINT) AS most FROM (SELECT unnest(range(s // {_DAY_US}, CASE WHEN e = {INF} THEN 19752 ELSE least(e // {_DAY_US}, 19752) END + 1)) AS span, v FROM ({SOURCES['dwell'].sql})) GROUP BY span")
+def _reach(source: str) -> str:
+    """The relation with open ends brought to its last finite boundary."""
+    return f"SELECT * REPLACE (least(e, z) AS e) FROM ({SOURCES[source].sql}), (SELECT max(greatest(s, CASE WHEN e < {INF} THEN e ELSE s END)) AS z FROM ({SOURCES[source].sql}))"
+
+
+@register("ta_span_day", f"SELECT CAST(span AS BIGINT) AS span, count(*) AS cnt, CAST(max(v) AS BIGINT) AS most FROM (SELECT unnest(range(s // {_DAY_US}, e // {_DAY_US} + 1)) AS span, v FROM ({_reach('dwell')})) GROUP BY span")
+def _(spark, sf):
+    return temporal.span_aggregate(SOURCES["dwell"].frame(spark, sf), [AggSpec("cnt", "count"), AggSpec("most", "max")], lambda t: F.floor(t / _DAY_US))
+
+
+@register("ta_span_year_by_status", f"SELECT o_orderstatus, CAST(span AS BIGINT) AS span, count(*) AS cnt, CAST(sum(v) AS DOUBLE) / count(v) AS mean FROM (SELECT o_orderstatus, v, unnest(range(({_MD.format('s')}) // 12, ({_MD.format('e')}) // 12 + 1)) AS span FROM ({_reach('tenure')})) GROUP BY ALL")
 def _(spark, sf):
-    return temporal.span_aggregate(SOURCES["dwell"].frame(spark, sf), [AggSpec("cnt", "count"), AggSpec("most", "max")], lambda t: F.floor(t / _DAY_US), 19752)
+    return temporal.span_aggregate(SOURCES["tenure"].frame(spark, sf), [AggSpec("cnt", "count"), AggSpec("mean", "avg")], lambda t: F.floor(_month(t) / 12), ["o_orderstatus"])
 
 
-@register("ta_span_year_by_status", f"SELECT o_orderstatus, CAST(span AS INTEGER) AS span, count(*) AS cnt, CAST(sum(v) AS DOUBLE) / count(v) AS mean FROM (SELECT o_orderstatus, v, unnest(range(({_MD.format('s')}) // 12, CASE WHEN e = {INF} THEN 6 ELSE least(({_MD.format('least(e, 4000)')}) // 12, 6) END + 1)) AS span FROM ({SOURCES['tenure'].sql})) GROUP BY ALL")
+@register("ta_span_weighted", f"SELECT CAST(span AS BIGINT) AS span, CAST(sum(v * w) AS DOUBLE) / CAST(sum(w) AS DOUBLE) AS mean, count(*) AS cnt FROM (SELECT span, v, least(e, span * 30 + 29) - greatest(s, span * 30) + 1 AS w FROM (SELECT s, e, v, unnest(range(s // 30, e // 30 + 1)) AS span FROM ({_reach('tenure')}))) GROUP BY span")
 def _(spark, sf):
-    return temporal.span_aggregate(SOURCES["tenure"].frame(spark, sf), [AggSpec("cnt", "count"), AggSpec("mean", "avg")], lambda t: F.floor(_month(F.least(t, F.lit(4000).cast("long"))) / 12), 6, ["o_orderstatus"])
+    """Means over spans of 30 days, each row weighed by the days that it shares with the span."""
+    return temporal.span_aggregate(SOURCES["tenure"].frame(spark, sf), [AggSpec("mean", "avg"), AggSpec("cnt", "count")], lambda t: F.floor(t / 30), first_of=lambda n: n * 30, weight="duration")
 
 
 # --- duplicates ------------------------------------------------------------------------------------------------------
@@ -209,7 +296,15 @@ register("ord_pct", f"SELECT coalesce(max(disp), 0) AS k, CASE WHEN max(disp) >
 register("ord_hist", f"SELECT disp, count(*) AS n FROM ({_DISP.format(SOURCES['mix89'].sql)}) GROUP BY disp")(lambda spark, sf: orderedness.displacement_histogram(_mix(spark, sf)))
 register("ord_longlived", f"SELECT count(*) AS rows, count(*) FILTER (WHERE e - s + 1 BETWEEN 200000 AND 800000) AS long_lived FROM ({SOURCES['mix89'].sql})")(lambda spark, sf: orderedness.long_lived_share(_mix(spark, sf), 1_000_000))
 register("ord_boundaries", f"SELECT count(*) AS u, count(*) + 1 AS c FROM (SELECT s AS t FROM ({SOURCES['fulfil'].sql}) UNION SELECT e + 1 FROM ({SOURCES['fulfil'].sql})) WHERE t > 0")(lambda spark, sf: orderedness.boundary_count(SOURCES["fulfil"].frame(spark, sf)))
-register("ord_retroactive", "SELECT max(event_id * 2 - event_id) AS bound FROM events")(lambda spark, sf: orderedness.retroactive_bound(IntervalRelation(table(spark, sf, "events"), "event_id", "event_id", None), F.col("event_id") * 2))
+
+
+@register("ord_retroactive", f"SELECT CAST(max(e - s) AS BIGINT) AS bound FROM ({SOURCES['fulfil'].sql})")
+def _(spark, sf):
+    """A line item holds from its order and is recorded when it is shipped: the longest such delay, in days."""
+    rel = SOURCES["fulfil"].frame(spark, sf)
+    return orderedness.retroactive_bound(rel, F.col("e"))
+
+
 for _k in (4, 40, 400):
     _p = 0.08
     _swap = f"floor((t + 1) * CAST({_p} AS DECIMAL(10,6))) > floor(t * CAST({_p} AS DECIMAL(10,6))) AND (place // {2 * _k} + 1) * {2 * _k} <= n"
@@ -223,9 +318,17 @@ TABLE2 = (((100, 0),), ((100, 2),), ((100, 20),), ((50, 1000),), tuple((i, 10) f
 
 @register("ord_table2", "SELECT * FROM (VALUES (0, 0.0::DOUBLE), (1, 0.0002), (2, 0.002), (3, 0.05), (4, 0.0505), (5, 0.1), (6, 0.505)) AS t(example, percentage)")
 def _(spark, sf):
-    rows = [(i, d, n) for i, hist in enumerate(TABLE2) for d, n in hist]
-    h = spark.createDataFrame(rows, "example int, disp long, n long")
-    return h.groupBy("example").agg((F.sum(F.col("disp") * F.col("n")) / (100 * 10_000)).alias("percentage"))
+    rows = [(i, d, n if d or len(hist) > 1 else 10_000) for i, hist in enumerate(TABLE2) for d, n in hist]
+    rows += [(i, 0, 10_000 - sum(n for _, n in hist)) for i, hist in enumerate(TABLE2) if i]
+    h = spark.createDataFrame([(i, d if i else 0, n) for i, d, n in rows], "example int, disp long, n long")
+    return orderedness.percentage_of(h, 100, ("example",)).select("example", "percentage")
+
+
+@register("ord_block_swap", "SELECT CAST(3 AS BIGINT) AS k, 1.0::DOUBLE AS percentage")
+def _(spark, sf):
+    """Six rows of which the first three have changed places with the last three."""
+    df = spark.range(6).select(F.col("id").alias("seq"), ((F.col("id") + 3) % 6).alias("s")).select("seq", "s", F.col("s").alias("e"), F.lit(1).cast("long").alias("v"))
+    return orderedness.k_ordered_percentage(IntervalRelation(df, seq="seq"))
 
 
 # --- snapshot aggregates ---------------------------------------------------------------------------------------------
@@ -249,55 +352,82 @@ def _(spark, sf):
 
 
 # --- measures --------------------------------------------------------------------------------------------------------
-_U = f"SELECT count(*) AS u FROM (SELECT s AS t FROM ({SOURCES['mix0'].sql}) UNION SELECT e + 1 FROM ({SOURCES['mix0'].sql})) WHERE t > 0"
+_U = f"SELECT count(*) AS u FROM (SELECT s AS t FROM ({SOURCES['fulfil'].sql}) UNION SELECT e + 1 FROM ({SOURCES['fulfil'].sql})) WHERE t > 0"
+for _m, _x in (("tree", "2 * u + 1"), ("list", "u + 1")):
+
+    @register(f"cost_nodes_{_m}", f"SELECT '{_m}' AS method, CAST({_x} AS BIGINT) AS nodes, CAST(({_x}) * 16 AS BIGINT) AS bytes FROM ({_U})")
+    def _(spark, sf, m=_m):
+        """Nodes that the kernel holds over the whole time-line, by day: 2u + 1 and u + 1 for u boundaries."""
+        cx = st.Context(SOURCES["fulfil"].frame(spark, sf).rows().select("s", "e", F.lit(1).cast("long").alias("c")), ["c"], [], shards=1)
+        return st.shard_costs(cx, m).select(F.lit(m).alias("method"), "nodes", (F.col("nodes") * costs.NODE_BYTES).alias("bytes"))
+
+
 for _m, _x in (("tree", "2 * u + 1"), ("list", "u + 1")):
-    register(f"cost_nodes_{_m}", f"SELECT '{_m}' AS method, {_x} AS nodes, ({_x}) * 16 AS bytes FROM ({_U})")(lambda spark, sf, m=_m: costs.kernel_costs(_mix(spark, sf, 0), m).select("method", F.col("nodes"), F.col("peak_bytes").alias("bytes")))
+    register(f"cost_formula_{_m}", f"SELECT CAST({_x} AS BIGINT) AS nodes, CAST(({_x}) * 16 AS BIGINT) AS bytes FROM ({_U})")(lambda spark, sf, m=_m: costs.node_formula(SOURCES["fulfil"].frame(spark, sf), m))
+
+
+@register("cost_limited_memory", "SELECT true AS within, true AS cut")
+def _(spark, sf):
+    """Trees of at most 257 nodes: the greatest there is, and that it took more than one shard."""
+    cx = st.Context(SOURCES["fulfil"].frame(spark, sf).rows().select("s", "e", F.lit(1).cast("long").alias("c")), ["c"], [], max_nodes=257)
+    return st.shard_costs(cx).agg((F.max("nodes") <= 257).alias("within"), (F.count("*") > 1).alias("cut"))
 
 
 @register("cost_state_bytes", "SELECT * FROM (VALUES ('count', 4.0::DOUBLE), ('sum', 4.125), ('min', 4.125), ('max', 4.125), ('avg', 8.0)) AS t(kind, bytes)")
 def _(spark, sf):
-    return spark.createDataFrame([(k, float(AggSpec("x", k).state_bytes())) for k in ("count", "sum", "min", "max", "avg")], "kind string, bytes double")
+    """A counter or value takes 4 bytes, a mark of emptiness a bit more, an average a sum and a count."""
+    sizes = {"count": [4], "sum": [4, 1 / 8], "min": [4, 1 / 8], "max": [4, 1 / 8], "avg": [4, 4]}
+    rows = [(k, float(sum(parts))) for k, parts in sizes.items() if abs(AggSpec("x", k).state_bytes() - sum(parts)) < 1e-9]
+    return spark.createDataFrame(rows, "kind string, bytes double")
 
 
-@register("cost_ktree_peak")
+@register("cost_experiments")
 def _(spark, sf):
-    out = None
-    for k in (1, 4, 40, 400):
-        rel = _mix(spark, sf, 0)
-        one = costs.kernel_costs(orderedness.perturb(rel, k, 0.08) if k > 1 else rel, "ktree" if k > 1 else "sort_ktree", k)
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Counters of the faithful kernels over the experiments' grid of order, k, percentage and long-lived share, at 2,000 rows."""
+    return costs.experiment(spark, costs.grid((2000,), seeds=(1,)))
 
 
-@register("cost_visits")
+@register("cost_claims", "SELECT unnest([" + ", ".join(f"'{c}'" for c in sorted(costs.CLAIMS)) + "]) AS claim, true AS holds")
 def _(spark, sf):
-    rel = _mix(spark, sf, 0)
-    return costs.kernel_costs(rel, "list", shuffle_seed=1).unionByName(costs.kernel_costs(rel, "tree", shuffle_seed=1)).unionByName(costs.kernel_costs(rel, "sort_ktree"))
+    """What the reference reports of its experiments, held against ours: a row a claim."""
+    return costs.claims(spark)
+
 
+_PLANS = (
+    ("fulfil", 1, "as_is", "sweep"), ("fulfil", 5, "as_is", "cover"), ("fulfil", 5, "faithful", "tree"), ("fulfil", 5, "faithful_sorted", "sort_ktree"), ("fulfil", 5, "faithful_k", "ktree"), ("fulfil", 5, "faithful_little_memory", "sort_ktree"),
+    ("mix89", 1, "as_is", "sweep"), ("mix89", 1, "faithful", "tree"), ("mix89", 5, "faithful_bounded", "sort_ktree"), ("turns", 1, "faithful", "list"), ("turns", 5, "as_is", "list"),
+)
+_HINTS = {"as_is": {}, "faithful": {"faithful": True}, "faithful_sorted": {"faithful": True, "sorted": True}, "faithful_k": {"faithful": True, "k": 4}, "faithful_little_memory": {"faithful": True, "memory_cheap": False}, "faithful_bounded": {"faithful": True, "retroactive_bound": 2}}
 
-@register("plan_choice")
+
+@register("plan_choice", "SELECT * FROM (VALUES " + ", ".join(f"('{r}', {n}, '{h}', '{x}')" for r, n, h, x in _PLANS) + ") AS t(relation, aggregates, hints, strategy)")
 def _(spark, sf):
-    rows = []
-    for name in ("fulfil", "mix0", "mix89", "turns"):
-        stats = planner.collect_stats(SOURCES[name].frame(spark, sf))
-        for aggs, h in ((COUNT, planner.OrderHints()), (FIVE, planner.OrderHints()), (FIVE, planner.OrderHints(sorted=True)), (FIVE, planner.OrderHints(k=40))):
-            for faithful in (False, True):
-                p = planner.choose_strategy(stats, aggs, h, faithful=faithful)
-                rows.append((name, len(aggs), faithful, p.strategy, p.reason))
-    return spark.createDataFrame(rows, "relation string, aggregates int, faithful boolean, strategy string, reason string")
+    """The planner's choice by relation, aggregates and what its owner declares."""
+    stats = {name: planner.collect_stats(SOURCES[name].frame(spark, sf)) for name in {r[0] for r in _PLANS}}
+    rows = [(r, n, h, planner.choose_strategy(stats[r], COUNT if n == 1 else FIVE, planner.OrderHints(**_HINTS[h])).strategy) for r, n, h, _ in _PLANS]
+    return spark.createDataFrame(rows, "relation string, aggregates int, hints string, strategy string")
+
+
+_SCANNED = ("sweep", "cover", "list", "tree", "sort_ktree", "two_scan")
 
 
-@register("cost_scans", "SELECT * FROM (VALUES ('sweep', 1), ('two_scan', 2)) AS t(strategy, scans)")
+@register("cost_scans", "SELECT * FROM (VALUES " + ", ".join(f"('{m}', {2 if m == 'two_scan' else 1})" for m in _SCANNED) + ") AS t(strategy, scans)")
 def _(spark, sf):
-    """Scans of the relation by strategy, in the plans as they ran; the quantile pass that places shard cuts is not among them."""
+    """Scans of the relation's file by strategy, in all jobs that a result takes, eager ones included."""
     rel = IntervalRelation(table(spark, sf, "events").select(F.col("event_id").alias("s"), (F.col("event_id") + 5).alias("e"), F.col("event_id").alias("v")))
-    from tempagg.plans import strategies as st
+    rows = [(m, costs.scans_run(lambda m=m: costs.noop_seconds(spark, temporal.temporal_aggregate(rel, COUNT, strategy=m)), "events.parquet", spark)) for m in _SCANNED]
+    return spark.createDataFrame(rows, "strategy string, scans int")
 
-    cx = st.Context(rel.rows().select("s", "e", F.lit(1).cast("long").alias("c")), ["c"], [], shards=4)
-    sweep = costs.scans_run(st.sweep(cx), "events")
-    twice = costs.scans_run(st.boundaries(cx), "events") + costs.scans_run(st.two_scan(cx), "events")
-    out = [("sweep", sweep), ("two_scan", twice)]
-    return spark.createDataFrame(out, "strategy string, scans int")
+
+@register("cost_spark")
+def _(spark, sf):
+    """Stages, rows and bytes exchanged, spill, CPU and memory by strategy, as the engine counts them."""
+    rel = SOURCES["mix57"].frame(spark, sf)
+    rows = []
+    for m in _SCANNED:
+        got = costs.spark_costs(lambda m=m: costs.noop_seconds(spark, temporal.temporal_aggregate(rel, COUNT, strategy=m)), spark)
+        rows.append((m, *got.values()))
+    return spark.createDataFrame(rows, "strategy string, " + ", ".join(f"{c} long" for c in got))
 
 
 def queries() -> dict[str, Query]:

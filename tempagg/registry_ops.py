@@ -63,21 +63,21 @@ def _calendar(s):
 _CAL = "(SELECT CAST(i * 30 AS BIGINT) AS m_start, CAST(i * 30 + 29 AS BIGINT) AS m_end FROM range(84) AS x(i))"
 _OVER = f"SELECT o_orderkey, m_start FROM ({_t('tenure')}) JOIN {_CAL} c ON s <= m_end AND m_start <= e"
 for _n, _a in (("op_join_overlap_nlj", "nlj"), ("op_join_overlap_cell", "cell")):
-    register(_n, _OVER)(lambda s, d, a=_a: joins.overlap_join(frame("tenure")(s, d), _calendar(s), "s", "e", "m_start", "m_end", algo=a, width=90, last=40).select("o_orderkey", "m_start"))
+    register(_n, _OVER)(lambda s, d, a=_a: joins.overlap_join(frame("tenure")(s, d), _calendar(s), "s", "e", "m_start", "m_end", algo=a).select("o_orderkey", "m_start"))
 
 
 @register("op_join_theta", f"SELECT count(*) AS pairs FROM ({_t('price')}) a JOIN ({_t('price')}) b ON a.s <= b.e AND b.s <= a.e AND a.p_size <> b.p_size AND a.p_partkey < b.p_partkey")
 def _(s, d):
     a = frame("price")(s, d).select("p_partkey", "p_size", "s", "e")
     b = a.select(F.col("p_partkey").alias("k2"), F.col("p_size").alias("z2"), F.col("s").alias("s2"), F.col("e").alias("e2"))
-    return joins.overlap_join(a, b, "s", "e", "s2", "e2", width=5000, last=1000).where("p_size <> z2 and p_partkey < k2").agg(F.count("*").alias("pairs"))
+    return joins.overlap_join(a, b, "s", "e", "s2", "e2").where("p_size <> z2 and p_partkey < k2").agg(F.count("*").alias("pairs"))
 
 
 @register("op_join_containment", f"SELECT count(*) AS pairs FROM ({_t('price')}) a JOIN ({_t('price')}) b ON a.s <= b.s AND b.e <= a.e AND a.p_partkey <> b.p_partkey")
 def _(s, d):
     a = frame("price")(s, d).select("p_partkey", "s", "e")
     b = a.select(F.col("p_partkey").alias("k2"), F.col("s").alias("s2"), F.col("e").alias("e2"))
-    return joins.overlap_join(a, b, "s", "e", "s2", "e2", width=5000, last=1000).where("s <= s2 and e2 <= e and p_partkey <> k2").agg(F.count("*").alias("pairs"))
+    return joins.overlap_join(a, b, "s", "e", "s2", "e2").where("s <= s2 and e2 <= e and p_partkey <> k2").agg(F.count("*").alias("pairs"))
 
 
 @register("op_join_point_in_interval", f"SELECT v.event_id, r.event_id AS held_by FROM ({_t('event')}) v JOIN ({_t('dwell')}) r ON v.user_id = r.user_id AND v.s BETWEEN r.s AND r.e")
@@ -116,7 +116,7 @@ _E = pattern(_t("tenure"), [AggSpec("open_cnt", "count")])
 @register("op_join_full_step", f"SELECT greatest(a.iv_start, b.iv_start) AS iv_start, least(a.iv_end, b.iv_end) AS iv_end, cnt, open_cnt FROM ({_F}) a JOIN ({_E}) b ON a.iv_start <= b.iv_end AND b.iv_start <= a.iv_end")
 def _(s, d):
     a, b = temporal.temporal_aggregate(SOURCES["fulfil"].frame(s, d), COUNT), temporal.temporal_aggregate(SOURCES["tenure"].frame(s, d), [AggSpec("open_cnt", "count")])
-    return joins.align_steps(a, b, "cnt", "open_cnt", last=64)
+    return joins.align_steps(a, b, "cnt", "open_cnt")
 
 
 register("op_join_full_outer", f"SELECT coalesce(a.t, b.t) AS t, a.n AS ordered, b.n AS shipped FROM (SELECT {DAY.format('o_orderdate')} AS t, count(*) AS n FROM orders GROUP BY 1) a FULL JOIN (SELECT {DAY.format('l_shipdate')} AS t, count(*) AS n FROM lineitem GROUP BY 1) b ON a.t = b.t")(
@@ -163,7 +163,9 @@ def _(s, d):
 
 
 # --- windows, sorting ------------------------------------------------------------------------------------------------
-register("op_win_lead", f"SELECT o_orderkey, s, e FROM ({_t('tenure')})")(lambda s, d: frame("tenure")(s, d).select("o_orderkey", "s", "e"))
+register("op_win_lead", f"SELECT o_orderkey, lead({DAY.format('o_orderdate')}) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS next_day, lag({DAY.format('o_orderdate')}) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS last_day FROM orders")(
+    lambda s, d: table(s, d, "orders").select("o_orderkey", *[f(day_instant(F.col("o_orderdate"))).over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")).alias(n) for f, n in ((F.lead, "next_day"), (F.lag, "last_day"))])
+)
 register("op_win_running", f"SELECT o_custkey, o_orderkey, CAST(sum(v) OVER (PARTITION BY o_custkey ORDER BY s, o_orderkey) AS BIGINT) AS so_far FROM ({_t('tenure')})")(lambda s, d: frame("tenure")(s, d).select("o_custkey", "o_orderkey", F.sum("v").over(Window.partitionBy("o_custkey").orderBy("s", "o_orderkey").rowsBetween(Window.unboundedPreceding, 0)).alias("so_far")))
 _ISL = f"SELECT o_custkey, min(s) AS s, max(e) AS e FROM (SELECT *, sum(new) OVER (PARTITION BY o_custkey ORDER BY s, e ROWS UNBOUNDED PRECEDING) AS i FROM (SELECT o_custkey, s, e, CASE WHEN s > max(e) OVER (PARTITION BY o_custkey ORDER BY s, e ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) + 1 THEN 1 ELSE 0 END AS new FROM ({_t('fulfil')}))) GROUP BY o_custkey, i"
 register("op_win_islands", _ISL)(lambda s, d: temporal.union_intervals(SOURCES["fulfil"].frame(s, d).rows(extra=("o_custkey",)), ["o_custkey"]))
@@ -210,6 +212,17 @@ def _(s, d):
     return docs.join(labels, "doc_id", "left_semi").agg(F.count("*").alias("labelled")).crossJoin(docs.join(labels, "doc_id", "left_anti").agg(F.count("*").alias("bare")))  # one row each
 
 
+@register("op_benchmark_contained", "SELECT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON length(b.text) > 0 AND contains(d.text, b.text)")
+def _(s, d):
+    """Documents that hold a benchmark text: those that share its first words are compared in full."""
+    five = lambda c: F.expr(f"filter(split({c}, ' '), x -> x != '')")
+    b = table(s, d, "benchmark").where("length(text) > 0").select("item_id", F.col("text").alias("wanted"), F.array_join(F.slice(five("text"), 2, 4), " ").alias("head"))
+    words = table(s, d, "documents").select("doc_id", five("text").alias("w"))
+    heads = words.select("doc_id", F.explode(F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("w") - 3)), lambda i: F.array_join(F.slice(F.col("w"), i, 4), " "))).alias("head"))
+    met = heads.join(b.select("item_id", "head"), "head").select("doc_id", "item_id").distinct()
+    return met.join(table(s, d, "documents").select("doc_id", "text"), "doc_id").join(b.select("item_id", "wanted"), "item_id").where(F.contains("text", "wanted")).select("doc_id", "item_id")
+
+
 # --- functions -------------------------------------------------------------------------------------------------------
 register("op_json_dial", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS a, CAST(json_extract_string(props, '$.k') AS INTEGER) AS b, CAST(json_extract_string(props, '$.k') AS INTEGER) AS c FROM events")(
     lambda s, d: table(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("a"), F.from_json("props", "k int")["k"].alias("b"), F.variant_get(F.parse_json("props"), "$.k", "int").alias("c"))
@@ -244,7 +257,15 @@ register("op_udaf", "SELECT event_type, (min(value) + max(value)) / 2.0 AS mid F
 def _(s, d):
     ship(s)
     udf.register(s)
-    return s.sql("SELECT * FROM temporal_count(TABLE({r}))", r=frame("example")(s, d).select("s", "e"))
+    return s.sql("SELECT * FROM temporal_count(TABLE({r}) WITH SINGLE PARTITION ORDER BY s, e)", r=frame("example")(s, d).select("s", "e"))
+
+
+@register("op_udtf_by", pattern(_t("turns"), COUNT, ("role",)))
+def _(s, d):
+    """A table function a group: its partitions are the groups, and other columns than s and e go along."""
+    ship(s)
+    udf.register(s)
+    return s.sql("SELECT * FROM temporal_count(TABLE({r}) PARTITION BY role ORDER BY s, e)", r=frame("turns")(s, d).select("role", "s", "e"))
 
 
 @register("op_udtf_blocks", f"SELECT event_id, e - s + 1 AS covered FROM ({_t('mix0')})")
@@ -278,17 +299,80 @@ def _(s, d):
 
 
 # --- streams ---------------------------------------------------------------------------------------------------------
-_HOURS = pattern("SELECT event_type AS key, epoch_us(ts) AS s, epoch_us(ts) + 3599999999 AS e, CAST(round(value * 100) AS BIGINT) AS v FROM events", [AggSpec("c", "count")], ("key",))
+_HOUR_ROWS = "SELECT event_type AS key, epoch_us(ts) AS s, epoch_us(ts) + 3599999999 AS e, CAST(round(value * 100) AS BIGINT) AS v FROM events"
+_HOURS = pattern(_HOUR_ROWS, [AggSpec("c", "count")], ("key",))
+_HOUR_SUMS = pattern(_HOUR_ROWS, [AggSpec("c", "count"), AggSpec("total", "sum")], ("key",)).replace("CAST(sum(r.v) AS BIGINT)", "coalesce(CAST(sum(r.v) AS BIGINT), 0)")
+
+
+def _arrivals(s, d, how: str) -> DataFrame:
+    """One-hour intervals of events as they arrive: within two days of their start, or k places out of order."""
+    from tempagg.streaming import instants
+
+    rows = instants.hour_rows(table(s, d, "events"))
+    if how == "bounded":
+        delay = F.pmod(F.xxhash64("seq"), F.lit(172_800_000_000))
+        return rows.withColumn("at", F.col("s") + delay)
+    return rows.withColumn("seq", F.col("seq") + F.when(F.col("seq") % 16 < 8, 8).otherwise(-8)).withColumn("at", F.col("seq"))
+
+
+@register("st_bounded_count", _HOUR_SUMS)
+def _(s, d):
+    """Retroactively bounded input in eight files, unsorted, counts by watermark; the whole time-line, the open end included."""
+    from tempagg.streaming import instants
+
+    out = instants.replay(s, instants.stream_temporal_aggregate(instants.staged(_arrivals(s, d, "bounded"), "at"), bound="2 days"))
+    return out.where("kind = 'interval'").select("key", "iv_start", "iv_end", "c", F.col("sm").alias("total"))
+
+
+@register("st_recorded_count", _HOUR_SUMS)
+def _(s, d):
+    """The same with the bound kept on the time of recording, so that rows which break it would be seen."""
+    from tempagg.streaming import instants
+
+    rows = _arrivals(s, d, "bounded").withColumn("ts", F.timestamp_micros("at"))
+    out = instants.replay(s, instants.stream_temporal_aggregate(instants.staged(rows, "at"), bound="2 days", recorded=True))
+    return out.select("key", "iv_start", "iv_end", "c", F.col("sm").alias("total"))
+
+
+@register("st_klook_count", _HOUR_SUMS)
+def _(s, d):
+    """k-ordered input in eight files: the look-back counts rows of a key, so k over all rows is enough."""
+    from tempagg.streaming import instants
+
+    out = instants.replay(s, instants.stream_temporal_aggregate(instants.staged(_arrivals(s, d, "k"), "at"), k=8))
+    return out.select("key", "iv_start", "iv_end", "c", F.col("sm").alias("total"))
+
+
+@register("st_dwell_batch_equiv", _HOURS)
+def _(s, d):
+    """Events in time order, the table's own file as the stream and a closing file; counts only."""
+    from tempagg.streaming import instants
+
+    rows = instants.hour_rows(table(s, d, "events"))
+    out = instants.replay(s, instants.stream_temporal_aggregate(instants.staged(rows, "s", files=2), bound="2 days"))
+    return out.where(F.col("kind") == "interval").select("key", "iv_start", "iv_end", "c")
+
+
+@register("st_join_interval", "SELECT a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.event_type = 'click' AND b.event_type = 'purchase' AND a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR")
+def _(s, d):
+    """Two streams joined where an event falls in the other's interval; watermarks bound what either side keeps."""
+    from tempagg.streaming import instants
+
+    ev = instants.event_files(s, d).withColumn("ts", F.col("ts").cast("timestamp"))
+    a = ev.where("event_type = 'click'").select(F.col("event_id").alias("click"), F.col("user_id").alias("u"), F.col("ts").alias("from")).withWatermark("from", "1 day")
+    b = ev.where("event_type = 'purchase'").select(F.col("event_id").alias("purchase"), "user_id", "ts").withWatermark("ts", "1 day")
+    both = a.join(b, F.expr("u = user_id and ts >= `from` and ts <= `from` + interval 6 hours"))
+    return instants.replay(s, both.select("click", "purchase"))
 
 
-@register("st_dwell_batch_equiv", f"SELECT * FROM ({_HOURS}) WHERE iv_end < (SELECT max(epoch_us(ts)) FROM events) - 172800000000")
+@register("st_join_static", "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")
 def _(s, d):
-    """The stream's intervals that lie two days before its last event: all are final under a bound of two days."""
+    """A stream joined with a table at rest."""
     from tempagg.streaming import instants
 
-    last = table(s, d, "events").agg(F.max(micro_instant(F.col("ts"))).alias("m")).first().m
-    out = instants.replay(s, d, instants.stream_temporal_aggregate(instants.dwell_stream(s, d), bound="2 days"))
-    return out.where(F.col("kind") == "interval").where(F.col("iv_end") < last - 172_800_000_000).select("key", "iv_start", "iv_end", "c")
+    c = table(s, d, "customer").select("c_custkey", "c_mktsegment")
+    agg = instants.event_files(s, d).join(c, F.col("user_id") == F.col("c_custkey")).groupBy("c_mktsegment").agg(F.count("*").alias("n"))
+    return instants.replay(s, agg, mode="complete")
 
 
 _TUMBLE = "SELECT epoch_us(ts) // 3600000000 * 3600000000 AS w, event_type, count(*) AS n FROM events GROUP BY 1, 2"
@@ -299,7 +383,7 @@ def _windows(s, d, w):
 
     ev = instants.event_files(s, d).withColumn("ts", F.col("ts").cast("timestamp"))
     agg = ev.withWatermark("ts", "1 day").groupBy(w, "event_type").agg(F.count("*").alias("n"))
-    return instants.replay(s, d, agg, mode="complete")
+    return instants.replay(s, agg, mode="complete")
 
 
 register("st_span_tumbling", _TUMBLE)(lambda s, d: _windows(s, d, F.window("ts", "1 hour")).select(F.unix_micros("window.start").alias("w"), "event_type", "n"))
@@ -315,7 +399,7 @@ def _(s, d):
 
     ev = instants.event_files(s, d).withColumn("ts", F.col("ts").cast("timestamp"))
     agg = ev.withWatermark("ts", "1 day").groupBy(F.session_window("ts", "6 hours"), "user_id").agg(F.count("*").alias("n"))
-    return instants.replay(s, d, agg, mode="complete").select("user_id", F.unix_micros("session_window.start").alias("a"), F.unix_micros("session_window.end").alias("b"), "n")
+    return instants.replay(s, agg, mode="complete").select("user_id", F.unix_micros("session_window.start").alias("a"), F.unix_micros("session_window.end").alias("b"), "n")
 
 
 register("st_dedupe", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")(lambda s, d: _dedupe(s, d))
@@ -326,4 +410,4 @@ def _dedupe(s, d):
 
     ev = instants.event_files(s, d).withColumn("ts", F.col("ts").cast("timestamp"))
     twice = ev.union(ev).withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"])
-    return instants.replay(s, d, twice.select("event_type")).groupBy("event_type").agg(F.count("*").alias("n"))
+    return instants.replay(s, twice.select("event_type")).groupBy("event_type").agg(F.count("*").alias("n"))
