@@ -8,11 +8,14 @@ from pyspark.sql import functions as F
 
 from tempagg.llm import mixing, ngram_join, queries, toxicity
 from tempagg.llm.line_dedup import line_dedup
-from tempagg.runtime import materialize
+from tempagg.runtime import drop_written, materialize, written_mark
 
-COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 RANKS = _tokenizer_assets.path(queries.RANKS)
 
+# What holds for every stage: it takes any columns beside doc_id and text and gives them on unchanged (the last gives its own);
+# null texts count as empty; rows of null doc_id pass; an empty table gives an empty table; a row that repeats another one
+# meets the same decision as that one.
+
 
 def _columns(df: DataFrame, docs: DataFrame) -> DataFrame:
     """The columns of documents, n_chars kept true to the text."""
@@ -20,29 +23,42 @@ def _columns(df: DataFrame, docs: DataFrame) -> DataFrame:
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier takes for toxic go; the others stay as they are."""
+    """Documents that the classifier takes for toxic go (a score of 0.5 counts as toxic); the others stay as they are.
+
+    Null and empty texts stay.  Without usable labels no document goes.
+    """
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = toxicity.fit(docs, labels)
     return toxicity.toxicity(docs, labels, model=model, keep=tuple(docs.columns)).where("predicted = 0").select(*docs.columns)
 
 
 def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Lines that many sites share go, but for their first occurrence; every document stays."""
+    """Lines that many sites share go, but for their first occurrence (least doc_id, then position); every document stays.
+
+    Null texts stay null, documents without any line left have an empty text, rows of null doc_id keep their text.
+    """
     return _columns(line_dedup(docs), docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each class of near copies the document of least id stays."""
-    classes = ngram_join.ngram_join(docs).where("doc_id != class_id").select("doc_id")
+    """Of each class of near copies the document of least id stays.
+
+    Texts without words are near copies of none.  Rows of one doc_id are one document, which stays or goes whole; rows of
+    null doc_id stay.
+    """
+    classes = ngram_join.ngram_join(docs).where("doc_id != class_id").select("doc_id").distinct()
     return docs.join(classes.hint("merge"), "doc_id", "left_anti").select(*docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as its fitted rate says; a rate's fraction decides by the document's id."""
+    """Each row as often as its fitted rate says; a rate's fraction decides by the document's id.
+
+    Null and empty texts have the rate of their prior.  Without usable labels every row stays once.
+    """
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
-    rates = mixing.mix(docs, labels).select(F.col("doc_id").alias("_doc"), mixing.copies(F.col("doc_id"), F.col("rate")).alias("_copies")).where("_copies > 0")
-    out = docs.join(rates.hint("merge"), F.col("doc_id") == F.col("_doc")).withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
-    return out.select(*docs.columns)
+    rated = mixing.mix(docs, labels, keep=tuple(docs.columns)).withColumn("_copies", mixing.copies(F.col("doc_id"), F.col("rate"))).where("_copies > 0")
+    out = rated.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
+    return out.select(*[F.col(f"keep_{c}").alias(c) for c in docs.columns])
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -57,10 +73,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over documents; each is written and read again before the next."""
+    """All stages over documents; each is written and read again before the next, and what it wrote on its way then goes."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for i, (_, stage) in enumerate(STAGES):
+        mark = written_mark()
         docs = stage(spark, docs, sf_dir)
         if i < len(STAGES) - 1:
+            between = written_mark()
             docs = materialize(docs, "pipeline")
+            drop_written(spark, mark, keep_from=between)
     return docs
