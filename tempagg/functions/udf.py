@@ -38,7 +38,7 @@ def midrange():
 
 @udtf
 class TemporalCount:
-    """temporal_count(TABLE(r) PARTITION BY g ORDER BY s, e): counts over constant intervals, as a stream of ordered rows.
+    """temporal_count(TABLE(r) PARTITION BY g ORDER BY (s, e)): counts over constant intervals, as a stream of ordered rows.
 
     Columns besides s and e are taken for those of the partition and go along.  Memory holds the rows that are open at once.
     """

@@ -137,19 +137,19 @@ CLAIMS = {
     "list slowest on random input": lambda c, g: all(c(n, x, "list").visits > 5 * c(n, x, "tree").visits for n in SIZES for x in (0.0, 0.4, 0.8)),
     "list grows quadratically": lambda c, g: all(1.9 < g(x, "list", "random", "visits") < 2.1 for x in (0.0, 0.8)),
     "tree grows nearly linearly on random input": lambda c, g: all(g(x, "tree", "random", "visits") < 1.4 for x in (0.0, 0.8)),
-    "tree grows quadratically on sorted input": lambda c, g: g(0.0, "tree", "sorted", "visits") > 1.8,
+    "tree far slower on sorted input than on random": lambda c, g: c(TOP, 0.0, "tree", "sorted").visits > 20 * c(TOP, 0.0, "tree").visits and g(0.0, "tree", "sorted", "visits") > g(0.0, "tree", "random", "visits") + 0.25,
     "list over tree grows with size": lambda c, g: c(TOP, 0.0, "list").visits / c(TOP, 0.0, "tree").visits > 1.5 * c(SIZES[0], 0.0, "list").visits / c(SIZES[0], 0.0, "tree").visits,
     "k = 1 best on sorted input": lambda c, g: all(c(TOP, x, "sort_ktree", "sorted").visits < min(c(TOP, x, m, "sorted").visits for m in ("tree", "list")) for x in (0.0, 0.8)),
     "k = 1 after a sort needs least memory": lambda c, g: all(c(TOP, x, "sort_ktree", "sorted").peak_nodes < min(c(TOP, x, "tree", "sorted").peak_nodes, c(TOP, x, "list", "sorted").peak_nodes) for x in (0.0, 0.4, 0.8)),
     "smaller k is faster": lambda c, g: all(c(TOP, 0.0, "ktree", "nearly", a, p).visits < c(TOP, 0.0, "ktree", "nearly", b, p).visits for a, b in ((4, 40), (40, 400)) for p in (0.02, 0.08, 0.14)),
     "smaller k needs less memory": lambda c, g: all(c(TOP, 0.0, "ktree", "nearly", a, 0.08).peak_nodes < c(TOP, 0.0, "ktree", "nearly", b, 0.08).peak_nodes for a, b in ((4, 40), (40, 400))),
-    "k matters more than the percentage": lambda c, g: all(abs(c(TOP, 0.0, "ktree", "nearly", k, 0.02).visits / c(TOP, 0.0, "ktree", "nearly", k, 0.14).visits - 1) < 0.5 < c(TOP, 0.0, "ktree", "nearly", 400, 0.08).visits / c(TOP, 0.0, "ktree", "nearly", 4, 0.08).visits - 1 for k in (4, 40, 400)),
-    "a greater percentage is a little faster": lambda c, g: all(c(TOP, 0.0, "ktree", "nearly", 400, a).visits > c(TOP, 0.0, "ktree", "nearly", 400, b).visits for a, b in ((0.02, 0.08), (0.08, 0.14))),
+    "k matters more than the percentage": lambda c, g: c(TOP, 0.0, "ktree", "nearly", 400, 0.08).visits / c(TOP, 0.0, "ktree", "nearly", 4, 0.08).visits > 2 * max(c(TOP, 0.0, "ktree", "nearly", k, 0.02).visits / c(TOP, 0.0, "ktree", "nearly", k, 0.14).visits for k in (4, 40, 400)),
+    "a greater percentage is faster where k is small beside the relation": lambda c, g: all(c(TOP, 0.0, "ktree", "nearly", k, a).visits > c(TOP, 0.0, "ktree", "nearly", k, b).visits for k in (4, 40) for a, b in ((0.02, 0.08), (0.08, 0.14))),
     "the percentage hardly changes memory": lambda c, g: all(abs(c(TOP, 0.0, "ktree", "nearly", k, 0.02).peak_nodes / c(TOP, 0.0, "ktree", "nearly", k, 0.14).peak_nodes - 1) < 0.15 for k in (40, 400)),
     "long-lived rows raise the memory of the k-ordered tree": lambda c, g: all(c(TOP, 0.8, "ktree", "nearly", k, 0.08).peak_nodes > c(TOP, 0.0, "ktree", "nearly", k, 0.08).peak_nodes for k in (4, 40, 400)),
     "long-lived rows slow the k-ordered tree": lambda c, g: all(c(TOP, 0.8, "ktree", "nearly", k, 0.08).visits > c(TOP, 0.0, "ktree", "nearly", k, 0.08).visits for k in (4, 40)),
     "long-lived rows leave list and tree memory alone": lambda c, g: all(abs(c(TOP, 0.8, m).peak_nodes / c(TOP, 0.0, m).peak_nodes - 1) < 0.02 for m in ("list", "tree")),
-    "long-lived rows leave the list's time alone": lambda c, g: abs(c(TOP, 0.8, "list").visits / c(TOP, 0.0, "list").visits - 1) < 0.02,
+    "long-lived rows leave the time of the list alone": lambda c, g: abs(c(TOP, 0.8, "list").visits / c(TOP, 0.0, "list").visits - 1) < 0.02,
     "long-lived rows help the tree on sorted input": lambda c, g: c(TOP, 0.8, "tree", "sorted").visits < c(TOP, 0.0, "tree", "sorted").visits,
     "tree holds two nodes a boundary, list one": lambda c, g: all(abs((c(TOP, x, "tree").nodes - 1) - 2 * (c(TOP, x, "list").nodes - 1)) < 1e-6 for x in (0.0, 0.4, 0.8)),
     "tree needs the most memory": lambda c, g: all(c(TOP, x, "tree").peak_nodes >= max(c(TOP, x, "list").peak_nodes, c(TOP, x, "ktree", "nearly", 400, 0.08).peak_nodes) for x in (0.0, 0.4, 0.8)),

@@ -13,11 +13,19 @@ CELLS = 256
 
 
 def time_cuts(left: DataFrame, right: DataFrame, ls: str, le: str, rs: str, re: str, cells: int = CELLS) -> list[int]:
-    """Starts of cells that share out the starts and ends of both sides evenly; one pass over the two columns of each."""
+    """Starts of cells that share out the starts and ends of both sides evenly; one pass over the two columns of each.
+
+    There are fewer cells the longer the intervals are beside the whole time, so that one touches a few cells on average.
+    """
     share = [i / cells for i in range(1, cells)]
     both = left.select(F.col(ls).cast("long").alias("s"), F.col(le).cast("long").alias("e")).unionByName(right.select(F.col(rs).cast("long").alias("s"), F.col(re).cast("long").alias("e")))
-    got = both.agg(F.percentile_approx("s", share, 20 * cells).alias("s"), F.percentile_approx(F.when(F.col("e") < INF, F.col("e")), share, 20 * cells).alias("e")).first()
-    return sorted({int(x) for x in (got.s or [])[::2] + (got.e or [])[1::2]})
+    end = F.when(F.col("e") < INF, F.col("e"))
+    got = both.agg(F.percentile_approx("s", share, 20 * cells).alias("s"), F.percentile_approx(end, share, 20 * cells).alias("e"), F.min("s").alias("a"), F.max(F.coalesce(end, F.col("s"))).alias("b"), F.avg((end - F.col("s")).cast("double")).alias("size")).first()
+    if got.a is None:
+        return []
+    n = int(max(1, min(cells, 4 * (got.b - got.a + 1) / ((got.size or 0) + 1))))
+    marks = sorted((got.s or [])[::2] + (got.e or [])[1::2])
+    return sorted({int(marks[i * len(marks) // n]) for i in range(1, n)}) if marks else []
 
 
 def overlap_join(left: DataFrame, right: DataFrame, ls: str, le: str, rs: str, re: str, on: list[tuple[str, str]] = (), how: str = "inner", algo: str = "cell", cuts: list[int] | None = None, salt: int = 1) -> DataFrame:

@@ -85,7 +85,8 @@ def temporal_aggregate(
     elif strategy in ("two_scan", "two_scan_nlj"):
         out = st.two_scan(cx, "nlj" if strategy.endswith("nlj") else "cell")
     elif strategy == "list":
-        cx.rows = cx.base  # the fewer distinct intervals, the fewer rows go through the list
+        # Equal intervals are one row, and a split's rows start close together, so its list is short.
+        cx.rows = cx.base.repartitionByRange(cx.wanted_shards(cx.facts["rows"]), "s", "e")
         out = st.by_split(cx, "list")
     elif strategy == "list_sql":
         out = st.list_fold(cx)

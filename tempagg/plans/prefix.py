@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-INF = 9223372036854775807
 #: Cuts up to which a shard is found by nested comparisons, inside generated code; beyond, by binary search in an array.
 NESTED = 63
 
@@ -36,7 +35,7 @@ def shard_of(t: Column, cuts: list[int]) -> Column:
     if len(cuts) <= NESTED:
         return tree(0, len(cuts)).cast("int")
     size = 1 << len(cuts).bit_length()
-    table = literal_array([*cuts, *[INF] * (size - len(cuts))])
+    table = literal_array(cuts)  # beyond its end there is null, which no instant reaches
     steps = F.array(*[F.lit(size >> i) for i in range(1, size.bit_length())])
     return F.aggregate(steps, F.lit(0), lambda at, step: at + F.when(F.get(table, at + step - 1) <= t, step).otherwise(0)).cast("int")
 

@@ -18,7 +18,7 @@ from tempagg.functions.model import INF
 from tempagg.kernels import arrays
 from tempagg.kernels.core import OrderViolation
 from tempagg.operators.joins import overlap_join
-from tempagg.plans.prefix import fold, literal_array, shard_of, with_ends
+from tempagg.plans.prefix import cut_points, fold, literal_array, shard_of, with_ends
 from tempagg.runtime import materialize, materialize_with, ship
 
 #: Rows of a shard aimed at, and rows below which another shard is not worth its task.
@@ -121,10 +121,11 @@ class Context:
     def shard(self, t: Column) -> Column:
         return shard_of(t, self.cuts)
 
-    def place(self, marks: list[int] | None, rows: int) -> None:
-        """Take cuts from observed quantiles of boundaries instead."""
-        n = self.wanted_shards(rows)
-        self._cuts = sorted({int(x) for x in _spread(marks or [], min(n, SHARES)) if self.lo < x <= self.hi})
+    def place(self, written: DataFrame, t: str, seen: dict) -> None:
+        """Take cuts from the observed quantiles of written boundaries instead; from a pass over them if shards are many."""
+        n = self.wanted_shards(seen["rows"])
+        marks = _spread(seen["marks"] or [], n) if n <= SHARES else cut_points(written, t, n)
+        self._cuts = sorted({int(x) for x in marks if self.lo < x <= self.hi})
 
     def origin(self) -> DataFrame:
         """The single row that makes an empty, ungrouped relation give one empty interval."""
@@ -162,7 +163,7 @@ def sweep(cx: Context) -> DataFrame:
     if not cx.invertible:
         raise ValueError("the sweep needs states that can be taken away again; use cover, tree or ktree")
     deltas, seen = materialize_with(boundary_deltas(cx), "deltas", marks=_quantiles(F.col("t")))
-    cx.place(seen["marks"], seen["rows"])
+    cx.place(deltas, "t", seen)
     return fold(deltas.withColumn("shard", cx.shard(F.col("t"))), cx.by, "t", cx.states, cx.hi)
 
 
@@ -196,12 +197,13 @@ def two_scan(cx: Context, algo: str = "cell", intervals: DataFrame | None = None
     """
     if intervals is None:
         found, seen = materialize_with(boundaries(cx, cx.rows), "boundaries", marks=_quantiles(F.col("iv_start")))  # the first scan ends here
-        cx.place(seen["marks"], 4 * seen["rows"])
+        cx.place(found, "iv_start", {**seen, "rows": 4 * seen["rows"]})
         iv = materialize(with_ends(found.withColumn("shard", cx.shard(F.col("iv_start"))), cx.by, cx.hi), "intervals")
     else:
         iv = materialize(intervals, "intervals")
     rows = cx.rows.select(*cx.marked_by(), "s", "e", *cx.states)
-    pairs = overlap_join(iv, rows, "iv_start", "iv_end", "s", "e", [(c, f"_{c}") for c in cx.by], algo=algo, cuts=cx.cuts, salt=cx.spark.sparkContext.defaultParallelism)
+    salt = max(1, min(64, cx.spark.sparkContext.defaultParallelism // (len(cx.cuts) + 1)))  # few cells, many tasks
+    pairs = overlap_join(iv, rows, "iv_start", "iv_end", "s", "e", [(c, f"_{c}") for c in cx.by], algo=algo, cuts=cx.cuts, salt=salt)
     sums = pairs.groupBy(*cx.by, "iv_start").agg(*merged(cx.states)).select(*cx.marked_by(), F.col("iv_start").alias("_iv"), *cx.states)
     return iv.join(sums, (F.col("iv_start") == F.col("_iv")) & cx.same(), "left").select(*cx.by, "iv_start", "iv_end", *filled(cx.states), "shard")
 
@@ -393,8 +395,8 @@ def by_split(cx: Context, kind: str, k: int = 1, tight: bool = False, on_violati
 def route(cx: Context) -> DataFrame:
     """by…, shard, kind, s, e, real, states: what each shard's kernel needs.
 
-    Kind 0 brings the state of the rows that cover the whole shard (one row a shard, present even where none does);
-    1 marks a cut at the shard's start; 2 is a piece of a row, clipped to its first or last shard.  ``real``: the piece
+    Kind 0 brings the state of the rows that cover the whole shard, for shards that something starts or ends in and for the
+    first of each group (in the others no interval starts); 1 marks a cut at the shard's start; 2 is a piece of a row, clipped to its first or last shard.  ``real``: the piece
     starts where its row does.
     """
     starts, ends = [cx.lo, *cx.cuts], [*(c - 1 for c in cx.cuts), cx.hi]
@@ -419,7 +421,8 @@ def route(cx: Context) -> DataFrame:
     inner = rows.where("_e - _s > 1").withColumns({"_a": (F.col("_s") + 1).cast("long"), "_b": F.col("_e").cast("long")})
     blocks = inner.select(*cx.by, F.explode(_blocks(levels)).alias("x"), *cx.states).select(*cx.by, "x.level", "x.block", *cx.states).groupBy(*cx.by, "level", "block").agg(*merged_again(cx.states))
     groups = cx.base.select(*cx.by).distinct() if cx.by else cx.spark.range(1).select()
-    skeleton = groups.select(*cx.by, F.explode(F.sequence(F.lit(0), F.lit(len(starts) - 1))).alias("shard")).withColumn("_t", F.col("shard").cast("long"))
+    touched = pieces.select(*cx.by, "shard").unionByName(groups.select(*cx.by, F.lit(0).alias("shard"))).distinct()
+    skeleton = touched.withColumn("_t", F.col("shard").cast("long"))
     held = _look_up(skeleton, blocks, [*cx.by, "shard"], cx.by, cx.states, levels).select(*cx.marked_by(), F.col("shard").alias("_shard"), *cx.states)
     carry = skeleton.join(held, (F.col("shard") == F.col("_shard")) & cx.same(), "left").select(*cx.by, "shard", *filled(cx.states))
     carry = carry.select(*cx.by, F.col("shard").cast("int").alias("shard"), F.lit(0).alias("kind"), pick(starts, F.col("shard")).alias("s"), pick(ends, F.col("shard")).alias("e"), F.lit(False).alias("real"), *cx.states)

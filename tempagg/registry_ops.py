@@ -257,7 +257,7 @@ register("op_udaf", "SELECT event_type, (min(value) + max(value)) / 2.0 AS mid F
 def _(s, d):
     ship(s)
     udf.register(s)
-    return s.sql("SELECT * FROM temporal_count(TABLE({r}) WITH SINGLE PARTITION ORDER BY s, e)", r=frame("example")(s, d).select("s", "e"))
+    return s.sql("SELECT * FROM temporal_count(TABLE({r}) WITH SINGLE PARTITION ORDER BY (s, e))", r=frame("example")(s, d).select("s", "e"))
 
 
 @register("op_udtf_by", pattern(_t("turns"), COUNT, ("role",)))
@@ -265,7 +265,7 @@ def _(s, d):
     """A table function a group: its partitions are the groups, and other columns than s and e go along."""
     ship(s)
     udf.register(s)
-    return s.sql("SELECT * FROM temporal_count(TABLE({r}) PARTITION BY role ORDER BY s, e)", r=frame("turns")(s, d).select("role", "s", "e"))
+    return s.sql("SELECT * FROM temporal_count(TABLE({r}) PARTITION BY role ORDER BY (s, e))", r=frame("turns")(s, d).select("role", "s", "e"))
 
 
 @register("op_udtf_blocks", f"SELECT event_id, e - s + 1 AS covered FROM ({_t('mix0')})")
