@@ -2,9 +2,9 @@
 
 A vector, less its list's centroid, is rotated at random and kept as one sign bit a dimension, with two scalars: its
 length, and the inner product of its direction with its code's.  From the bits and these scalars follows an unbiased
-estimate of a query's inner product with the vector, and a bound that holds the error with high probability.  Searching
-exchanges codes only.  A vector survives if its lower bound on the distance does not exceed the query's k-th upper bound, first
-within a tile, then over all of them; only survivors' vectors are fetched, by id, and measured exactly.
+estimate of a query's inner product with the vector, and a bound that holds the error with high probability.  In a tile the
+vectors of best estimate are measured first; of the others only those are reranked whose lower bound on the distance does not
+exceed the k-th exact distance found so.
 
 Lists, rotation and the number of lists a query probes are fitted on a bounded sample; every row is indexed, and the lists
 grow in number with the rows.  Lists of many rows are cut into cells by hash of the id, and so are the queries of a list, so
@@ -15,10 +15,10 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tempagg.llm.topk import finite, grid, matrix, nearness
+from tempagg.llm.topk import finite, grid, matrix, nearness, tree_merge
 from tempagg.runtime import materialize, ship
 
 #: Vectors to fit on at least and at most; lists at most and sampled vectors for each; rows of a cell, queries of a cell.
@@ -151,47 +151,49 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, sample: int = SAMP
     plan = spark.createDataFrame([(i, max(1, -(-int(sizes[i]) // CELL)), max(1, -(-wanted.get(i, 0) // QUERY_CELL))) for i in range(index.lists)], "list int, nc int, nq int")
     cells = lambda a, n: F.pmod(F.xxhash64(a), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-    cand = coded.join(F.broadcast(plan), "list").select("list", cells("vec_id", "nc").alias("cb"), every("nq").alias("qb"), "vec_id", "same", "bits", "length", "fit")
+    cand = coded.join(F.broadcast(plan), "list").select("list", cells("vec_id", "nc").alias("cb"), every("nq").alias("qb"), "vec_id", "same", "embedding", "bits", "length", "fit")
     ask = asked.join(F.broadcast(plan), "list").select("list", every("nc").alias("cb"), cells("query_id", "nq").alias("qb"), "query_id", "qv")
 
     def tile(key, left, right):
-        ix, out = shared.value, ([], [], [], [])
+        ix, out = shared.value, ([], [], [])
         if len(left) and len(right):
             ids, same = right.column("vec_id").to_numpy(), right.column("same").to_numpy()
             order = np.lexsort((ids, same))  # of equal vectors the least ids
             group = np.concatenate([[0], np.cumsum(np.diff(same[order]) != 0)])
             place = np.arange(len(order)) - np.searchsorted(group, group)
             keep = np.sort(order[place <= k])
-            ids = ids[keep]
+            ids, v = ids[keep], matrix(right.column("embedding"))[keep]
             bits = np.frombuffer(b"".join(right.column("bits").to_pylist()), np.uint8).reshape(len(right), -1)[keep]
             length, fit = right.column("length").to_numpy()[keep], right.column("fit").to_numpy()[keep]
-            once = len(np.unique(ids)) == len(ids)
             for at in range(0, len(left), 256):
                 part = left.slice(at, 256)
-                d, err = ix.estimate(matrix(part.column("qv")), key[0].as_py(), bits, length, fit)
-                for me, low, high in zip(part.column("query_id").to_pylist(), d - err, d + err):
-                    low[ids == me] = high[ids == me] = np.inf
-                    sure = high if once else np.array([high[ids == i].min() for i in np.unique(ids)])
-                    bound = np.partition(sure, k - 1)[k - 1] if len(sure) > k else np.inf
-                    found = np.flatnonzero((low <= bound) & (low < np.inf))
-                    out[0].append(np.full(len(found), me, np.int64))
-                    out[1].append(ids[found])
-                    out[2].append(low[found])
-                    out[3].append(high[found])
-        cols = [np.concatenate(c) if c else np.zeros(0, t) for c, t in zip(out, (np.int64, np.int64, float, float))]
-        return pa.table(dict(zip(("query_id", "vec_id", "low", "high"), cols)))
+                asked_for = matrix(part.column("qv"))
+                d, err = ix.estimate(asked_for, key[0].as_py(), bits, length, fit)
+                for me, q, about, off in zip(part.column("query_id").to_pylist(), asked_for, d, err):
+                    other = np.flatnonzero(ids != me)
+                    first = other[np.argpartition(about[other], 2 * k)[: 2 * k]] if len(other) > 2 * k else other
+                    near = np.sqrt(((v[first] - q) ** 2).sum(1))
+                    sure = np.full(len(ids), np.inf)
+                    sure[first] = near
+                    if len(other) > len(first):
+                        names = np.unique(ids[first], return_index=True)[1]  # a repeated id is one neighbour
+                        bound = np.partition(near[names], k - 1)[k - 1] if len(names) >= k else np.inf
+                        more = other[(about - off)[other] <= bound * bound]
+                        more = more[np.isinf(sure[more])]
+                        sure[more] = np.sqrt(((v[more] - q) ** 2).sum(1))
+                    best = np.lexsort((ids, sure))
+                    best = best[sure[best] < np.inf]
+                    best = best[np.sort(np.unique(ids[best], return_index=True)[1])][:k]
+                    out[0].append(np.full(len(best), me, np.int64))
+                    out[1].append(ids[best])
+                    out[2].append(sure[best])
+        cols = [np.concatenate(c) if c else np.zeros(0, t) for c, t in zip(out, (np.int64, np.int64, float))]
+        return pa.table({"query_id": cols[0], "tile": np.full(len(cols[0]), key[0].as_py(), np.int64), "vec_id": cols[1], "score": cols[2]})
 
     keys = ["list", "cb", "qb"]
-    kept = ask.groupBy(*keys).cogroup(cand.groupBy(*keys)).applyInArrow(tile, "query_id long, vec_id long, low double, high double")
-    kept = materialize(kept.groupBy("query_id", "vec_id").agg(F.min("low").alias("low"), F.min("high").alias("high")), "bounds")
-    first = Window.partitionBy("query_id").orderBy("high", "vec_id")
-    bound = kept.withColumn("_n", F.row_number().over(first)).where(F.col("_n") <= k).groupBy("query_id").agg(F.max("high").alias("bound"), F.count("*").alias("_k"))
-    survive = kept.join(bound.hint("merge"), "query_id").where((F.col("low") <= F.col("bound")) | (F.col("_k") < k)).select("query_id", "vec_id")
-    near = survive.join(coded.select("vec_id", "embedding").hint("merge"), "vec_id").join(own.hint("merge"), "query_id")
-    apart = F.sqrt(F.aggregate(F.zip_with("embedding", "qv", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda a, x: a + x))
-    measured = near.groupBy("query_id", "vec_id").agg(F.min(apart).alias("score"))
-    w = Window.partitionBy("query_id").orderBy("score", "vec_id")
-    out = measured.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    parts = ask.groupBy(*keys).cogroup(cand.groupBy(*keys)).applyInArrow(tile, "query_id long, tile long, vec_id long, score double")
+    parts = parts.groupBy("query_id", "vec_id").agg(F.min("tile").alias("tile"), F.min("score").alias("score"))
+    out = tree_merge(parts, k, index.lists, [F.col("score"), F.col("vec_id")])
     if (sizes_other := total - int(sum(sizes))) > 0:
         rest = rows.where(F.size("embedding") != dim).select(F.size("embedding").alias("dim"), "vec_id", "is_query", F.col("embedding").alias("v"))
         exact = grid(rest, k, nearness, "double").withColumn("score", -F.col("score"))
