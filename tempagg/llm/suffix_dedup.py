@@ -526,7 +526,7 @@ def _cut(batches):
             n_spans.append(runs)
             digests.append(hashlib.sha256(body).hexdigest())
             kept.append(body)
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n_bytes, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(n_spans, pa.int64()), pa.array(digests, pa.string()), pa.array(kept, pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
+        yield pa.RecordBatch.from_arrays([batch.column("name"), pa.array(n_bytes, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(n_spans, pa.int64()), pa.array(digests, pa.string()), pa.array(kept, pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
 
 def suffix_dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, crowd: int = CROWD) -> DataFrame:
@@ -535,11 +535,12 @@ def suffix_dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, crowd: int
     Returns doc_id, n_bytes, n_removed, n_spans (maximal removed runs), kept_sha256 and kept (the remaining bytes;
     cutting may split a code point, so they are binary).  Null text counts as empty; empty and short texts are kept
     whole; an empty table gives an empty result; columns other than doc_id and text are ignored; equal texts of ``span``
-    bytes or more remove each other wholly; rows are judged on the input, so no order or tie matters.  doc_id identifies
-    a row; rows with a null doc_id are dropped.
+    bytes or more remove each other wholly; rows are judged on the input, so no order or tie matters.  Each row is a
+    document of its own, whatever its doc_id: a null or repeated doc_id is given on, and its text counts like any other.
     """
-    # Bucketed once: the join that cuts runs and the one that cuts texts both find the texts in place.
-    docs = materialize_bucketed(docs.select("doc_id", "text").where("doc_id is not null"), "doc_id", "texts")
+    # Numbered and bucketed once: the join that cuts runs and the one that cuts texts both find the texts in place.
+    docs = docs.select(F.monotonically_increasing_id().alias("doc_id"), F.col("doc_id").alias("name"), "text")
+    docs = materialize_bucketed(docs, "doc_id", "texts")
     spans = repeated_spans(docs, span, gram, crowd=crowd).groupBy("doc_id").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
     both = docs.join(spans.hint("merge"), "doc_id", "left")
     return both.mapInArrow(_cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
