@@ -293,10 +293,11 @@ def ngram_join(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, recall
     exactly; pairs are found with the given ``recall`` at the threshold, and surer above it.  ``class_id`` is the least doc_id of
     the connected class, ``n_links`` the number of *other n-gram sets* that the row's is linked with, ``n_copies`` the
     documents that have its set.  Null, empty or wordless texts have no n-grams and stand alone.  Fewer than n words make
-    one n-gram.  doc_id names a document and must not be null (such rows are dropped); rows repeated under one id share a
-    class.  An empty table gives an empty result; other columns are ignored.
+    one n-gram.  doc_id names a document; rows repeated under one id share a class, and rows of null doc_id stand alone, with a
+    null class_id.  An empty table gives an empty result; other columns are ignored.
     """
     ship(docs.sparkSession)
+    unnamed = docs.where("doc_id is null").select(F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("long").alias("class_id"), F.lit(0).cast("long").alias("n_links"), F.lit(1).cast("long").alias("n_copies"))
     docs = docs.select("doc_id", "text").where("doc_id is not null")
     sketch = materialize(docs.mapInArrow(_sketches(n), "doc_id long, key binary, n int, sig array<int>"), "sketches")
     reps = sketch.where("key is not null").groupBy("key").agg(F.min(F.struct("doc_id", "sig", "n")).alias("r"), F.countDistinct("doc_id").alias("n_copies"))
@@ -320,4 +321,5 @@ def ngram_join(docs: DataFrame, n: int = N, threshold: float = THRESHOLD, recall
     known = reps.select("key", "doc_id", "n_copies").join(links.hint("merge"), "doc_id", "left").join(classes.withColumnRenamed("node", "doc_id").hint("merge"), "doc_id", "left")
     known = known.select("key", F.coalesce("class", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"), "n_copies")
     out = sketch.select("doc_id", "key").join(known.hint("merge"), "key", "left")
-    return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("n_copies", F.lit(1)).cast("long").alias("n_copies"))
+    out = out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("n_copies", F.lit(1)).cast("long").alias("n_copies"))
+    return out.unionByName(unnamed)
