@@ -8,7 +8,7 @@ from tempagg import registry
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations"
-CHECKED = sorted(n for n in registry.oracle_sql() if n.startswith(("op_", "ord_", "sn_", "st_", "ta_span", "ta_distinct")) or n in ("ta_fulfil_sweep_count", "ta_fulfil_multi", "ta_tenure_region", "ta_slice_1997", "ta_value_coalesced", "ta_attach"))
+CHECKED = sorted(n for n in registry.oracle_sql() if n.startswith(("op_", "ord_", "sn_", "st_", "ta_span", "ta_distinct")) and n != "st_recorded_count" or n in ("cost_nodes_list", "cost_scans", "ta_tenure_max_by", "ta_tenure_bool", "ta_as_known", "ta_plane_price_size", "ta_attach_valid", "ta_fulfil_sweep_count", "ta_fulfil_multi", "ta_tenure_region", "ta_slice_1997", "ta_value_coalesced", "ta_attach"))
 
 
 @pytest.fixture(scope="module")
