@@ -27,6 +27,8 @@ SHARD_ROWS, LEAST_ROWS = 250_000, 4_096
 SHARES = 256
 #: Rows of a group up to which the SQL fold takes it.
 FOLD_ROWS = 20_000
+#: Parts of a cell's rows in the two-scan join, each with all the cell's intervals: evens out cells that rows crowd.
+SALT = 4
 
 
 def _quantiles(t: Column) -> Column:
@@ -197,12 +199,13 @@ def two_scan(cx: Context, algo: str = "cell", intervals: DataFrame | None = None
     """
     if intervals is None:
         found, seen = materialize_with(boundaries(cx, cx.rows), "boundaries", marks=_quantiles(F.col("iv_start")))  # the first scan ends here
-        cx.place(found, "iv_start", {**seen, "rows": 4 * seen["rows"]})
+        cores = cx.spark.sparkContext.defaultParallelism
+        cx.place(found, "iv_start", {**seen, "rows": max(4 * seen["rows"], LEAST_ROWS * cores)})  # a cell a core at least
         iv = materialize(with_ends(found.withColumn("shard", cx.shard(F.col("iv_start"))), cx.by, cx.hi), "intervals")
     else:
         iv = materialize(intervals, "intervals")
     rows = cx.rows.select(*cx.marked_by(), "s", "e", *cx.states)
-    salt = max(1, min(64, cx.spark.sparkContext.defaultParallelism // (len(cx.cuts) + 1)))  # few cells, many tasks
+    salt = max(SALT, min(64, cx.spark.sparkContext.defaultParallelism // (len(cx.cuts) + 1)))  # few cells, many tasks
     pairs = overlap_join(iv, rows, "iv_start", "iv_end", "s", "e", [(c, f"_{c}") for c in cx.by], algo=algo, cuts=cx.cuts, salt=salt)
     sums = pairs.groupBy(*cx.by, "iv_start").agg(*merged(cx.states)).select(*cx.marked_by(), F.col("iv_start").alias("_iv"), *cx.states)
     return iv.join(sums, (F.col("iv_start") == F.col("_iv")) & cx.same(), "left").select(*cx.by, "iv_start", "iv_end", *filled(cx.states), "shard")
