@@ -1,5 +1,8 @@
 """What a job leaves to grow with its input: joins that pass no side through the driver, pairs that are counted and not made."""
 
+import duckdb
+import pytest
+
 from tempagg import registry
 from tempagg.functions.aggregates import AggSpec
 from tempagg.functions.model import IntervalRelation
@@ -17,3 +20,11 @@ def test_cover_broadcasts_no_intervals_and_no_blocks(spark):
     got = temporal_aggregate(IntervalRelation(rows), [AggSpec("most", "max")], strategy="cover")
     assert "Broadcast" not in plan_of(got)
     assert {(r.iv_start, r.most) for r in got.where("iv_start in (0, 100, 550)").collect()} == {(0, 0), (100, 100), (550, 499)}
+
+
+@pytest.mark.parametrize("share", [57])
+def test_cover_of_a_mixture_broadcasts_nothing(spark, share):
+    got = registry.queries()[f"ta_mix{share}_cover"](spark, SF)
+    assert "Broadcast" not in plan_of(got)
+    want = duckdb.sql(registry.oracle_sql()[f"ta_mix{share}_cover"].replace("FROM events", f"FROM '{SF}/events.parquet'")).fetchall()
+    assert sorted(tuple(r) for r in got.collect()) == sorted(want)
