@@ -22,7 +22,7 @@ def test_cover_broadcasts_no_intervals_and_no_blocks(spark):
     assert {(r.iv_start, r.most) for r in got.where("iv_start in (0, 100, 550)").collect()} == {(0, 0), (100, 100), (550, 499)}
 
 
-@pytest.mark.parametrize("share", [57])
+@pytest.mark.parametrize("share", [57, 89])
 def test_cover_of_a_mixture_broadcasts_nothing(spark, share):
     got = registry.queries()[f"ta_mix{share}_cover"](spark, SF)
     assert "Broadcast" not in plan_of(got)
