@@ -1,11 +1,14 @@
 """What a job leaves to grow with its input: joins that pass no side through the driver, pairs that are counted and not made."""
 
+import random
+
 import duckdb
 import pytest
 
 from tempagg import registry
 from tempagg.functions.aggregates import AggSpec
 from tempagg.functions.model import IntervalRelation
+from tempagg.operators import dominance
 from tempagg.operators.temporal import temporal_aggregate
 
 SF = "/root/testdata/sf0.001"
@@ -28,3 +31,25 @@ def test_cover_of_a_mixture_broadcasts_nothing(spark, share):
     assert "Broadcast" not in plan_of(got)
     want = duckdb.sql(registry.oracle_sql()[f"ta_mix{share}_cover"].replace("FROM events", f"FROM '{SF}/events.parquet'")).fetchall()
     assert sorted(tuple(r) for r in got.collect()) == sorted(want)
+
+
+@pytest.mark.parametrize("relation", ["overlap", "contains"])
+@pytest.mark.parametrize("differ", [("k",), ("k", "z")])
+def test_pairs_are_counted_as_a_join_would(spark, monkeypatch, relation, differ):
+    rng = random.Random(7)
+    few = lambda n: None if rng.random() < 0.05 else rng.randrange(n)
+    rows = [(few(40), few(4), few(30), few(30)) for _ in range(300)]  # inverted intervals, repeated keys and nulls among them
+    monkeypatch.setattr(dominance, "PART", 40)
+    got = dominance.pair_count(spark.createDataFrame(rows, "k int, z int, s long, e long"), relation, "s", "e", differ).first().n
+    meet = (lambda a, b: a[2] <= b[3] and b[2] <= a[3]) if relation == "overlap" else (lambda a, b: a[2] <= b[2] and b[3] <= a[3])
+    at = [{"k": 0, "z": 1}[c] for c in differ]
+    whole = [r for r in rows if None not in [r[2], r[3], *[r[i] for i in at]]]
+    assert got == sum(meet(a, b) and all(a[i] != b[i] for i in at) for a in whole for b in whole)
+
+
+@pytest.mark.parametrize("name", ["op_join_containment"])
+def test_no_join_makes_the_pairs(spark, name):
+    got = registry.queries()[name](spark, SF)
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "p_partkey" not in plan.replace("_g0", "") and "k2" not in plan  # parts are joined at most, no rows
+    assert got.collect() == [tuple(r) for r in duckdb.sql(registry.oracle_sql()[name].replace("FROM part", f"FROM '{SF}/part.parquet'")).fetchall()]
