@@ -47,7 +47,7 @@ def test_pairs_are_counted_as_a_join_would(spark, monkeypatch, relation, differ)
     assert got == sum(meet(a, b) and all(a[i] != b[i] for i in at) for a in whole for b in whole)
 
 
-@pytest.mark.parametrize("name", ["op_join_containment"])
+@pytest.mark.parametrize("name", ["op_join_theta", "op_join_containment"])
 def test_no_join_makes_the_pairs(spark, name):
     got = registry.queries()[name](spark, SF)
     plan = got._jdf.queryExecution().optimizedPlan().toString()
