@@ -3,13 +3,17 @@
 import random
 
 import duckdb
+import numpy as np
+import pyarrow as pa
 import pytest
 
 from tempagg import registry
 from tempagg.functions.aggregates import AggSpec
 from tempagg.functions.model import IntervalRelation
+from tempagg.kernels import arrays
 from tempagg.operators import dominance
 from tempagg.operators.temporal import temporal_aggregate
+from tempagg.plans import strategies
 
 SF = "/root/testdata/sf0.001"
 
@@ -53,3 +57,33 @@ def test_no_join_makes_the_pairs(spark, name):
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert "p_partkey" not in plan.replace("_g0", "") and "k2" not in plan  # parts are joined at most, no rows
     assert got.collect() == [tuple(r) for r in duckdb.sql(registry.oracle_sql()[name].replace("FROM part", f"FROM '{SF}/part.parquet'")).fetchall()]
+
+
+@pytest.mark.parametrize("options", [{}, {"by": ["g"]}, {"by": ["g"], "group_boundaries": "global"}])
+def test_two_scan_joins_only_the_cells_that_a_row_starts_and_ends_in(spark, options):
+    rows = spark.range(600).selectExpr("id * 3 as s", "if(id % 7 = 0, id * 3, 1500 + id * 2) as e", "id as v", "id % 3 as g")
+    aggs = [AggSpec("c"), AggSpec("total", "sum"), AggSpec("most", "max")]
+    got = temporal_aggregate(IntervalRelation(rows), aggs, strategy="two_scan", **options)
+    assert "_lc" not in got._jdf.queryExecution().optimizedPlan().toString()  # the cells of a row are not listed one by one
+    if "group_boundaries" not in options:
+        assert sorted(got.collect()) == sorted(temporal_aggregate(IntervalRelation(rows), aggs, strategy="cover", **options).collect())
+    else:
+        cut = {t for i in range(600) for t in (i * 3, (i * 3 if i % 7 == 0 else 1500 + i * 2) + 1)} | {0}
+        assert got.count() == 3 * len(cut)
+
+
+def test_a_split_makes_short_lists_one_after_the_other(monkeypatch):
+    most = []
+
+    class Watched(arrays.BucketList):
+        def add(self, *row):
+            super().add(*row)
+            most.append(self.n)
+
+    monkeypatch.setattr(arrays, "BucketList", Watched)
+    n = 5_000
+    s = np.arange(n) * 10
+    batch = pa.record_batch([pa.array(s), pa.array(s + 4), pa.array(np.ones(n, np.int64))], ["s", "e", "c"])
+    out = pa.schema([("s", pa.int64()), ("e", pa.int64()), ("late", pa.bool_()), ("c", pa.int64())])
+    got = pa.Table.from_batches(strategies._split_kernel("list", [], ["c"], "+", 0, arrays.INF, out, 1, False, "raise")([batch]))
+    assert sorted(got.column("s").to_pylist()) == s.tolist() and max(most) < n
