@@ -11,7 +11,7 @@ from tempagg import registry
 from tempagg.functions.aggregates import AggSpec
 from tempagg.functions.model import IntervalRelation
 from tempagg.kernels import arrays
-from tempagg.operators import dominance
+from tempagg.operators import costs, dominance
 from tempagg.operators.temporal import temporal_aggregate
 from tempagg.plans import strategies
 
@@ -87,3 +87,13 @@ def test_a_split_makes_short_lists_one_after_the_other(monkeypatch):
     out = pa.schema([("s", pa.int64()), ("e", pa.int64()), ("late", pa.bool_()), ("c", pa.int64())])
     got = pa.Table.from_batches(strategies._split_kernel("list", [], ["c"], "+", 0, arrays.INF, out, 1, False, "raise")([batch]))
     assert sorted(got.column("s").to_pylist()) == s.tolist() and max(most) < n
+
+
+READ = [
+    ("cost_claims", "lineitem"),
+]
+
+
+@pytest.mark.parametrize("name, read", READ)
+def test_query_reads_its_table(spark, name, read):
+    assert costs.scans_run(lambda: registry.queries()[name](spark, SF).collect(), f"{read}.parquet", spark) > 0
