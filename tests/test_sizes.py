@@ -92,6 +92,7 @@ def test_a_split_makes_short_lists_one_after_the_other(monkeypatch):
 READ = [
     ("cost_claims", "lineitem"),
     ("cost_state_bytes", "lineitem"),
+    ("op_udtf_sql", "part"),
 ]
 
 
