@@ -93,6 +93,7 @@ READ = [
     ("cost_claims", "lineitem"),
     ("cost_state_bytes", "lineitem"),
     ("op_udtf_sql", "part"),
+    ("ord_block_swap", "events"),
 ]
 
 
