@@ -94,6 +94,7 @@ READ = [
     ("cost_state_bytes", "lineitem"),
     ("op_udtf_sql", "part"),
     ("ord_block_swap", "events"),
+    ("ord_table2", "events"),
 ]
 
 
