@@ -95,6 +95,7 @@ READ = [
     ("op_udtf_sql", "part"),
     ("ord_block_swap", "events"),
     ("ord_table2", "events"),
+    ("ta_drop_empty", "events"),
 ]
 
 
