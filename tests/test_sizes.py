@@ -96,6 +96,7 @@ READ = [
     ("ord_block_swap", "events"),
     ("ord_table2", "events"),
     ("ta_drop_empty", "events"),
+    ("ta_example_all_aggs", "part"),
 ]
 
 
