@@ -97,6 +97,7 @@ READ = [
     ("ord_table2", "events"),
     ("ta_drop_empty", "events"),
     ("ta_example_all_aggs", "part"),
+    ("ta_example_count", "part"),
 ]
 
 
