@@ -98,6 +98,7 @@ READ = [
     ("ta_drop_empty", "events"),
     ("ta_example_all_aggs", "part"),
     ("ta_example_count", "part"),
+    ("ta_example_insert", "part"),
 ]
 
 
