@@ -99,6 +99,7 @@ READ = [
     ("ta_example_all_aggs", "part"),
     ("ta_example_count", "part"),
     ("ta_example_insert", "part"),
+    ("ta_example_list_sql", "lineitem"),
 ]
 
 
