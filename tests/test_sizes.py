@@ -1,6 +1,7 @@
 """What a job leaves to grow with its input: joins that pass no side through the driver, pairs that are counted and not made."""
 
 import random
+import time
 
 import duckdb
 import numpy as np
@@ -89,6 +90,32 @@ def test_a_split_makes_short_lists_one_after_the_other(monkeypatch):
     assert sorted(got.column("s").to_pylist()) == s.tolist() and max(most) < n
 
 
+def test_a_deep_tree_takes_no_pass_a_level():
+    n = 20_000
+    s = np.arange(n) * 2  # in order of time: the tree is a chain
+    began = time.process_time()
+    starts, (held,), nodes, visits = arrays.tree("+", s, s + 5, [np.ones(n, np.int64)], 0, arrays.INF)
+    assert time.process_time() - began < 5
+    assert len(starts) == len(held) == n + 3 and nodes == 2 * n + 5 and visits > n * n / 4
+    at = np.arange(0, 2 * n + 6)
+    want = np.array([np.count_nonzero((s[max(0, t // 2 - 5) : t // 2 + 1] <= t) & (t <= s[max(0, t // 2 - 5) : t // 2 + 1] + 5)) for t in at.tolist()])
+    assert (held[np.searchsorted(starts, at, "right") - 1] == want).all()
+
+
+def test_blocks_of_a_row_are_the_fewest_and_sought_up_to_its_length(spark):
+    rng = random.Random(3)
+    rows = [(a, a + 1 + rng.randrange(1 << rng.randrange(11))) for a in (rng.randrange(900) for _ in range(300))]
+    df = spark.createDataFrame(rows, "_a long, _b long").withColumn("x", strategies._blocks(11))
+    for r in df.collect():
+        want, a = [], r._a
+        while a < r._b:  # the greatest aligned block that starts here and ends within the row
+            level = next(k for k in range(11, -1, -1) if a % (1 << k) == 0 and a + (1 << k) <= r._b)
+            want.append((level, a >> level))
+            a += 1 << level
+        assert sorted((x.level, x.block) for x in r.x) == sorted(want)
+    assert "bin(" in df._jdf.queryExecution().analyzed().toString()
+
+
 READ = [
     ("cost_claims", "lineitem"),
     ("cost_state_bytes", "lineitem"),
