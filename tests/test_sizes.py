@@ -38,6 +38,28 @@ def test_cover_of_a_mixture_broadcasts_nothing(spark, share):
     assert sorted(tuple(r) for r in got.collect()) == sorted(want)
 
 
+@pytest.mark.parametrize("share", [57])
+def test_tasks_send_the_driver_small_digests_of_a_mixture(spark, share):
+    ids = spark.range(400_000).selectExpr("id % 999983 * 7 as s", f"id % 999983 * 7 + if(id % 100 < {share}, 200000 + id * 7919 % 600001, 1 + id * 7919 % 1000) as e", "id as v")
+    sent = lambda: {(x.stageId(), x.attemptId()): x.resultSize() / max(1, x.numCompleteTasks()) for x in stages()}
+
+    def stages():
+        sc = spark.sparkContext
+        sc._jsc.sc().listenerBus().waitUntilEmpty()
+        got = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), None)
+        return [got.apply(i) for i in range(got.size())]
+
+    known = sent()
+    cx = strategies.Context(IntervalRelation(ids).rows().selectExpr("s", "e", "1L as c"), ["c"], [])
+    assert cx.facts["rows"] == 400_000 and len(cx.facts["sizes"]) == strategies.SHARES - 1
+    most = max(x for key, x in sent().items() if key not in known)
+    assert most < 1 << 20  # a greater result travels in blocks, that the driver fetches beside its heap
+    exact = [r.e + 1 for r in ids.select("e").sort("e").collect()]
+    for i, x in enumerate(cx.facts["e_marks"], 1):  # a mark misses its quantile by a small part of a share
+        place = np.searchsorted(exact, x) / len(exact)
+        assert abs(place - i / strategies.SHARES) < 0.25 / strategies.SHARES
+
+
 @pytest.mark.parametrize("relation", ["overlap", "contains"])
 @pytest.mark.parametrize("differ", [("k",), ("k", "z")])
 def test_pairs_are_counted_as_a_join_would(spark, monkeypatch, relation, differ):
