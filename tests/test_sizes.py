@@ -138,6 +138,12 @@ def test_blocks_of_a_row_are_the_fewest_and_sought_up_to_its_length(spark):
     assert "bin(" in df._jdf.queryExecution().analyzed().toString()
 
 
+def test_shards_of_short_rows_are_even(spark):
+    cx = strategies.Context(spark.range(60_000).selectExpr("id as s", "id + 5 as e", "1L as c"), ["c"], [], shards=12)
+    edges = [0, *cx.cuts, 60_006]
+    assert len(cx.cuts) == 11 and max(b - a for a, b in zip(edges, edges[1:])) < 1.25 * 60_000 / 12
+
+
 READ = [
     ("cost_claims", "lineitem"),
     ("cost_state_bytes", "lineitem"),
