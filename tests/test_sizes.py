@@ -10,7 +10,7 @@ import pytest
 
 from tempagg import registry
 from tempagg.functions.aggregates import AggSpec
-from tempagg.functions.model import IntervalRelation
+from tempagg.functions.model import INF, IntervalRelation
 from tempagg.kernels import arrays
 from tempagg.operators import costs, dominance
 from tempagg.operators.temporal import temporal_aggregate
@@ -60,6 +60,48 @@ def test_tasks_send_the_driver_small_digests_of_a_mixture(spark, share):
         assert abs(place - i / strategies.SHARES) < 0.25 / strategies.SHARES
 
 
+@pytest.mark.parametrize("tasks", [4, 40])
+def test_tasks_send_the_driver_no_digests_of_a_mixture(spark, tasks):
+    rows = spark.range(400_000).selectExpr("id % 999983 * 7 as s", "id % 999983 * 7 + if(id % 100 < 89, 200000 + id * 7919 % 600001, 1 + id * 7919 % 1000) as e", "id as v")
+    sc = spark.sparkContext
+
+    def sent():
+        sc._jsc.sc().listenerBus().waitUntilEmpty()
+        got = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), None)
+        return {(x.stageId(), x.attemptId()): x.resultSize() / max(1, x.numCompleteTasks()) for x in (got.apply(i) for i in range(got.size()))}
+
+    before = {c: spark.conf.get(c) for c in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.coalescePartitions.enabled")}
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", tasks)
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+        known = sent()
+        cx = strategies.Context(IntervalRelation(rows).rows().selectExpr("s", "e", "1L as c"), ["c"], [], shards=8)
+        assert len(cx.cuts) == 7 and len(cx.facts["sizes"]) == strategies.SHARES - 1
+        assert max(x for key, x in sent().items() if key not in known) < 1 << 16
+    finally:
+        for c, v in before.items():
+            spark.conf.set(c, v)
+
+
+@pytest.mark.parametrize("by", [[], ["g"]])
+@pytest.mark.parametrize("threshold", ["-1", "10m", "1g"])
+def test_ends_of_intervals_take_no_join(spark, by, threshold):
+    rows = spark.range(3_000).selectExpr("id * 3 as s", "id * 3 + id % 50 * 40 as e", "1L as c", "if(id % 5 = 0, null, id % 3) as g").select(*by, "s", "e", "c")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    try:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)
+        got = strategies.constant_intervals(strategies.Context(rows, ["c"], by, shards=6))
+        assert "Join" not in plan_of(got)  # the intervals are the size of the result: no plan may send them through the driver
+        found = sorted((tuple(r) for r in got.select(*by, "iv_start", "iv_end").collect()), key=str)
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    cuts: dict = {}
+    for r in rows.collect():
+        cuts.setdefault(tuple(r[c] for c in by), {0}).update((r.s, r.e + 1))
+    want = [(*g, a, b - 1) for g, x in cuts.items() for a, b in zip(sorted(x), [*sorted(x)[1:], INF + 1])]
+    assert found == sorted(want, key=str)
+
+
 @pytest.mark.parametrize("relation", ["overlap", "contains"])
 @pytest.mark.parametrize("differ", [("k",), ("k", "z")])
 def test_pairs_are_counted_as_a_join_would(spark, monkeypatch, relation, differ):
